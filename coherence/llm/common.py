@@ -59,6 +59,15 @@ def text_bytes(df: DataFrame, col: str) -> int:
     return df.agg(F.coalesce(F.sum(F.octet_length(col)), F.lit(0))).first()[0]
 
 
+#: Rows of narrow tables (ids, bitmaps) that a join may broadcast; beyond it both sides are shuffled.
+BROADCAST_ROWS = 1_000_000
+
+
+def small(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
+    """``df`` marked for broadcast if it has at most ``limit`` rows; ``df`` must be cheap to count, such as a written table."""
+    return F.broadcast(df) if df.count() <= limit else df
+
+
 def trim_key(line):
     """A line without blanks, tabs and carriage returns at its ends."""
     return F.trim(line, F.lit(" \t\r"))

@@ -227,7 +227,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text:
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text: str = "text", **how) -> DataFrame:
     """``docs`` without those in which a benchmark item was found; null ids stay."""
     bad = common.table(matches(docs, benchmark, doc_id, text, **how).select(F.col("doc_id").alias("__d")).distinct(), "contaminated")
-    return docs.join(bad, docs[doc_id] == F.col("__d"), "left_anti")
+    return docs.join(common.small(bad), docs[doc_id] == F.col("__d"), "left_anti")
 
 
 def query(spark, sf_dir):

@@ -250,7 +250,7 @@ def drop_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") ->
     drop something are joined back.
     """
     maps = common.table(keep_bitmaps(docs, doc_id, text).where("n_kept < n_lines"), "line-bitmaps")
-    maps = maps.select(F.col("doc_id").alias("__d"), F.col("t").alias("__t"), F.col("keep_bitmap").alias("__m"))
+    maps = common.small(maps).select(F.col("doc_id").alias("__d"), F.col("t").alias("__t"), F.col("keep_bitmap").alias("__m"))
     joined = docs.join(maps, docs[doc_id].eqNullSafe(F.col("__d")) & (F.xxhash64(docs[text]) == F.col("__t")), "left")
     cut = F.when(F.col("__m").isNull(), docs[text]).otherwise(_apply(docs[text], F.col("__m")))
     return joined.select(*[cut.alias(c) if c == text else docs[c] for c in docs.columns])

@@ -183,6 +183,8 @@ def _verified(pairs: DataFrame, sigs: DataFrame, docs: DataFrame, threshold: flo
     want = spread.select(F.col("b").alias("d"), "a", "piece", F.col("b").alias("m")).unionByName(
         sizes.select(F.col("a").alias("d"), "a", F.explode(F.sequence(F.lit(0), F.col("pieces") - 1)).alias("piece"), F.lit(None).cast("long").alias("m"))
     )
+    if live.count() <= common.BROADCAST_ROWS // 2:
+        want = F.broadcast(want)  # then only the texts of candidates are shuffled
     texts = want.join(docs.where("text is not null"), "d").select("a", "piece", "m", "text")
     out = texts.repartition("a", "piece").sortWithinPartitions("a", "piece", F.asc_nulls_first("m")).mapInArrow(_exact(threshold), "a long, b long, similarity double")
     return common.table(out, f"{name}-edges")
@@ -242,6 +244,7 @@ def one_of_each(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", thr
     from pyspark.sql import Window
 
     gone = common.table(near_groups(docs, doc_id, text, threshold, miss).where("doc_id <> group_id").select(F.col("doc_id").alias("__d")), "minhash-gone")
+    gone = common.small(gone)
     kept = docs.join(gone, docs[doc_id] == F.col("__d"), "left_anti")
     again = docs.groupBy(F.col(doc_id).alias("__d")).count().where("count > 1 and __d is not null").select("__d")
     if again.isEmpty():
