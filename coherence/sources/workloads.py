@@ -20,12 +20,12 @@ def _mean(rows: DataFrame, value) -> DataFrame:
 
 def supplier_quarter(spark, sf):
     rows = load(spark, sf, "lineitem").select(
-        F.col("l_suppkey").alias("obj"), ((F.year("l_shipdate") - 1992) * 4 + F.quarter("l_shipdate") - 1).alias("attr"), cents("l_quantity").alias("w"))
+        F.col("l_suppkey").alias("obj"), ((F.year("l_shipdate") - 1995) * 4 + F.quarter("l_shipdate") - 1).alias("attr"), cents("l_quantity").alias("w"))
     return CellMatrix.of(_mean(rows, None), scale=100)
 
 
 def nation_year(spark, sf):
-    lines = load(spark, sf, "lineitem").select("l_suppkey", (F.year("l_shipdate") - 1992).alias("attr"), cents("l_extendedprice").alias("w"))
+    lines = load(spark, sf, "lineitem").select("l_suppkey", (F.year("l_shipdate") - 1995).alias("attr"), cents("l_extendedprice").alias("w"))
     rows = lines.join(load(spark, sf, "supplier").select("s_suppkey", "s_nationkey"), F.col("l_suppkey") == F.col("s_suppkey"))
     sums = rows.groupBy(F.col("s_nationkey").alias("obj"), "attr").agg(F.sum("w").alias("w"))
     return CellMatrix.of(sums.select("obj", "attr", F.floor(F.ln(F.col("w") / 100) * 10000).alias("v")), scale=10_000)
@@ -133,8 +133,8 @@ def _cents(c):
 _BRANDS = "(SELECT p_partkey, dense_rank() OVER (ORDER BY p_brand) - 1 AS bid FROM part) p"
 
 SQL = {
-    "supplier_quarter": _sql("l_suppkey", "(year(l_shipdate) - 1992) * 4 + quarter(l_shipdate) - 1", f"sum({_cents('l_quantity')}) // count(*)", "lineitem"),
-    "nation_year": f"SELECT CAST(obj AS BIGINT) AS obj, CAST(attr AS INT) AS attr, CAST(floor(ln(w / 100) * 10000) AS BIGINT) AS v FROM (SELECT s_nationkey AS obj, year(l_shipdate) - 1992 AS attr, sum({_cents('l_extendedprice')}) AS w FROM lineitem JOIN supplier ON l_suppkey = s_suppkey GROUP BY ALL)",
+    "supplier_quarter": _sql("l_suppkey", "(year(l_shipdate) - 1995) * 4 + quarter(l_shipdate) - 1", f"sum({_cents('l_quantity')}) // count(*)", "lineitem"),
+    "nation_year": f"SELECT CAST(obj AS BIGINT) AS obj, CAST(attr AS INT) AS attr, CAST(floor(ln(w / 100) * 10000) AS BIGINT) AS v FROM (SELECT s_nationkey AS obj, year(l_shipdate) - 1995 AS attr, sum({_cents('l_extendedprice')}) AS w FROM lineitem JOIN supplier ON l_suppkey = s_suppkey GROUP BY ALL)",
     "user_type": _sql("user_id", "t", f"sum({_cents('value')}) // count(*)", "(SELECT *, dense_rank() OVER (ORDER BY event_type) - 1 AS t FROM events)"),
     "user_day": _sql("user_id", "day(ts) - 1", "count(*)", "events"),
     "customer_brand": _sql("o_custkey", "bid", f"sum({_cents('l_quantity')}) // count(*)", f"lineitem JOIN orders ON l_orderkey = o_orderkey JOIN {_BRANDS} ON l_partkey = p_partkey"),
