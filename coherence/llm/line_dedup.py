@@ -138,7 +138,7 @@ def _bitmaps(batches):
         fresh = np.ones(len(dp), bool)
         fresh[1:] = (dp[1:] != dp[:-1] + 1) | (dd[1:] != dd[:-1])
         start = np.flatnonzero(fresh)
-        stop = np.append(start[1:], len(dp)) - 1
+        stop = np.append(start[1:], len(dp))[: len(start)] - 1
         lo, hi, owner = dp[start], dp[stop] + 1, dd[start]
         before = np.zeros(len(lo), np.int64)
         before[1:] = np.where(owner[1:] == owner[:-1], hi[:-1], 0)
@@ -169,7 +169,7 @@ def keep_bitmaps(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") ->
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     flagged = common.table(
         _hashed_lines(docs, doc_id, text).repartitionByRange(parts, *order).sortWithinPartitions(*order)
-        .mapInArrow(_repeats, "h long, g long, n boolean, d long, t long, p int, kind byte, part int"),
+        .mapInArrow(common.lean(_repeats), "h long, g long, n boolean, d long, t long, p int, kind byte, part int"),
         "line-repeats",
     )
     # A doubtful first row is a repeat exactly where the nearest earlier partition that has lines ends with its hash.
@@ -184,8 +184,7 @@ def keep_bitmaps(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") ->
     # Rows repeated in full give equal decision rows; one of each stays, and a line is dropped only where no copy of the document may keep it.
     whole = (
         rows.repartition(parts, "n", "d", "t").sortWithinPartitions("n", "d", "t", "p", F.desc("kind"))
-        .mapInArrow(_one_copy, "n boolean, d long, t long, p int, kind byte")
-        .mapInArrow(_bitmaps, "doc_id long, t long, n_lines int, n_kept int, keep_bitmap binary")
+        .mapInArrow(common.lean(_packed), "doc_id long, t long, n_lines int, n_kept int, keep_bitmap binary")
     )
     return whole
 
@@ -217,6 +216,10 @@ def _one_copy(batches):
         yield _merged(n, d, t, p, kind, new)
 
 
+def _packed(batches):
+    return _bitmaps(_one_copy(batches))
+
+
 def _merged(n, d, t, p, kind, new):
     group = np.cumsum(new) - 1
     copies = np.bincount(group[kind == 0], minlength=group[-1] + 1)
