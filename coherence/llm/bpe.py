@@ -119,7 +119,7 @@ class Vocabulary:
         key = a << 32 | b
         found = self.known.get(key)
         if found is None:
-            if len(self.known) >= 1_000_000:
+            if len(self.known) > 300_000:
                 self.known.clear()
             found = self.known[key] = self.pair(a, b)
         return found
@@ -210,7 +210,7 @@ class Encoded:
 class Encoder:
     """Encodes and decodes texts; remembers up to ``MEMORY`` pieces."""
 
-    MEMORY = 400_000
+    MEMORY = 200_000
 
     def __init__(self, vocabulary: Vocabulary, pattern: str = PATTERN):
         self.v, self.pattern, self.known = vocabulary, regex.compile(pattern), {}
@@ -234,6 +234,11 @@ class Encoder:
             out += t if t is not None else self.piece(p)
         return out
 
+    def forget(self) -> None:
+        """Drop remembered pieces and pairs, so that an idle worker holds the vocabulary alone."""
+        self.known.clear()
+        self.v.known.clear()
+
     def decode(self, tokens) -> bytes:
         return b"".join(map(self.v.tokens.__getitem__, tokens))
 
@@ -270,6 +275,8 @@ def _encode(path):
                 lists = pa.ListArray.from_arrays(pa.array(offs), pa.array(np.concatenate(ids)), mask=pa.array(missing))
                 yield pa.record_batch([c["doc_id"], pa.array(sizes, pa.int32()), lists, pa.array(ok, pa.bool_())], names=["doc_id", "n_tokens", "tokens", "round_trip"])
 
+        enc.forget()
+
     return run
 
 
@@ -286,13 +293,13 @@ def _decode(path):
 def encode(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", vocabulary: str = VOCABULARY) -> DataFrame:
     """(doc_id, n_tokens, tokens, round_trip); round_trip says whether decoding gives the text back."""
     base = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    return base.mapInArrow(_encode(vocabulary), "doc_id long, n_tokens int, tokens array<int>, round_trip boolean")
+    return base.mapInArrow(common.lean(_encode(vocabulary)), "doc_id long, n_tokens int, tokens array<int>, round_trip boolean")
 
 
 def decode(tokens: DataFrame, doc_id: str = "doc_id", col: str = "tokens", vocabulary: str = VOCABULARY) -> DataFrame:
     """(doc_id, text) of token lists."""
     base = tokens.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(col).alias("tokens"))
-    return base.mapInArrow(_decode(vocabulary), "doc_id long, text string")
+    return base.mapInArrow(common.lean(_decode(vocabulary)), "doc_id long, text string")
 
 
 def query(spark, sf_dir):

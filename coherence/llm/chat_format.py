@@ -104,7 +104,7 @@ def format_chats(turns: DataFrame, conv_id: str = "conv_id", turn: str = "turn",
         safe(F.coalesce(role, F.lit("unknown"))).alias("role"), safe(F.coalesce(text, F.lit(""))).alias("text"),
     )
     return rows.repartition("c").sortWithinPartitions("c", "n", "role", "text").mapInArrow(
-        _format, "conv_id long, n_turns int, text string, n_bytes long, loss_spans array<long>"
+        common.lean(_format), "conv_id long, n_turns int, text string, n_bytes long, loss_spans array<long>"
     )
 
 

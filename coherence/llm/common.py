@@ -54,6 +54,28 @@ def release(df: DataFrame) -> None:
             path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def lean(run):
+    """A partition function that gives memory back when its partition is done: workers are reused by later stages, and idle ones count too."""
+
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            import ctypes
+            import gc
+
+            import pyarrow as pa
+
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+            except (OSError, AttributeError):
+                pass  # another C library
+
+    return wrapped
+
+
 def text_bytes(df: DataFrame, col: str) -> int:
     """Total bytes of a string column, for size checks before a collect."""
     return df.agg(F.coalesce(F.sum(F.octet_length(col)), F.lit(0))).first()[0]

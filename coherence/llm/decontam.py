@@ -216,7 +216,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text:
     for k in range(slices):
         rows = sorted((r.i, r.x) for r in items.where(F.pmod(F.xxhash64("i"), F.lit(slices)) == k).distinct().toLocalIterator())
         index = spark.sparkContext.broadcast(Index([r[0] for r in rows], [r[1] for r in rows], radius, threshold))
-        found = base.mapInArrow(_scan(index), "doc_id long, item_id long, similarity double, distance int, start_word int")
+        found = base.mapInArrow(common.lean(_scan(index)), "doc_id long, item_id long, similarity double, distance int, start_word int")
         out = found if out is None else out.unionByName(found)
     best = F.max(F.struct("similarity", F.negative("start_word").alias("s"), F.negative("distance").alias("h")))
     return out.groupBy("doc_id", "item_id").agg(best.alias("b")).select(

@@ -136,7 +136,7 @@ def fingerprints(df: DataFrame, key: str, media: str) -> DataFrame:
     """(key, rate, seconds, fingerprint, error) of every row of a WAV column."""
     kind = df.select(key).schema[0].dataType.simpleString()
     base = df.select(F.col(key).alias("key"), F.col(media).alias("media"))
-    return base.mapInArrow(_fingerprints, f"key {kind}, rate int, seconds double, fingerprint array<long>, error string").withColumnRenamed("key", key)
+    return base.mapInArrow(common.lean(_fingerprints), f"key {kind}, rate int, seconds double, fingerprint array<long>, error string").withColumnRenamed("key", key)
 
 
 def matches(prints: DataFrame, key: str, least: int = 5) -> DataFrame:
@@ -172,7 +172,7 @@ def _rendered(batches):
 
 def rendered(embeddings: DataFrame) -> DataFrame:
     """(vec_id, wav): the given tables hold no audio, so every vector is rendered as a sound."""
-    return embeddings.select("vec_id", "embedding").mapInArrow(_rendered, "vec_id long, wav binary")
+    return embeddings.select("vec_id", "embedding").mapInArrow(common.lean(_rendered), "vec_id long, wav binary")
 
 
 def query(spark, sf_dir):

@@ -176,7 +176,7 @@ def _verified(pairs: DataFrame, sigs: DataFrame, docs: DataFrame, threshold: flo
     """(a, b, similarity) of the pairs that pass the Bayesian and the exact test."""
     sa, sb = sigs.select(F.col("d").alias("a"), F.col("sig").alias("sa")), sigs.select(F.col("d").alias("b"), F.col("sig").alias("sb"))
     live = common.table(
-        pairs.join(sa, "a").join(sb, "b").select("a", "b", "sa", "sb").mapInArrow(_prune(threshold, miss), "a long, b long").distinct(), f"{name}-live"
+        pairs.join(sa, "a").join(sb, "b").select("a", "b", "sa", "sb").mapInArrow(common.lean(_prune(threshold, miss)), "a long, b long").distinct(), f"{name}-live"
     )
     sizes = live.groupBy("a").agg(F.ceil(F.count("*") / PIECE).cast("int").alias("pieces"))
     spread = live.join(sizes, "a").withColumn("piece", F.pmod(F.xxhash64("b"), F.col("pieces")).cast("int"))
@@ -186,7 +186,7 @@ def _verified(pairs: DataFrame, sigs: DataFrame, docs: DataFrame, threshold: flo
     if live.count() <= common.BROADCAST_ROWS // 2:
         want = F.broadcast(want)  # then only the texts of candidates are shuffled
     texts = want.join(docs.where("text is not null"), "d").select("a", "piece", "m", "text")
-    out = texts.repartition("a", "piece").sortWithinPartitions("a", "piece", F.asc_nulls_first("m")).mapInArrow(_exact(threshold), "a long, b long, similarity double")
+    out = texts.repartition("a", "piece").sortWithinPartitions("a", "piece", F.asc_nulls_first("m")).mapInArrow(common.lean(_exact(threshold)), "a long, b long, similarity double")
     return common.table(out, f"{name}-edges")
 
 
@@ -213,7 +213,7 @@ def components(edges: DataFrame, name: str = "groups") -> DataFrame:
 def near_groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, miss: float = MISS) -> DataFrame:
     """(doc_id, group_id) of every document that has a near duplicate; group_id is the group's smallest doc_id."""
     base = docs.select(F.col(doc_id).cast("long").alias("d"), F.col(text).alias("text")).where("d is not null")
-    signed = common.table(base.mapInArrow(_sign, "d long, sig binary, keys array<long>"), "minhash-signatures")
+    signed = common.table(base.mapInArrow(common.lean(_sign), "d long, sig binary, keys array<long>"), "minhash-signatures")
     sigs = signed.select("d", "sig")
     buckets = common.table(
         signed.select("d", F.explode("keys").alias("key")).groupBy("key").agg(F.collect_set("d").alias("members")).where(F.size("members") > 1)

@@ -170,14 +170,14 @@ def train(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: str
     base = docs.select(F.col(doc_id).cast("long").alias("d"), F.col(text).alias("text")).where("text is not null")
     rows = common.table(base.join(F.broadcast(chosen), "d").select("d", "toxic", "text"), "toxicity-labelled")
     held = F.pmod(F.xxhash64(F.lit(3), F.col("d")), F.lit(HELD_OUT)) == 0
-    counts = rows.where(~held).select("toxic", "text").mapInArrow(_count, "g long, t long, o long").groupBy("g").agg(F.sum("t").alias("t"), F.sum("o").alias("o")).toArrow()
+    counts = rows.where(~held).select("toxic", "text").mapInArrow(common.lean(_count), "g long, t long, o long").groupBy("g").agg(F.sum("t").alias("t"), F.sum("o").alias("o")).toArrow()
     t, o = counts["t"].to_numpy(), counts["o"].to_numpy()
     if not t.sum() or not o.sum():
         return None
     model = Model(counts["g"].to_numpy().view(np.uint64), t, o)
     probe = spark.sparkContext.broadcast(model)
     tuned = rows.where(held).select("toxic", "text").withColumnRenamed("toxic", "y").mapInArrow(
-        _score(probe, window), "y int, score double, mean_score double, n_words int, toxic boolean").select("y", "score").where("score is not null").toArrow()
+        common.lean(_score(probe, window)), "y int, score double, mean_score double, n_words int, toxic boolean").select("y", "score").where("score is not null").toArrow()
     model.threshold = best_threshold(tuned["score"].to_numpy(), tuned["y"].to_numpy())
     return model
 
@@ -200,7 +200,7 @@ def score(docs: DataFrame, model: Model | None, doc_id: str = "doc_id", text: st
     if model is None:
         return base.selectExpr("doc_id", "cast(null as double) score", "cast(null as double) mean_score", "cast(null as int) n_words", "false toxic")
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    return base.mapInArrow(_score(shared, window), "doc_id long, score double, mean_score double, n_words int, toxic boolean")
+    return base.mapInArrow(common.lean(_score(shared, window)), "doc_id long, score double, mean_score double, n_words int, toxic boolean")
 
 
 def drop_toxic(docs: DataFrame, corpus: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: str = "text", **how) -> DataFrame:
@@ -217,7 +217,7 @@ def drop_toxic(docs: DataFrame, corpus: DataFrame, labels: DataFrame, doc_id: st
                 best, _, _ = shared.value.scores(c[text])
                 yield c.filter(pa.array(~(np.nan_to_num(best, nan=-np.inf) >= shared.value.threshold)))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(common.lean(run), docs.schema)
 
 
 def query(spark, sf_dir):

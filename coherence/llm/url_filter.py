@@ -119,7 +119,7 @@ def score(urls: DataFrame, model: Model, key: str = "page_id", url: str = "url",
 
     base = urls.select(F.col(key).alias("key"), F.col(url).alias("url"), F.coalesce(host, F.lit("")).alias("host"), F.coalesce(path, F.lit("")).alias("path"))
     kind = urls.select(key).schema[0].dataType.simpleString()
-    return base.mapInArrow(run, f"key {kind}, url string, score double, rejected boolean").withColumnRenamed("key", key)
+    return base.mapInArrow(common.lean(run), f"key {kind}, url string, score double, rejected boolean").withColumnRenamed("key", key)
 
 
 def labelled_urls(pages: DataFrame, docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -172,7 +172,7 @@ def normalise(paths: DataFrame, folder: str, path: str = "path") -> DataFrame:
                     yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), _TYPES)], names=_NAMES)
 
     base = paths.select(F.col(path).alias("path")).where("path is not null").distinct().repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "path")
-    return base.mapInArrow(run, SCHEMA)
+    return base.mapInArrow(common.lean(run), SCHEMA)
 
 
 _NAMES = [x.split()[0] for x in SCHEMA.split(", ")]
@@ -210,7 +210,7 @@ def write_monolithic(pages: DataFrame, folder: str) -> DataFrame:
         fs.move(temporary, f"{out}/{name}")
         yield pa.record_batch([pa.array([f"{folder}/{name}"]), pa.array([n])], names=["path", "n"])
 
-    return pages.select("page_id", "url", "html").mapInArrow(run, "path string, n long").select("path")
+    return pages.select("page_id", "url", "html").mapInArrow(common.lean(run), "path string, n long").select("path")
 
 
 def query(spark, sf_dir):
