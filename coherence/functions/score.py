@@ -47,7 +47,7 @@ def block_spread(cells: DataFrame, blocks: DataFrame) -> DataFrame:
 def is_block(cells: DataFrame, blocks: DataFrame, tol: int, min_attrs: int = 1, min_objs: int = 1) -> DataFrame:
     """``(block_id, ok, reason)``: reason is null, or the first of too few attributes, too few objects, missing cells, gap above tol."""
     have = block_cells(cells, blocks).groupBy("block_id").agg(F.count("*").alias("have"))
-    b = blocks.join(have, "block_id", "left").join(block_spread(cells, blocks), "block_id", "left")
+    b = blocks.select("block_id", "objs", "attrs").join(have, "block_id", "left").join(block_spread(cells, blocks), "block_id", "left")
     reason = (
         F.when(F.size("attrs") < min_attrs, "attributes").when(F.size("objs") < min_objs, "objects")
         .when(F.coalesce("have", F.lit(0)) < F.size("objs") * F.size("attrs"), "missing").when(F.coalesce("max_gap", F.lit(0)) > tol, "gap")

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import time
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from .. import store
@@ -42,11 +42,15 @@ def _without_nested(sets: DataFrame, key: list[str], col: str) -> DataFrame:
 
 def prune_obj_runs(runs: DataFrame, members: DataFrame, params: MineParams) -> DataFrame:
     """Drop an object from a run of (a, b) without min_objs - 1 partners in it that it shares an attribute run over a and b with, then short, equal and nested runs."""
+    return _obj_sets(runs, members, params).select("a", "b", "run", F.explode("objs").alias("obj"))
+
+
+def _obj_sets(runs: DataFrame, members: DataFrame, params: MineParams) -> DataFrame:
     f = facts(runs, members).select("x", "y", "a", "b", F.explode("oruns").alias("run")).distinct()
     ends = f.select("a", "b", "run", F.explode(F.array(F.struct(F.col("x").alias("obj"), F.col("y").alias("p")), F.struct(F.col("y").alias("obj"), F.col("x").alias("p")))).alias("e")).select("a", "b", "run", "e.obj", "e.p")
     supported = ends.groupBy("a", "b", "run", "obj").agg(F.count_distinct("p").alias("n")).where(F.col("n") >= params.min_objs - 1)
     rebuilt = supported.groupBy("a", "b", "run").agg(F.array_sort(F.collect_set("obj")).alias("objs")).where(F.size("objs") >= params.min_objs)
-    return _without_nested(rebuilt, ["a", "b"], "objs").select("a", "b", "run", F.explode("objs").alias("obj"))
+    return _without_nested(rebuilt, ["a", "b"], "objs")
 
 
 def prune(runs: DataFrame, members: DataFrame, params: MineParams, keep_rounds: bool = True):
@@ -57,37 +61,40 @@ def prune(runs: DataFrame, members: DataFrame, params: MineParams, keep_rounds:
     Every round is written to the shared folder, so lineage stays one round deep.
     """
     spark = runs.sparkSession
-    a = store.cut(runs.select("x", "y", "run", "attrs"), "attr-runs")
-    o = store.cut(members.select("a", "b", "run", "obj"), "obj-members")
-
-    def size(df, kind):
-        if kind == "attr":
-            n, m = df.agg(F.count("*"), F.coalesce(F.sum(F.size("attrs")), F.lit(0))).first()
-        else:
-            n, m = df.groupBy("a", "b", "run").count().agg(F.count("*"), F.coalesce(F.sum("count"), F.lit(0))).first()
-        return int(n), int(m)
-
-    na, no = size(a, "attr"), size(o, "obj")
-    log = [(0, "attr", na[0], na[1], 0, 0.0), (0, "obj", no[0], no[1], 0, 0.0)]
+
+    def keep(df, col, name):
+        """Written table with its number of runs and of members, counted while it is written."""
+        seen = Observation()
+        df = df.observe(seen, F.count("*").alias("n"), F.coalesce(F.sum(F.size(col)), F.lit(0)).alias("m"))
+        return store.cut(df, name), (int(seen.get["n"]), int(seen.get["m"]))
+
+    spread = lambda df: df.select("a", "b", "run", F.explode("objs").alias("obj"))
+    a, na = keep(runs.select("x", "y", "run", "attrs"), "attrs", "attr-runs")
+    o, no = keep(members.groupBy("a", "b", "run").agg(F.array_sort(F.collect_set("obj")).alias("objs")), "objs", "obj-runs")
+    log = [(0, "attr", *na, 0, 0.0), (0, "obj", *no, 0, 0.0)]
     sides = ["obj", "attr"] if params.start == "obj_pairs" else ["attr", "obj"]
     k = 0
     while params.max_rounds is None or k < params.max_rounds:
         k += 1
-        before = (na, no)
-        old_a, old_o = a, o
+        before, old_a, old_o = (na, no), a, o
         for side in sides:
             began = time.time()
             # With sync 'both' each side sees the other as it was when the round began.
             see_a, see_o = (old_a, old_o) if params.sync == "both" or params.start == "both" else (a, o)
             if side == "attr":
-                a = store.cut(prune_attr_runs(see_a, see_o, params), "attr-runs")
-                was, na = na, size(a, "attr")
+                was = na
+                a, na = keep(prune_attr_runs(see_a, spread(see_o), params), "attrs", "attr-runs")
                 log.append((k, "attr", *na, was[1] - na[1], time.time() - began))
+                if params.sync == "alternate" and params.start == "attr_pairs" and k > 1 and na == was:
+                    break  # the other side saw these very runs already
             else:
-                o = store.cut(prune_obj_runs(see_a, see_o, params), "obj-members")
-                was, no = no, size(o, "obj")
+                was = no
+                o, no = keep(_obj_sets(see_a, spread(see_o), params), "objs", "obj-runs")
                 log.append((k, "obj", *no, was[1] - no[1], time.time() - began))
+                if params.sync == "alternate" and params.start == "obj_pairs" and k > 1 and no == was:
+                    break
         if (na, no) == before:
             break
+    o = spread(o)
     rounds = spark.createDataFrame(log, "round int, side string, runs long, members long, removed long, seconds double")
     return a, o, rounds
