@@ -34,9 +34,10 @@ BITS, UNIGRAM_BITS, SLICE = 22, 21, 16
 K, A, MIN_COUNT = 8.0, 1.0, 2
 #: Ids of target documents that are broadcast as one sorted array; beyond it they are joined.
 TARGET_IDS = 4_000_000
+FAN_IN = 64
 
-_SUMMED = pa.schema([("n", pa.int32()), ("s", pa.int32()), ("b", pa.binary()), ("t", pa.binary())])
-_PACKED = pa.schema([*list(_SUMMED)[:2], ("used", pa.binary()), *list(_SUMMED)[2:]])
+_SUMMED = pa.schema([("n", pa.int32()), ("s", pa.int32()), ("salt", pa.int32()), ("b", pa.binary()), ("t", pa.binary())])
+_PACKED = pa.schema([*list(_SUMMED)[:3], ("used", pa.binary()), *list(_SUMMED)[3:]])
 
 
 def cells(col: pa.Array, bits: int, unigram_bits: int):
@@ -50,8 +51,11 @@ def cells(col: pa.Array, bits: int, unigram_bits: int):
     return w, uni, later, (pair >> np.uint64(64 - bits)).astype(np.int64)
 
 
-def _count(bits, unigram_bits):
+def _count(bits, unigram_bits, salts):
     def run(batches):
+        from pyspark import TaskContext
+
+        salt = TaskContext.get().partitionId() % salts
         uni, bi = np.zeros((2, 1 << unigram_bits), np.uint32), np.zeros((2, 1 << bits), np.uint32)
         for b in batches:
             flag = b["target"].to_numpy(zero_copy_only=False)
@@ -67,27 +71,28 @@ def _count(bits, unigram_bits):
                 part = counts[:, s : s + step]
                 at = np.flatnonzero(part[0])
                 if len(at):
-                    yield pa.RecordBatch.from_pydict({"n": [order], "s": [s // step], "used": [at.astype(np.uint16).tobytes()], "b": [part[0, at].tobytes()], "t": [part[1, at].tobytes()]}, schema=_PACKED)
+                    yield pa.RecordBatch.from_pydict({"n": [order], "s": [s // step], "salt": [salt], "used": [at.astype(np.uint16).tobytes()], "b": [part[0, at].tobytes()], "t": [part[1, at].tobytes()]}, schema=_PACKED)
 
     return run
 
 
 def _add(bits, unigram_bits):
-    """Sum the packed slices, rows sorted by (n, s), into dense float32 arrays."""
+    """Sum the slices, packed or dense, of rows sorted by (n, s, salt), into dense float32 arrays, one a key."""
 
     def run(batches):
         key, total = None, None
-        done = lambda: pa.RecordBatch.from_pydict({"n": [key[0]], "s": [key[1]], "b": [total[0].astype(np.float32).tobytes()], "t": [total[1].astype(np.float32).tobytes()]}, schema=_SUMMED)
+        done = lambda: pa.RecordBatch.from_pydict({"n": [key[0]], "s": [key[1]], "salt": [key[2]], "b": [total[0].astype(np.float32).tobytes()], "t": [total[1].astype(np.float32).tobytes()]}, schema=_SUMMED)
         for b in batches:
             for i in range(b.num_rows):
-                now = (b["n"][i].as_py(), b["s"][i].as_py())
+                now = tuple(b[c][i].as_py() for c in ("n", "s", "salt"))
                 if now != key:
                     if key is not None:
                         yield done()
                     key, total = now, np.zeros((2, 1 << min(SLICE, unigram_bits if now[0] == 1 else bits)))
-                at = np.frombuffer(b["used"][i].as_buffer(), np.uint16)
+                packed = "used" in b.schema.names
+                at = np.frombuffer(b["used"][i].as_buffer(), np.uint16) if packed else slice(None)
                 for k, c in enumerate("bt"):
-                    total[k, at] += np.frombuffer(b[c][i].as_buffer(), np.uint32)
+                    total[k, at] += np.frombuffer(b[c][i].as_buffer(), np.uint32 if packed else np.float32)
         if key is not None:
             yield done()
 
@@ -142,6 +147,8 @@ def train(docs: DataFrame, target_ids: DataFrame, doc_id: str = "doc_id", text:
     spark = docs.sparkSession
     ids = target_ids.select(F.col(target_ids.columns[0]).cast("long").alias("d")).where("d is not null").distinct()
     base = docs.select(F.col(doc_id).cast("long").alias("d"), F.col(text).alias("text")).where("text is not null")
+    # A slice's parts are summed in groups of FAN_IN tasks first, so no task reads what all tasks counted.
+    salts = -(-base.rdd.getNumPartitions() // FAN_IN)
     if ids.count() <= TARGET_IDS:
         wanted = spark.sparkContext.broadcast(np.sort(ids.toArrow()["d"].to_numpy()))
 
@@ -151,12 +158,19 @@ def train(docs: DataFrame, target_ids: DataFrame, doc_id: str = "doc_id", text:
                 have = np.isin(d.fill_null(0).to_numpy(), wanted.value) & d.is_valid().to_numpy(zero_copy_only=False)
                 yield pa.record_batch([pa.array(have), b["text"]], names=["target", "text"])
 
-        counter = _count(bits, unigram_bits)
-        counted = base.mapInArrow(lambda batches: counter(mark(batches)), "n int, s int, used binary, b binary, t binary")
+        flagged, counter = base, _count(bits, unigram_bits, salts)
+
+        def count(batches):
+            return counter(mark(batches))
     else:
         flagged = base.join(ids.withColumn("target", F.lit(True)), "d", "left").select(F.coalesce("target", F.lit(False)).alias("target"), "text")
-        counted = flagged.mapInArrow(_count(bits, unigram_bits), "n int, s int, used binary, b binary, t binary")
-    sums = counted.repartition("n", "s").sortWithinPartitions("n", "s").mapInArrow(_add(bits, unigram_bits), "n int, s int, b binary, t binary")
+        count = _count(bits, unigram_bits, salts)
+    sums = flagged.mapInArrow(common.lean(count), "n int, s int, salt int, used binary, b binary, t binary")
+    summed = "n int, s int, salt int, b binary, t binary"
+    keys = ["n", "s", "salt"]
+    sums = sums.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(common.lean(_add(bits, unigram_bits)), summed)
+    if salts > 1:
+        sums = sums.withColumn("salt", F.lit(0)).repartition("n", "s").sortWithinPartitions(*keys).mapInArrow(common.lean(_add(bits, unigram_bits)), summed)
     tables = {1: np.zeros((2, 1 << unigram_bits), np.float32), 2: np.zeros((2, 1 << bits), np.float32)}
     for r in sums.toLocalIterator():
         step = 1 << min(SLICE, tables[r.n].shape[1].bit_length() - 1)
@@ -169,7 +183,7 @@ def score(docs: DataFrame, models: Models, doc_id: str = "doc_id", text: str = "
     """(doc_id, n_words, target_loss, background_loss, score) of every row."""
     shared = docs.sparkSession.sparkContext.broadcast(models)
     base = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    return base.mapInArrow(_score(shared), "doc_id long, n_words int, target_loss double, background_loss double, score double")
+    return base.mapInArrow(common.lean(_score(shared)), "doc_id long, n_words int, target_loss double, background_loss double, score double")
 
 
 def query(spark, sf_dir):
