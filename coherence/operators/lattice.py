@@ -21,7 +21,7 @@ def seed_nodes(runs: DataFrame) -> DataFrame:
 
 
 def clean_nodes(nodes: DataFrame, wide: DataFrame, params: MineParams) -> DataFrame:
-    """``(attrs, objs)``: the coherent object sets of every node (``split``), or the one filtered set as printed (``filter``)."""
+    """``(attrs, objs)``: the coherent object sets of every node (``split``), or the one set that filtering without a split leaves (``filter``)."""
     tol, least, cleaning = params.tol, params.min_objs, params.cleaning
     rows = nodes.select("attrs", F.explode("objs").alias("obj")).join(wide, "obj")
     rows = rows.select("attrs", "obj", F.transform("attrs", lambda a: F.col("vals")[a]).alias("v")).where(~F.exists("v", lambda e: e.isNull()))
