@@ -317,3 +317,58 @@ ORACLE_SQL |= {
     "log_ratio": f"WITH {_m('nation_priority')}, w AS ({W.SQL['nation_year']}) SELECT obj, attr, CAST(floor(ln(m.v / (w.v / 10000)) * 10000) AS BIGINT) AS v FROM m JOIN w USING (obj, attr) WHERE m.v > 0 AND w.v > 0",
     "drop_covered": ORACLE_SQL["mine_nation_priority"],
 }
+
+
+def _sweep(name, values, what):
+    """Runs per setting: attribute runs as the tolerance moves, object runs as min_objs moves."""
+    tol, nc, nr = PARAMS[name]
+
+    def q(spark, sf):
+        m, out = W.MATRICES[name](spark, sf), None
+        for x in values:
+            p = MineParams(x, nc, nr) if what == "tol" else MineParams(tol, nc, x)
+            found = runs.attr_runs(m, p) if what == "tol" else runs.obj_runs(m, p)
+            one = found.agg(F.lit(x).alias("setting"), F.count("*").alias("runs"))
+            out = one if out is None else out.unionByName(one)
+        return out
+
+    d = _D_OBJ if what == "tol" else _D_ATTR
+    parts = [f"SELECT {x} AS setting, count(*) AS runs FROM (WITH {_m(name)}, {d}, {_runs(x if what == 'tol' else tol, nc if what == 'tol' else x)} SELECT * FROM r)" for x in values]
+    return q, " UNION ALL ".join(parts)
+
+
+ARRAY = (1000, 6)
+
+
+def array_runs(spark, sf):
+    """Attribute runs of the first 17 dimensions, the shape of the expression data."""
+    m = W.vector_dim(spark, sf).select(attrs=range(17))
+    return runs.attr_runs(m, MineParams(ARRAY[0], ARRAY[1], 3)).select("x", "y", "run", "lo", "hi", _text("attrs").alias("attrs"))
+
+
+def run_statistics(spark, sf):
+    from .measures import run_stats
+
+    m, p = W.nation_year(spark, sf), params("nation_year")
+    return run_stats(runs.attr_runs(m, p), runs.obj_members(m, runs.obj_runs(m, p)))
+
+
+def label_purity(spark, sf):
+    """Region purity of fixed blocks of nations."""
+    from .measures import purity
+
+    labels = spark.read.parquet(f"{sf}/nation.parquet").select(F.col("n_nationkey").cast("long").alias("obj"), F.col("n_regionkey").alias("label"))
+    return purity(_fixed_blocks(spark), labels).select("block_id", "label", F.round("purity", 6).alias("purity"))
+
+
+for _k, (_n, _v, _w) in {"sweep_tol": ("user_type", (100, 300, 500, 1000), "tol"), "sweep_nr": ("supplier_quarter", (4, 6, 8, 12), "nr")}.items():
+    QUERIES[_k], ORACLE_SQL[_k] = _sweep(_n, _v, _w)
+QUERIES |= {"array_runs": array_runs, "run_statistics": run_statistics, "label_purity": label_purity, "ratings_runs": _obj_runs("customer_brand")}
+ORACLE_SQL |= {
+    "array_runs": f"WITH m AS (SELECT * FROM ({W.SQL['vector_dim']}) WHERE attr < 17), {_D_OBJ}, {_runs(*ARRAY)} SELECT a AS x, b AS y, run, lo, hi, string_agg(k, ',' ORDER BY k) AS attrs FROM r JOIN d USING (a, b) WHERE s BETWEEN lo AND hi GROUP BY a, b, run, lo, hi",
+    "run_statistics": f"""SELECT 'attr' AS side, count(DISTINCT (x, y)) AS pairs, count(*) AS runs, CAST(sum(len(string_split(attrs, ','))) AS BIGINT) AS members FROM ({_attr_runs_sql('nation_year')})
+      UNION ALL SELECT 'obj', count(DISTINCT (a, b)), count(DISTINCT (a, b, run)), count(*) FROM ({_obj_members_sql('nation_year')})""",
+    "label_purity": """WITH c AS (SELECT k.id, n_regionkey AS label, count(*) AS n FROM range(8) k(id) JOIN nation ON n_nationkey BETWEEN 3 * k.id AND 3 * k.id + 2 GROUP BY ALL)
+      SELECT CAST(id AS VARCHAR) AS block_id, arg_max(label, (n, label)) AS label, round(max(n) / sum(n), 6) AS purity FROM c GROUP BY id""",
+    "ratings_runs": _obj_runs_sql("customer_brand"),
+}
