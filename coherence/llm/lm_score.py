@@ -6,13 +6,20 @@ at least MIN_COUNT corpus occurrences, all others being one unknown word.  A
 document's score is the mean over its words of target loss minus background
 loss (in nats); low scores are near the target.
 
-All n-grams of all documents are counted, into 2**BITS hashed cells a model
-order, so a model is a fixed number of arrays that fits every worker at any
-corpus size.  Cells are shared by bigrams, so an estimate takes off the mean
-load of a cell and is cut at 0: exact up to collisions on small data, and on
-large data right for the frequent bigrams while rare ones fall back to their
-unigrams.  Each task counts its texts into dense arrays and emits its used
-cells, packed by slice; the slices are summed by one shuffle.
+All words and bigrams of all documents are counted by key, so the models grow
+with the corpus.  A key is a 64-bit hash; even among 10**9 bigrams about one
+in 10**10 shares its key.
+
+1. Documents are written as chunks of about CHUNK words: their words as places
+   in the chunk's sorted vocabulary.
+2. A chunk sends its distinct words and bigrams with their counts to the part
+   that owns the key's leading bits, about PART keys a part; a part sums the
+   counts of all chunks.  The sums of the keys that a chunk asked for are
+   written as a table, with the totals of the part.
+3. A chunk meets its sums again, joined by chunk, and its texts are scored.
+
+No step holds more than one chunk or one part, and nothing that grows with the
+corpus is collected or broadcast, but for at most TARGET_IDS target ids.
 
 P(w|v) = (c(vw) + K P(w)) / (c(v) + K), P(w) = (c(w) + A / V) / (N + A).
 
@@ -23,6 +30,8 @@ counted and scored each; without target documents the target model is uniform.
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -30,125 +39,206 @@ from pyspark.sql import functions as F
 
 from . import common, vectext
 
-BITS, UNIGRAM_BITS, SLICE = 22, 21, 16
+CHUNK, PART = 1 << 20, 1 << 21
 K, A, MIN_COUNT = 8.0, 1.0, 2
 #: Ids of target documents that are broadcast as one sorted array; beyond it they are joined.
 TARGET_IDS = 4_000_000
-FAN_IN = 64
+#: Texts hashed at a time, and texts of a chunk at most.
+STEP, CHUNK_TEXTS = 200, 100_000
 
-_SUMMED = pa.schema([("n", pa.int32()), ("s", pa.int32()), ("salt", pa.int32()), ("b", pa.binary()), ("t", pa.binary())])
-_PACKED = pa.schema([*list(_SUMMED)[:3], ("used", pa.binary()), *list(_SUMMED)[3:]])
+_CHUNK = pa.schema([("chunk", pa.int64()), ("words", pa.int64()), *[(c, pa.binary()) for c in ("ids", "valid", "target", "sizes", "places", "vocabulary")]])
+_SENT = pa.schema([("part", pa.int32()), ("chunk", pa.int64()), ("asks", pa.bool_()), ("keys", pa.binary()), ("b", pa.binary()), ("t", pa.binary())])
+_STATS = ["total_b", "total_t", "rare_b", "rare_t", "known"]
+_SUMS = pa.schema([("part", pa.int32()), ("chunk", pa.int64()), ("b", pa.binary()), ("t", pa.binary()), *[(c, pa.int64()) for c in _STATS]])
 
 
-def cells(col: pa.Array, bits: int, unigram_bits: int):
-    """Words of a column, their unigram cells, and bigram cells of all words but the first of a row."""
-    w = vectext.words(col)
-    uni = (w.hashes >> np.uint64(64 - unigram_bits)).astype(np.int64)
-    first = np.ones(len(uni), bool)
-    first[1:] = w.rows[1:] != w.rows[:-1]
-    later = np.flatnonzero(~first)
-    pair = vectext.mix(w.hashes[later - 1] * np.uint64(0xD6E8FEB86659FD93) + w.hashes[later])
-    return w, uni, later, (pair >> np.uint64(64 - bits)).astype(np.int64)
+def _sql(schema: pa.Schema) -> str:
+    names = {pa.int64(): "long", pa.int32(): "int", pa.bool_(): "boolean", pa.binary(): "binary"}
+    return ", ".join(f"{f.name} {names[f.type]}" for f in schema)
 
 
-def _count(bits, unigram_bits, salts):
-    def run(batches):
+def _pack(x: np.ndarray) -> bytes:
+    """Counts in the narrowest type that holds them, byte plane by byte plane, after a byte that names its width."""
+    x = x.astype(np.min_scalar_type(int(x.max())) if len(x) else np.uint8)
+    return bytes([x.itemsize]) + x.view(np.uint8).reshape(-1, x.itemsize).T.tobytes()
+
+
+def _unpack(data: bytes) -> np.ndarray:
+    width = data[0]
+    planes = np.frombuffer(data, np.uint8, offset=1).reshape(width, -1)
+    return np.ascontiguousarray(planes.T).view(f"<u{width}").ravel().astype(np.int64)
+
+
+def _chunks(size: int):
+    """Texts (d, target, text) as chunks of ``size`` words; a text is never cut."""
+
+    def one(k, held):
         from pyspark import TaskContext
 
-        salt = TaskContext.get().partitionId() % salts
-        uni, bi = np.zeros((2, 1 << unigram_bits), np.uint32), np.zeros((2, 1 << bits), np.uint32)
+        ids, valid, target, sizes, hashes = (np.concatenate(x) for x in zip(*held))
+        vocabulary, places = np.unique(hashes, return_inverse=True)
+        row = (TaskContext.get().partitionId() << 32) + k, len(hashes), ids.tobytes(), valid.tobytes(), target.tobytes(), _pack(sizes), _pack(places), vocabulary.tobytes()
+        return pa.RecordBatch.from_arrays([pa.array([x], f.type) for x, f in zip(row, _CHUNK)], schema=_CHUNK)
+
+    def run(batches):
+        k, held, n, texts = 0, [], 0, 0
         for b in batches:
-            flag = b["target"].to_numpy(zero_copy_only=False)
-            for lo in range(0, b.num_rows, 500):
-                w, u, later, p = cells(b["text"].slice(lo, 500), bits, unigram_bits)
-                mine = flag[lo : lo + 500][w.rows]
-                for counts, where, own in ((uni, u, mine), (bi, p, mine[later])):
-                    np.add.at(counts[0], where, 1)
-                    np.add.at(counts[1], where[own], 1)
-        for order, counts in ((1, uni), (2, bi)):
-            step = 1 << min(SLICE, counts.shape[1].bit_length() - 1)
-            for s in range(0, counts.shape[1], step):
-                part = counts[:, s : s + step]
-                at = np.flatnonzero(part[0])
-                if len(at):
-                    yield pa.RecordBatch.from_pydict({"n": [order], "s": [s // step], "salt": [salt], "used": [at.astype(np.uint16).tobytes()], "b": [part[0, at].tobytes()], "t": [part[1, at].tobytes()]}, schema=_PACKED)
+            for lo in range(0, b.num_rows, STEP):
+                c = b.slice(lo, STEP)
+                w = vectext.words(c["text"])
+                d = c["d"]
+                held.append((d.fill_null(0).to_numpy(), d.is_valid().to_numpy(zero_copy_only=False), c["target"].to_numpy(zero_copy_only=False), np.diff(w.bounds), w.hashes))
+                n, texts = n + len(w.hashes), texts + c.num_rows
+                if n >= size or texts >= CHUNK_TEXTS:
+                    yield one(k, held)
+                    k, held, n, texts = k + 1, [], 0, 0
+        if held:
+            yield one(k, held)
 
     return run
 
 
-def _add(bits, unigram_bits):
-    """Sum the slices, packed or dense, of rows sorted by (n, s, salt), into dense float32 arrays, one a key."""
+class _Chunk:
+    """A chunk's texts, words and distinct bigrams."""
+
+    def __init__(self, row: dict):
+        self.ids, self.valid = np.frombuffer(row["ids"], np.int64), np.frombuffer(row["valid"], bool)
+        self.target, self.sizes = np.frombuffer(row["target"], bool), _unpack(row["sizes"])
+        self.places, self.vocabulary = _unpack(row["places"]), np.frombuffer(row["vocabulary"], np.uint64)
+        self.rows = np.repeat(np.arange(len(self.sizes)), self.sizes)
+        #: Words that are not the first of their text.
+        self.later = np.flatnonzero(self.rows[1:] == self.rows[:-1]) + 1
+        h = self.vocabulary[self.places]
+        self.pairs, self.pair_places = np.unique(vectext.mix(h[self.later - 1] * np.uint64(0xD6E8FEB86659FD93) + h[self.later]), return_inverse=True)
+
+
+def _send(pair_bits: int, word_bits: int):
+    """A chunk's keys and counts, by part: those of bigrams first, then those of words."""
 
     def run(batches):
-        key, total = None, None
-        done = lambda: pa.RecordBatch.from_pydict({"n": [key[0]], "s": [key[1]], "salt": [key[2]], "b": [total[0].astype(np.float32).tobytes()], "t": [total[1].astype(np.float32).tobytes()]}, schema=_SUMMED)
-        for b in batches:
-            for i in range(b.num_rows):
-                now = tuple(b[c][i].as_py() for c in ("n", "s", "salt"))
-                if now != key:
-                    if key is not None:
-                        yield done()
-                    key, total = now, np.zeros((2, 1 << min(SLICE, unigram_bits if now[0] == 1 else bits)))
-                packed = "used" in b.schema.names
-                at = np.frombuffer(b["used"][i].as_buffer(), np.uint16) if packed else slice(None)
-                for k, c in enumerate("bt"):
-                    total[k, at] += np.frombuffer(b[c][i].as_buffer(), np.uint32 if packed else np.float32)
-        if key is not None:
-            yield done()
+        for batch in batches:
+            for row in batch.to_pylist():
+                c, out = _Chunk(row), []
+                mine = c.target[c.rows]
+                for first, bits, keys, at, own in ((0, pair_bits, c.pairs, c.pair_places, mine[c.later]), (1 << pair_bits, word_bits, c.vocabulary, c.places, mine)):
+                    b, t = np.bincount(at, minlength=len(keys)), np.bincount(at[own], minlength=len(keys))
+                    cut = np.searchsorted(keys >> np.uint64(64 - bits), np.arange((1 << bits) + 1, dtype=np.uint64))
+                    for k in np.flatnonzero(np.diff(cut)).tolist():
+                        s = slice(cut[k], cut[k + 1])
+                        out.append((first + k, row["chunk"], row["asks"], keys[s].tobytes(), *((_pack(b[s]), _pack(t[s])) if row["counts"] else (None, None))))
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*out), _SENT)], schema=_SENT)
 
     return run
 
 
-class Models:
-    """Background (row 0) and target (row 1) counts with the shared vocabulary."""
-
-    def __init__(self, uni: np.ndarray, bi: np.ndarray, k: float = K, a: float = A, min_count: int = MIN_COUNT):
-        self.bits, self.unigram_bits, self.k = bi.shape[1].bit_length() - 1, uni.shape[1].bit_length() - 1, k
-        self.known = uni[0] >= min_count
-        rare = uni[:, ~self.known].sum(1)
-        size = int(self.known.sum()) + 1
-        self.c1 = np.where(self.known, uni, rare[:, None]).astype(np.float32)
-        total = uni.sum(1, keepdims=True, dtype=np.float64)
-        self.p1 = ((self.c1 + a / size) / (total + a)).astype(np.float32)
-        load = bi.sum(1, keepdims=True, dtype=np.float64) / bi.shape[1]
-        self.c2 = np.maximum(bi - load * (1 - 1 / np.maximum(1, (bi > 0).mean(1, keepdims=True) * bi.shape[1])), 0).astype(np.float32)
-
-    def losses(self, col: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Words, background loss and target loss (sums) per text."""
-        w, uni, later, pair = cells(col, self.bits, self.unigram_bits)
-        n = len(w.bounds) - 1
-        both = self.known[uni[later]] & self.known[uni[later - 1]]
-        later, pair = later[both], pair[both]
-        sums = []
-        for m in (0, 1):
-            p = self.p1[m][uni].astype(np.float64)
-            before = self.c1[m][uni[later - 1]]
-            p[later] = (np.minimum(self.c2[m][pair], before) + self.k * p[later]) / (before + self.k)
-            sums.append(np.bincount(w.rows, weights=-np.log(p), minlength=n))
-        return np.diff(w.bounds), sums[0], sums[1]
-
-
-def _score(shared):
+def _sum(words_from: int, min_count: int):
+    """The sums of one part's keys: a row a chunk that asked, and a row of the part's totals (of words only)."""
+
     def run(batches):
-        for b in batches:
-            for lo in range(0, b.num_rows, 500):
-                c = b.slice(lo, 500)
-                n, back, target = shared.value.losses(c["text"])
-                none = n == 0
-                back, target = back / np.maximum(n, 1), target / np.maximum(n, 1)
-                yield pa.record_batch([c["doc_id"], pa.array(n.astype(np.int32)), pa.array(target, mask=none), pa.array(back, mask=none), pa.array(target - back, mask=none)],
-                                      names=["doc_id", "n_words", "target_loss", "background_loss", "score"])
+        rows, part = [], None
+        for batch in batches:
+            for r in batch.to_pylist():
+                part = r["part"]
+                keys = np.frombuffer(r["keys"], np.uint64)
+                none = np.zeros(len(keys), np.int64)
+                rows.append((r["chunk"], r["asks"], keys, *((none, none) if r["b"] is None else (_unpack(r["b"]), _unpack(r["t"])))))
+        if not rows:
+            return
+        keys, at = np.unique(np.concatenate([r[2] for r in rows]), return_inverse=True)
+        b, t = np.zeros((2, len(keys)), np.int64)
+        lo = 0
+        for _, _, own, rb, rt in rows:
+            # A chunk sends a key once.
+            b[at[lo : lo + len(own)]] += rb
+            t[at[lo : lo + len(own)]] += rt
+            lo += len(own)
+        if part >= words_from:
+            rare = b < min_count
+            out = [(part, None, None, None, int(b.sum()), int(t.sum()), int(b[rare].sum()), int(t[rare].sum()), int((~rare).sum()))]
+        else:
+            out = []
+        lo = 0
+        for chunk, asks, own, _, _ in rows:
+            here = at[lo : lo + len(own)]
+            lo += len(own)
+            if asks:
+                out.append((part, chunk, _pack(b[here]), _pack(t[here]), None, None, None, None, None))
+        if out:
+            yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*out), _SUMS)], schema=_SUMS)
 
     return run
 
 
-def train(docs: DataFrame, target_ids: DataFrame, doc_id: str = "doc_id", text: str = "text", bits: int = BITS, unigram_bits: int = UNIGRAM_BITS) -> Models:
-    """Count both models over all of ``docs``; ``target_ids`` has one column of ids."""
+def _losses(c: _Chunk, counts: list, words_from: int, stats: dict, min_count: int, k: float, a: float) -> list[np.ndarray]:
+    """Background loss and target loss (sums) of a chunk's texts, given its sums in order of parts."""
+    known, out = None, []
+    for m in ("b", "t"):
+        c1, c2 = (np.concatenate([np.empty(0, np.int64)] + [_unpack(x[m]) for x in counts if (x["part"] >= words_from) == words]) for words in (True, False))
+        if known is None:
+            known = c1 >= min_count
+            both = known[c.places[c.later]] & known[c.places[c.later - 1]]
+            later, pair = c.later[both], c.pair_places[both]
+        c1 = np.where(known, c1, stats[f"rare_{m}"])
+        p = ((c1 + a / (stats["known"] + 1)) / (stats[f"total_{m}"] + a))[c.places]
+        before = c1[c.places[later - 1]]
+        p[later] = (c2[pair] + k * p[later]) / (before + k)
+        out.append(np.bincount(c.rows, weights=-np.log(p), minlength=len(c.sizes)))
+    return out
+
+
+def _score(words_from: int, stats: dict, min_count: int, k: float, a: float):
+    """Scores of chunks, from rows sorted by (chunk, part): the chunk itself has part -1."""
+
+    def one(body, counts):
+        c = _Chunk(body)
+        back, target = _losses(c, counts, words_from, stats, min_count, k, a)
+        none, n = c.sizes == 0, np.maximum(c.sizes, 1)
+        back, target = back / n, target / n
+        return pa.record_batch([pa.array(c.ids, mask=~c.valid), pa.array(c.sizes.astype(np.int32)), pa.array(target, mask=none), pa.array(back, mask=none), pa.array(target - back, mask=none)],
+                               names=["doc_id", "n_words", "target_loss", "background_loss", "score"])
+
+    def run(batches):
+        body, counts = None, []
+        for batch in batches:
+            for i in range(batch.num_rows):
+                r = batch.slice(i, 1).to_pylist()[0]
+                if r["part"] >= 0:
+                    counts.append(r)
+                    continue
+                if body is not None:
+                    yield one(body, counts)
+                body, counts = r, []
+        if body is not None:
+            yield one(body, counts)
+
+    return run
+
+
+@dataclass
+class Models:
+    """Both models: the chunks of the texts that are counted.  Sums are made when texts are scored, for the keys of those texts."""
+
+    docs: DataFrame
+    columns: tuple[str, str]
+    chunks: DataFrame
+    min_count: int = MIN_COUNT
+    k: float = K
+    a: float = A
+
+
+def _table(flagged: DataFrame, size: int) -> DataFrame:
+    return common.table(flagged.select("d", "target", "text").mapInArrow(common.lean(_chunks(size)), _sql(_CHUNK)), "lm-chunks")
+
+
+def train(docs: DataFrame, target_ids: DataFrame, doc_id: str = "doc_id", text: str = "text", bits: int | None = None, unigram_bits: int | None = None, chunk: int = CHUNK) -> Models:
+    """Both models over all of ``docs``; ``target_ids`` has one column of ids.
+
+    ``bits`` and ``unigram_bits``, once the numbers of hashed cells, are taken and have no effect: counts are exact.
+    """
     spark = docs.sparkSession
     ids = target_ids.select(F.col(target_ids.columns[0]).cast("long").alias("d")).where("d is not null").distinct()
-    base = docs.select(F.col(doc_id).cast("long").alias("d"), F.col(text).alias("text")).where("text is not null")
-    # A slice's parts are summed in groups of FAN_IN tasks first, so no task reads what all tasks counted.
-    salts = -(-base.rdd.getNumPartitions() // FAN_IN)
+    base = docs.select(F.col(doc_id).cast("long").alias("d"), F.col(text).alias("text"))
     if ids.count() <= TARGET_IDS:
         wanted = spark.sparkContext.broadcast(np.sort(ids.toArrow()["d"].to_numpy()))
 
@@ -156,34 +246,35 @@ def train(docs: DataFrame, target_ids: DataFrame, doc_id: str = "doc_id", text:
             for b in batches:
                 d = b["d"]
                 have = np.isin(d.fill_null(0).to_numpy(), wanted.value) & d.is_valid().to_numpy(zero_copy_only=False)
-                yield pa.record_batch([pa.array(have), b["text"]], names=["target", "text"])
+                yield pa.record_batch([d, pa.array(have), b["text"]], names=["d", "target", "text"])
 
-        flagged, counter = base, _count(bits, unigram_bits, salts)
-
-        def count(batches):
-            return counter(mark(batches))
+        flagged = base.mapInArrow(mark, "d long, target boolean, text string")
     else:
-        flagged = base.join(ids.withColumn("target", F.lit(True)), "d", "left").select(F.coalesce("target", F.lit(False)).alias("target"), "text")
-        count = _count(bits, unigram_bits, salts)
-    sums = flagged.mapInArrow(common.lean(count), "n int, s int, salt int, used binary, b binary, t binary")
-    summed = "n int, s int, salt int, b binary, t binary"
-    keys = ["n", "s", "salt"]
-    sums = sums.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(common.lean(_add(bits, unigram_bits)), summed)
-    if salts > 1:
-        sums = sums.withColumn("salt", F.lit(0)).repartition("n", "s").sortWithinPartitions(*keys).mapInArrow(common.lean(_add(bits, unigram_bits)), summed)
-    tables = {1: np.zeros((2, 1 << unigram_bits), np.float32), 2: np.zeros((2, 1 << bits), np.float32)}
-    for r in sums.toLocalIterator():
-        step = 1 << min(SLICE, tables[r.n].shape[1].bit_length() - 1)
-        for k, data in enumerate((r.b, r.t)):
-            tables[r.n][k, r.s * step : (r.s + 1) * step] = np.frombuffer(data, np.float32)
-    return Models(tables[1], tables[2])
-
-
-def score(docs: DataFrame, models: Models, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+        flagged = base.join(ids.withColumn("target", F.lit(True)), "d", "left").select("d", F.coalesce("target", F.lit(False)).alias("target"), "text")
+    return Models(docs, (doc_id, text), _table(flagged, chunk))
+
+
+def score(docs: DataFrame, models: Models, doc_id: str = "doc_id", text: str = "text", chunk: int = CHUNK, part: int = PART) -> DataFrame:
     """(doc_id, n_words, target_loss, background_loss, score) of every row."""
-    shared = docs.sparkSession.sparkContext.broadcast(models)
-    base = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    return base.mapInArrow(common.lean(_score(shared)), "doc_id long, n_words int, target_loss double, background_loss double, score double")
+    if docs is models.docs and (doc_id, text) == models.columns:
+        asking, chunks = models.chunks, models.chunks.withColumns({"counts": F.lit(True), "asks": F.lit(True)})
+    else:
+        asking = _table(docs.select(F.col(doc_id).cast("long").alias("d"), F.lit(False).alias("target"), F.col(text).alias("text")), chunk)
+        # Ids of these chunks are negative, so that they differ from those of the models.
+        asking = asking.withColumn("chunk", -1 - F.col("chunk"))
+        chunks = models.chunks.withColumns({"counts": F.lit(True), "asks": F.lit(False)}).unionByName(asking.withColumns({"counts": F.lit(False), "asks": F.lit(True)}))
+    words = chunks.agg(F.coalesce(F.sum("words"), F.lit(0))).first()[0]
+    pair_bits = max(3, (-(-words // part) - 1).bit_length())
+    word_bits = max(2, pair_bits - 2)
+    words_from, parts = 1 << pair_bits, (1 << pair_bits) + (1 << word_bits)
+    sent = chunks.select("chunk", "counts", "asks", "ids", "valid", "target", "sizes", "places", "vocabulary").mapInArrow(common.lean(_send(pair_bits, word_bits)), _sql(_SENT))
+    sums = common.table(sent.repartitionById(parts, F.col("part")).mapInArrow(common.lean(_sum(words_from, models.min_count)), _sql(_SUMS)), "lm-sums")
+    total = sums.where("chunk is null").agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in _STATS]).first().asDict()
+    body = asking.drop("words").withColumns({"part": F.lit(-1), "b": F.lit(None).cast("binary"), "t": F.lit(None).cast("binary")})
+    found = sums.where("chunk is not null").select("chunk", "part", "b", "t")
+    both = body.unionByName(found, allowMissingColumns=True).repartition(max(1, asking.count()), "chunk").sortWithinPartitions("chunk", "part")
+    scored = common.lean(_score(words_from, total, models.min_count, models.k, models.a))
+    return both.mapInArrow(scored, "doc_id long, n_words int, target_loss double, background_loss double, score double")
 
 
 def query(spark, sf_dir):

@@ -225,6 +225,35 @@ def test_lm_scores_equal_exact_counts(spark):
     assert np.allclose(mine, sorted(want.values()), atol=0.05)
 
 
+def test_lm_models_grow_with_the_corpus(spark):
+    """Far more words and bigrams than 2**6 and 2**4: counts stay exact, over many chunks and parts, for counted and for other texts."""
+    r = random.Random(8)
+    rows = [(i, prose(r, 40, 900)) for i in range(120)]
+    corpus, target = docs(spark, rows), spark.createDataFrame([(i,) for i in range(0, 120, 4)], "doc_id long")
+    uni, bi = [Counter(), Counter()], [Counter(), Counter()]
+    for i, t in rows:
+        for m in (0, 1) if i % 4 == 0 else (0,):
+            uni[m].update(words(t))
+            bi[m].update(zip(words(t), words(t)[1:]))
+    known = {w for w, c in uni[0].items() if c >= lm_score.MIN_COUNT}
+    rare = [sum(c for w, c in u.items() if w not in known) for u in uni]
+
+    def loss(m, w):
+        c = [uni[m][x] if x in known else rare[m] for x in w]
+        p = [(x + lm_score.A / (len(known) + 1)) / (sum(uni[m].values()) + lm_score.A) for x in c]
+        pairs = [(bi[m][w[k - 1], x] + lm_score.K * p[k]) / (c[k - 1] + lm_score.K) if k and x in known and w[k - 1] in known else p[k] for k, x in enumerate(w)]
+        return -sum(map(math.log, pairs)) / len(w)
+
+    models = lm_score.train(corpus, target, bits=6, unigram_bits=4)
+    other = [(500, rows[0][1] + " never seen"), (501, "w1 w2 w1 w2")]
+    for frame, texts in ((corpus, rows), (docs(spark, other), other)):
+        got = {x.doc_id: x.score for x in lm_score.score(frame, models).collect()}
+        assert len(got) == len(texts) and all(abs(got[i] - loss(1, words(t)) + loss(0, words(t))) < 1e-9 for i, t in texts)
+    models = lm_score.train(corpus, target, chunk=300)
+    got = {x.doc_id: x.score for x in lm_score.score(corpus, models, part=100).collect()}
+    assert models.chunks.count() >= 8 and all(abs(got[i] - loss(1, words(t)) + loss(0, words(t))) < 1e-9 for i, t in rows)
+
+
 def test_toxicity_held_out(spark):
     r = random.Random(6)
     rows, labels = [], []
