@@ -60,9 +60,13 @@ def _pack(sums: np.ndarray) -> np.ndarray:
 
 
 class Index:
-    """Fingerprints, weights and multi-index blocks of a slice of the benchmark."""
+    """Fingerprints, weights and multi-index blocks of a slice of the benchmark.
 
-    def __init__(self, ids: list, texts: list, radius: int = RADIUS, threshold: float = THRESHOLD):
+    ``whole`` has the items, and the sorted pairs of two holders or more with their holders, of the whole
+    benchmark; without it the slice is the benchmark.  A pair that is not listed weighs as one of one holder.
+    """
+
+    def __init__(self, ids: list, texts: list, radius: int = RADIUS, threshold: float = THRESHOLD, whole: tuple[int, np.ndarray, np.ndarray] | None = None):
         w = vectext.words(pa.array(texts, pa.string()))
         self.threshold, self.radius = threshold, radius
         size = np.diff(w.bounds)
@@ -72,9 +76,17 @@ class Index:
         self.ids = np.array([ids[r] for r in keep], np.int64)
         self.words = size[keep]
         vocabulary, holders = np.unique(np.concatenate([np.unique(x) for x in lists]) if lists else np.empty(0, np.uint64), return_counts=True)
+        n_items, mine = len(lists), vocabulary
+        if whole is not None:
+            n_items, repeated, known_holders = whole
+            vocabulary = np.union1d(mine, repeated)
+            holders = np.ones(len(vocabulary), np.int64)
+            holders[np.searchsorted(vocabulary, repeated)] = known_holders
+        #: Pairs that items of this slice hold.
+        self.held = np.isin(vocabulary, mine)
         self.table = vectext.HashTable(vocabulary)
-        self.weight = np.log1p(len(lists) / holders).astype(np.float64)
-        self.other = float(np.log1p(len(lists)))
+        self.weight = np.log1p(n_items / holders).astype(np.float64)
+        self.other = float(np.log1p(n_items))
         self.counts, self.total, prints = [], np.zeros(len(lists)), np.zeros(len(lists), np.uint64)
         for i, x in enumerate(lists):
             at = np.searchsorted(vocabulary, x)
@@ -122,12 +134,13 @@ class Index:
         window = sum(self.weight[s] * c for s, c in have.items()) + unknown * self.other
         own = self.counts[item]
         both = sum(self.weight[s] * min(c, own[s]) for s, c in have.items() if s in own)
-        return both / (window + self.total[item] - both)
+        # Rounded, so that the order of the sums, which slices change, decides nothing.
+        return round(both / (window + self.total[item] - both), 12)
 
     def worth(self, known: np.ndarray, rows: np.ndarray) -> np.ndarray:
         """Rows of a batch with a window that could pass, given vocabulary rows of its word pairs."""
         mass = np.zeros(len(known) + 1)
-        mass[1:] = np.cumsum(np.where(known >= 0, self.weight[known], 0.0))
+        mass[1:] = np.cumsum(np.where((known >= 0) & self.held[known], self.weight[known], 0.0))
         found = []
         for n in self.lengths:
             m = n - 1
@@ -195,6 +208,26 @@ def _scan(shared):
     return run
 
 
+def _pairs(batches):
+    """The distinct word pairs of every item, and one null an item that has any."""
+    for b in batches:
+        g, rows = vectext.words(b["x"]).ngrams(2)
+        order = np.lexsort((g, rows))
+        g, rows = g[order], rows[order]
+        first = np.ones(len(g), bool)
+        first[1:] = (g[1:] != g[:-1]) | (rows[1:] != rows[:-1])
+        yield pa.record_batch([pa.concat_arrays([pa.array(g[first].view(np.int64)), pa.nulls(len(np.unique(rows)), pa.int64())])], names=["g"])
+
+
+def _whole(items: DataFrame) -> tuple[int, np.ndarray, np.ndarray]:
+    """Items of the whole benchmark that have word pairs, and the pairs of two holders or more, sorted, with their holders."""
+    counts = items.distinct().select("x").mapInArrow(common.lean(_pairs), "g long").groupBy("g").agg(F.count("*").alias("n")).where("n > 1 or g is null").toArrow()
+    pair = counts["g"].is_valid().to_numpy(zero_copy_only=False) if counts.num_rows else np.empty(0, bool)
+    g, n = counts["g"].fill_null(0).to_numpy().view(np.uint64), counts["n"].to_numpy()
+    order = np.argsort(g[pair])
+    return int(n[~pair].sum()), g[pair][order], n[pair][order]
+
+
 #: Bytes of benchmark text in one index; a larger benchmark is searched slice by slice.
 INDEX_BYTES = 8 << 20
 
@@ -205,17 +238,17 @@ def matches(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text:
 
     The index is broadcast in slices of at most INDEX_BYTES of item text, cut by
     hash of the item; each slice is one pass over the texts.  Weights are those
-    of the slice, so similarities of a benchmark beyond INDEX_BYTES are relative
-    to its slice.
+    of the whole benchmark in every slice, so slicing changes no result; for that,
+    every slice also holds all word pairs that two items or more hold.
     """
     spark = docs.sparkSession
     items = benchmark.select(F.col(item_id).cast("long").alias("i"), F.col(item_text).alias("x")).where("i is not null and x is not null")
     slices = max(1, -(-common.text_bytes(items, "x") // INDEX_BYTES))
     base = docs.select(F.col(doc_id).cast("long").alias("d"), F.col(text).alias("text")).where("d is not null and text is not null")
-    out = None
+    whole, out = _whole(items) if slices > 1 else None, None
     for k in range(slices):
         rows = sorted((r.i, r.x) for r in items.where(F.pmod(F.xxhash64("i"), F.lit(slices)) == k).distinct().toLocalIterator())
-        index = spark.sparkContext.broadcast(Index([r[0] for r in rows], [r[1] for r in rows], radius, threshold))
+        index = spark.sparkContext.broadcast(Index([r[0] for r in rows], [r[1] for r in rows], radius, threshold, whole))
         found = base.mapInArrow(common.lean(_scan(index)), "doc_id long, item_id long, similarity double, distance int, start_word int")
         out = found if out is None else out.unionByName(found)
     best = F.max(F.struct("similarity", F.negative("start_word").alias("s"), F.negative("distance").alias("h")))

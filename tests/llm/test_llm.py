@@ -103,6 +103,24 @@ def test_decontamination_equals_brute_force(spark):
     assert decontam.matches(docs(spark, rows), bench.limit(0)).isEmpty()
 
 
+def test_benchmark_slices_change_nothing(spark, monkeypatch):
+    r = random.Random(12)
+    common_part = prose(r, 8).split()
+    items = [(k, " ".join(common_part[: k % 9] + prose(r, 20, 60).split())) for k in range(30)] + [(90, "one"), (91, None)]
+    rows = []
+    for k in range(120):
+        x = items[k % 30][1].split()
+        for _ in range(1 + k % 7):
+            x[r.randrange(len(x))] = r.choice(["edit", "w" + str(r.randrange(60))])
+        rows.append((k, " ".join([*prose(r, 10, 60).split(), *x, *prose(r, 10, 60).split()])))
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = []
+    for size in (1 << 20, sum(len(t) for _, t in items if t) // 3 + 1):
+        monkeypatch.setattr(decontam, "INDEX_BYTES", size)
+        got.append({(x.doc_id, x.item_id): x for x in decontam.matches(docs(spark, rows), bench).collect()})
+    assert len(got[0]) > 50 and got[0] == got[1]
+
+
 def test_hamming_blocks_miss_nothing():
     r = np.random.default_rng(1)
     index = decontam.Index(list(range(20)), [" ".join(f"t{x}" for x in r.integers(0, 99, 30)) for _ in range(20)])
