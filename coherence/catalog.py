@@ -346,6 +346,11 @@ def array_runs(spark, sf):
     return runs.attr_runs(m, MineParams(ARRAY[0], ARRAY[1], 3)).select("x", "y", "run", "lo", "hi", _text("attrs").alias("attrs"))
 
 
+def array_runs_all(spark, sf):
+    """Attribute runs of all dimensions."""
+    return runs.attr_runs(W.vector_dim(spark, sf), MineParams(ARRAY[0], ARRAY[1], 3)).select("x", "y", "run", "lo", "hi", _text("attrs").alias("attrs"))
+
+
 def run_statistics(spark, sf):
     from .measures import run_stats
 
@@ -363,9 +368,10 @@ def label_purity(spark, sf):
 
 for _k, (_n, _v, _w) in {"sweep_tol": ("user_type", (100, 300, 500, 1000), "tol"), "sweep_nr": ("supplier_quarter", (4, 6, 8, 12), "nr")}.items():
     QUERIES[_k], ORACLE_SQL[_k] = _sweep(_n, _v, _w)
-QUERIES |= {"array_runs": array_runs, "run_statistics": run_statistics, "label_purity": label_purity, "ratings_runs": _obj_runs("customer_brand")}
+QUERIES |= {"array_runs": array_runs, "array_runs_all": array_runs_all, "run_statistics": run_statistics, "label_purity": label_purity, "ratings_runs": _obj_runs("customer_brand")}
 ORACLE_SQL |= {
     "array_runs": f"WITH m AS (SELECT * FROM ({W.SQL['vector_dim']}) WHERE attr < 17), {_D_OBJ}, {_runs(*ARRAY)} SELECT a AS x, b AS y, run, lo, hi, string_agg(k, ',' ORDER BY k) AS attrs FROM r JOIN d USING (a, b) WHERE s BETWEEN lo AND hi GROUP BY a, b, run, lo, hi",
+    "array_runs_all": f"WITH {_m('vector_dim')}, {_D_OBJ}, {_runs(*ARRAY)} SELECT a AS x, b AS y, run, lo, hi, string_agg(k, ',' ORDER BY k) AS attrs FROM r JOIN d USING (a, b) WHERE s BETWEEN lo AND hi GROUP BY a, b, run, lo, hi",
     "run_statistics": f"""SELECT 'attr' AS side, count(DISTINCT (x, y)) AS pairs, count(*) AS runs, CAST(sum(len(string_split(attrs, ','))) AS BIGINT) AS members FROM ({_attr_runs_sql('nation_year')})
       UNION ALL SELECT 'obj', count(DISTINCT (a, b)), count(DISTINCT (a, b, run)), count(*) FROM ({_obj_members_sql('nation_year')})""",
     "label_purity": """WITH c AS (SELECT k.id, n_regionkey AS label, count(*) AS n FROM range(8) k(id) JOIN nation ON n_nationkey BETWEEN 3 * k.id AND 3 * k.id + 2 GROUP BY ALL)

@@ -28,6 +28,11 @@ def array_source(spark, sf):
     return load(spark, sf, "embeddings").select("vec_id", F.posexplode("embedding").alias("pos", "e")).where("pos < 4").select("vec_id", "pos", F.floor(F.col("e").cast("double") * 10000).alias("v"))
 
 
+def array_source_all(spark, sf):
+    """array_source over every position."""
+    return load(spark, sf, "embeddings").select("vec_id", F.posexplode("embedding").alias("pos", "e")).select("vec_id", "pos", F.floor(F.col("e").cast("double") * 10000).alias("v"))
+
+
 def long_to_wide(spark, sf):
     return W.user_type(spark, sf).cells.groupBy("obj").pivot("attr", [0, 1, 2, 3, 4]).agg(F.first("v")).select("obj", *[F.col(str(i)).alias(f"a{i}") for i in range(5)])
 
@@ -187,6 +192,12 @@ def sort_diffs(spark, sf):
     return d.withColumn("k", F.row_number().over(Window.partitionBy("x", "y").orderBy("s", "attr"))).orderBy("x", "y", "k")
 
 
+def sort_diffs_all(spark, sf):
+    """sort_diffs over every pair of objects."""
+    d = runs.diffs_of_objs(W.nation_year(spark, sf).cells)
+    return d.withColumn("k", F.row_number().over(Window.partitionBy("x", "y").orderBy("s", "attr"))).orderBy("x", "y", "k")
+
+
 def topk_runs(spark, sf):
     a = runs.attr_runs(W.nation_year(spark, sf), params(NY))
     return a.select("x", "y", "run", F.size("attrs").alias("n")).orderBy(F.desc("n"), "x", "y", "run").limit(10)
@@ -262,6 +273,11 @@ def turn_lengths(spark, sf):
     return load(spark, sf, "conversations").groupBy("conv_id").pivot("turn", [0, 1, 2]).agg(F.sum(F.length("text"))).select("conv_id", *[F.col(str(i)).alias(f"t{i}") for i in range(3)])
 
 
+def turn_lengths_all(spark, sf):
+    """Text length of every turn of a conversation, turns as rows."""
+    return load(spark, sf, "conversations").groupBy("conv_id", "turn").agg(F.sum(F.length("text")).alias("n"))
+
+
 def benchmark_letters(spark, sf):
     both = load(spark, sf, "documents").select(F.lit("d").alias("kind"), F.col("doc_id").alias("id"), "text").unionByName(load(spark, sf, "benchmark").select(F.lit("b").alias("kind"), F.col("item_id").alias("id"), "text"))
     low = F.lower("text")
@@ -315,6 +331,14 @@ def udtf_runs(spark, sf):
     return spark.sql("select x, y, r.run, r.lo, r.hi, array_join(r.members, ',') as attrs from diffs_v, lateral runs_of(s, k, 500, 4) r")
 
 
+def udtf_runs_all(spark, sf):
+    """udtf_runs over every pair of objects."""
+    udfs.register(spark)
+    d = runs.diffs_of_objs(W.nation_year(spark, sf).cells)
+    d.groupBy("x", "y").agg(F.collect_list("s").alias("s"), F.collect_list("attr").alias("k")).createOrReplaceTempView("all_diffs_v")
+    return spark.sql("select x, y, r.run, r.lo, r.hi, array_join(r.members, ',') as attrs from all_diffs_v, lateral runs_of(s, k, 500, 4) r")
+
+
 def sql_surface(spark, sf):
     udfs.register(spark)
     W.user_type(spark, sf).wide(5).createOrReplaceTempView("wide_v")
@@ -329,6 +353,7 @@ _LIST = "list_transform(string_split({}, ','), lambda x: CAST(x AS INT))"
 PAIRS = {
     "scan_prune": (scan_prune, "SELECT l_orderkey, l_linenumber, l_quantity FROM lineitem WHERE l_quantity >= 49 AND l_returnflag = 'R'"),
     "array_source": (array_source, "SELECT vec_id, CAST(i AS INT) AS pos, CAST(floor(CAST(embedding[i + 1] AS DOUBLE) * 10000) AS BIGINT) AS v FROM embeddings, range(4) r(i)"),
+    "array_source_all": (array_source_all, "SELECT vec_id, CAST(generate_subscripts(embedding, 1) - 1 AS INT) AS pos, CAST(floor(CAST(unnest(embedding) AS DOUBLE) * 10000) AS BIGINT) AS v FROM embeddings"),
     "long_to_wide": (long_to_wide, f"{_WT} SELECT obj, " + ", ".join(f"max(v) FILTER (attr = {i}) AS a{i}" for i in range(5)) + " FROM m GROUP BY obj"),
     "wide_to_long": (wide_to_long, f"{_WT} SELECT obj, attr, v FROM m"),
     "project_ticks": (project_ticks, "SELECT o_orderkey, CAST(floor(o_totalprice / 10) AS BIGINT) AS ticks, CASE WHEN o_totalprice > 200000 THEN 'high' ELSE 'low' END AS band FROM orders"),
@@ -362,6 +387,7 @@ PAIRS = {
       FROM (SELECT *, CAST(round(value * 100) AS BIGINT) AS w FROM events) WINDOW g AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)"""),
     "win_means": (win_means, f"WITH {_m('brand_flag')} SELECT obj, attr, round(avg(v) OVER (PARTITION BY obj), 6) AS by_obj, round(avg(v) OVER (PARTITION BY attr), 6) AS by_attr, round(avg(v) OVER (), 6) AS overall FROM m"),
     "sort_diffs": (sort_diffs, f"WITH {_m(NY)} SELECT p.obj AS x, q.obj AS y, p.attr, p.v - q.v AS s, CAST(row_number() OVER (ORDER BY p.v - q.v, p.attr) AS INT) AS k FROM m p JOIN m q ON p.attr = q.attr AND p.obj = 1 AND q.obj = 2"),
+    "sort_diffs_all": (sort_diffs_all, f"WITH {_m(NY)} SELECT p.obj AS x, q.obj AS y, p.attr, p.v - q.v AS s, CAST(row_number() OVER (PARTITION BY p.obj, q.obj ORDER BY p.v - q.v, p.attr) AS INT) AS k FROM m p JOIN m q ON p.attr = q.attr AND p.obj < q.obj"),
     "topk_runs": (topk_runs, f"WITH {_AR} SELECT x, y, run, CAST(size AS INT) AS n FROM s ORDER BY n DESC, x, y, run LIMIT 10"),
     "topk_per_group": (topk_per_group, f"WITH {_m('nation_priority')} SELECT * FROM (SELECT obj, attr, v, CAST(row_number() OVER (PARTITION BY attr ORDER BY v DESC, obj) AS INT) AS k FROM m) WHERE k <= 3"),
     "set_union": (set_union, f"WITH {_AR} SELECT x, y FROM s WHERE size >= 5 UNION ALL SELECT x, y FROM s"),
@@ -380,6 +406,7 @@ PAIRS = {
     "map_diff": (map_diff, f"WITH {_m('customer_brand')} SELECT p.obj, p.attr, p.v - q.v AS s FROM m p JOIN m q ON q.obj = p.obj + 1 AND p.attr = q.attr"),
     "json_props": (json_props, "SELECT event_id, CAST(props->>'$.k' AS BIGINT) AS k, CAST(props->>'$.k' AS BIGINT) AS t, CAST(props->>'$.k' AS BIGINT) AS w FROM events"),
     "turn_lengths": (turn_lengths, "SELECT conv_id, " + ", ".join(f"CAST(sum(length(text)) FILTER (turn = {i}) AS BIGINT) AS t{i}" for i in range(3)) + " FROM conversations GROUP BY conv_id"),
+    "turn_lengths_all": (turn_lengths_all, "SELECT conv_id, turn, CAST(sum(length(text)) AS BIGINT) AS n FROM conversations GROUP BY conv_id, turn"),
     "benchmark_letters": (benchmark_letters, "SELECT kind, id, CAST(length(lower(text)) - length(replace(lower(text), 'e', '')) AS INT) AS e FROM (SELECT 'd' AS kind, doc_id AS id, text FROM documents UNION ALL SELECT 'b', item_id, text FROM benchmark)"),
     "stream_tumbling": (stream_tumbling, "SELECT user_id AS obj, strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS start, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS v FROM events GROUP BY ALL"),
     "stream_sliding": (stream_sliding, "SELECT event_type, strftime(date_trunc('hour', ts) - INTERVAL 1 HOUR * d.d, '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM events, (SELECT unnest([0, 1]) AS d) d GROUP BY ALL"),
@@ -391,6 +418,7 @@ PAIRS = {
     "udf_scalar": (udf_scalar, f"{_WT} SELECT p.obj AS x, q.obj AS y, max(p.v - q.v) - min(p.v - q.v) AS spread FROM m p JOIN m q ON q.obj = p.obj + 1 AND p.attr = q.attr GROUP BY ALL"),
     "udf_agg": (udf_agg, f"{_WT} SELECT attr, max(v) - min(v) AS spread FROM m GROUP BY attr"),
     "udtf_runs": (udtf_runs, f"SELECT * FROM ({_attr_runs_sql(NY)}) WHERE x < 8 AND y < 8"),
+    "udtf_runs_all": (udtf_runs_all, _attr_runs_sql(NY)),
     "sql_surface": (sql_surface, f"""{_WT}, j AS (SELECT p.obj AS x, q.obj AS y, max(p.v - q.v) - min(p.v - q.v) AS s, max(p.v - q.v) FILTER (p.attr = 0) AS d0, max(p.v - q.v) FILTER (p.attr = 1) AS d1 FROM m p JOIN m q ON p.attr = q.attr AND p.obj < q.obj GROUP BY p.obj, q.obj)
       SELECT x, y, abs(d0 - d1) AS gap FROM j WHERE s <= 1500"""),
 }
