@@ -228,9 +228,21 @@ def dense_2d(spark, sf):
     return u.select(F.col("unit")[0]["col"].alias("c1"), F.col("unit")[0]["bin"].alias("b1"), F.col("unit")[1]["col"].alias("c2"), F.col("unit")[1]["bin"].alias("b2"), "n")
 
 
+def dense_1d_all(spark, sf):
+    """dense_units_1d with the share taken of the objects there are."""
+    u = griddense.dense_units(_bins(spark, sf), 0.1, W.user_type(spark, sf).shape[0], 1)[0]
+    return u.select(F.col("unit")[0]["col"].alias("col"), F.col("unit")[0]["bin"].alias("bin"), "n")
+
+
+def dense_2d_all(spark, sf):
+    """dense_units_2d with the share taken of the objects there are."""
+    u = griddense.dense_units(_bins(spark, sf), 0.1, W.user_type(spark, sf).shape[0], 2)[0].where("dim = 2")
+    return u.select(F.col("unit")[0]["col"].alias("c1"), F.col("unit")[0]["bin"].alias("b1"), F.col("unit")[1]["col"].alias("c2"), F.col("unit")[1]["bin"].alias("b2"), "n")
+
+
 def grid_blocks(spark, sf):
-    """The grid baseline's blocks of at least three attributes (three difference columns)."""
-    _, blocks, _ = griddense.cluster(W.brand_flag(spark, sf), 12, 0.1, 3)
+    """The grid baseline's blocks of at least three attributes."""
+    _, blocks, _ = griddense.cluster(W.brand_flag(spark, sf), 12, 0.1)
     return _blocks_out(lattice.drop_covered(blocks))
 
 
@@ -277,6 +289,7 @@ for _t in (0, 3, 10):
     ORACLE_SQL[f"mine_expression_{_t}"] = _mine_sql(f"SELECT * FROM {_values(EXPRESSION)}", _t, 3, 3, 5)
 QUERIES |= {
     "fig7_runs": fig7, "quad_gap_sample": quad_gap_sample, "residue_vs_gap": outlier, "predict_rating": prediction, "dense_units_1d": dense_1d, "dense_units_2d": dense_2d,
+    "dense_units_1d_all": dense_1d_all, "dense_units_2d_all": dense_2d_all,
     "grid_blocks": grid_blocks, "planted_recovery": planted_recovery, "biclusters": biclusters,
     "block_spread": lambda spark, sf: score.block_spread(W.nation_year(spark, sf).cells, _fixed_blocks(spark)),
     "is_block": lambda spark, sf: score.is_block(W.nation_year(spark, sf).cells, _fixed_blocks(spark), 1500, 4, 3),
@@ -300,6 +313,8 @@ ORACLE_SQL |= {
     "predict_rating": "SELECT 1::BIGINT AS obj, 4 AS attr, 2::BIGINT AS n, ((7 + 1) + (9 - 2)) / 2.0::DOUBLE AS prediction",
     "dense_units_1d": f"WITH {_m('user_type')}, {_BINS} SELECT col, bin, count(*) AS n FROM bn GROUP BY ALL HAVING count(*) >= 15",
     "dense_units_2d": f"WITH {_m('user_type')}, {_BINS} SELECT p.col AS c1, p.bin AS b1, q.col AS c2, q.bin AS b2, count(*) AS n FROM bn p JOIN bn q ON p.obj = q.obj AND p.col < q.col GROUP BY ALL HAVING count(*) >= 15",
+    "dense_units_1d_all": f"WITH {_m('user_type')}, {_BINS} SELECT col, bin, count(*) AS n FROM bn GROUP BY ALL HAVING 10 * count(*) >= (SELECT count(DISTINCT obj) FROM m)",
+    "dense_units_2d_all": f"WITH {_m('user_type')}, {_BINS} SELECT p.col AS c1, p.bin AS b1, q.col AS c2, q.bin AS b2, count(*) AS n FROM bn p JOIN bn q ON p.obj = q.obj AND p.col < q.col GROUP BY ALL HAVING 10 * count(*) >= (SELECT count(DISTINCT obj) FROM m)",
     "block_spread": f"WITH {_m('nation_year')}, {_BLOCK_CELLS}, {_SPREAD} SELECT CAST(block_id AS VARCHAR) AS block_id, max_gap FROM sp",
     "is_block": f"""WITH {_m('nation_year')}, {_BLOCK_CELLS}, {_SPREAD}, h AS (SELECT block_id, count(*) AS n FROM c GROUP BY ALL), j AS (SELECT k.id, CASE WHEN coalesce(n, 0) < 12 THEN 'missing' WHEN max_gap > 1500 THEN 'gap' END AS reason
       FROM range(8) k(id) LEFT JOIN h ON h.block_id = k.id LEFT JOIN sp ON sp.block_id = k.id) SELECT CAST(id AS VARCHAR) AS block_id, reason IS NULL AS ok, reason FROM j""",

@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from itertools import combinations
+from itertools import combinations, count
+from math import ceil
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -28,21 +29,21 @@ def binned(columns: DataFrame, xi: int) -> DataFrame:
     return columns.join(F.broadcast(edge), "col").select("obj", "col", bin_.alias("bin"))
 
 
-def dense_units(bins: DataFrame, tau: float, n: int, max_dim: int, guard: int = 1_000_000) -> tuple[DataFrame, bool]:
-    """``(dim, unit, n)`` with unit a sorted array of (col, bin); and whether every level up to max_dim was finished."""
-    least = int(-(-tau * n // 1))
+def dense_units(bins: DataFrame, tau: float, n: int, max_dim: int | None = None, guard: int = 1_000_000) -> tuple[DataFrame, bool]:
+    """``(dim, unit, n)`` with unit a sorted array of (col, bin); and whether every level was finished.  Without max_dim, levels go on until none is left."""
+    least = ceil(round(tau * n, 9))
     one = bins.groupBy("col", "bin").count().where(F.col("count") >= least)
     level = store.cut(one.select(F.array(F.struct("col", "bin")).alias("unit"), F.col("count").alias("n")), "units")
     posts = store.cut(bins.join(one.drop("count"), ["col", "bin"], "left_semi").select(F.array(F.struct("col", "bin")).alias("unit"), "obj"), "postings")
     out = level.select(F.lit(1).alias("dim"), "unit", "n")
-    for k in range(2, max_dim + 1):
+    for k in count(2) if max_dim is None else range(2, max_dim + 1):
         head, tail = F.slice("unit", 1, k - 2), F.element_at("unit", -1)
         left = level.select(head.alias("h"), F.col("unit").alias("u"), tail.alias("p"))
         right = level.select(head.alias("h"), tail.alias("q"))
         grown = left.join(right, "h").where("p.col < q.col").select(F.concat("u", F.array("q")).alias("unit"))
         grown = store.cut(grown, "units")
         if grown.count() > guard:
-            return out, False
+            raise ValueError(f"more than {guard:,} candidate units of {k} columns; raise tau or use fewer bins")
         # All faces of a dense unit are dense.
         faces = grown.select("unit", F.explode(F.transform("unit", lambda c: F.filter("unit", lambda d: d["col"] != c["col"]))).alias("face"))
         ok = faces.join(level.select(F.col("unit").alias("face")), "face", "left_semi").groupBy("unit").count().where(F.col("count") == k).select("unit")
@@ -116,7 +117,7 @@ def levelwise(matrix: CellMatrix, params: MineParams) -> DataFrame:
     return lattice.drop_covered(found.where(F.size("attrs") >= params.min_attrs).select("objs", "attrs"), params.maximal)
 
 
-def cluster(matrix: CellMatrix, xi: int, tau: float, max_dim: int, min_attrs: int = 3, min_objs: int = 2):
+def cluster(matrix: CellMatrix, xi: int, tau: float, max_dim: int | None = None, min_attrs: int = 3, min_objs: int = 2):
     """The whole baseline: (units with clusters, blocks, finished)."""
     bins = store.cut(binned(pair_columns(matrix), xi), "bins")
     units, finished = dense_units(bins, tau, matrix.shape[0], max_dim)

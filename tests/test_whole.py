@@ -1,8 +1,13 @@
 """Queries over whole tables: no object, position, turn or dimension is left out."""
 
+import random
+
+import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+from coherence.matrix import CellMatrix
+from coherence.operators import griddense
 from coherence.sources import workloads as W
 from coherence.sources.io import load
 
@@ -19,3 +24,17 @@ def test_no_id_is_left_out(spark, sf):
     assert q["udtf_runs_all"](spark, sf).count() == q["attr_runs_nation_year"](spark, sf).count()
     used = q["array_runs_all"](spark, sf).select(F.explode(F.split("attrs", ",")).alias("a")).distinct().count()
     assert used == vectors.agg(F.max(F.size("embedding"))).first()[0]
+
+
+def test_grid_reaches_every_level(spark):
+    """Objects 0..5 are coherent on all five attributes (ten difference columns)."""
+    r = random.Random(3)
+    base = [r.randrange(1000) for _ in range(5)]
+    rows = [[v + 50 * i for v in base] for i in range(6)] + [[r.randrange(5000) for _ in range(5)] for _ in range(6)]
+    m = CellMatrix.from_rows(spark, rows)
+    found = [(b.objs, b.attrs) for b in griddense.cluster(m, 40, 0.5)[1].collect()]
+    assert any(set(range(6)) <= set(o) and a == [0, 1, 2, 3, 4] for o, a in found) and {3, 4, 5} == {len(a) for _, a in found}
+    bins = griddense.binned(griddense.pair_columns(m), 40)
+    with pytest.raises(ValueError):
+        griddense.dense_units(bins, 0.5, 12, 2, guard=1)
+    assert griddense.dense_units(bins, 0.1, 70, 1)[0].agg(F.min("n")).first()[0] >= 7
