@@ -254,9 +254,19 @@ def planted_recovery(spark, sf):
     return truth.join(recovery(truth, found), "block_id").select("block_id", "intact", "recovered")
 
 
+#: Biclusters found one after the other.
+BICLUSTERS = 5
+
+
+def pattern_topk_all(spark, sf):
+    """pattern_topk with every user as the probe."""
+    m = W.user_type(spark, sf)
+    return predict.all_neighbours(m, m.cells.select(F.col("obj").alias("probe")).distinct(), 10, 500, 2)
+
+
 def biclusters(spark, sf):
     m = W.nation_year(spark, sf)
-    return residue.find_biclusters(m, score.tol_to_residue(500), 1).select(_text("objs").alias("objs"), _text("attrs").alias("attrs"), F.round("residue", 3).alias("residue"))
+    return residue.find_biclusters(m, score.tol_to_residue(500), BICLUSTERS).select(_text("objs").alias("objs"), _text("attrs").alias("attrs"), F.round("residue", 3).alias("residue"))
 
 
 QUERIES = {f"matrix_{k}": (lambda f: lambda spark, sf: f(spark, sf).cells)(f) for k, f in W.MATRICES.items()}
@@ -289,7 +299,7 @@ for _t in (0, 3, 10):
     ORACLE_SQL[f"mine_expression_{_t}"] = _mine_sql(f"SELECT * FROM {_values(EXPRESSION)}", _t, 3, 3, 5)
 QUERIES |= {
     "fig7_runs": fig7, "quad_gap_sample": quad_gap_sample, "residue_vs_gap": outlier, "predict_rating": prediction, "dense_units_1d": dense_1d, "dense_units_2d": dense_2d,
-    "dense_units_1d_all": dense_1d_all, "dense_units_2d_all": dense_2d_all,
+    "pattern_topk_all": pattern_topk_all, "dense_units_1d_all": dense_1d_all, "dense_units_2d_all": dense_2d_all,
     "grid_blocks": grid_blocks, "planted_recovery": planted_recovery, "biclusters": biclusters,
     "block_spread": lambda spark, sf: score.block_spread(W.nation_year(spark, sf).cells, _fixed_blocks(spark)),
     "is_block": lambda spark, sf: score.is_block(W.nation_year(spark, sf).cells, _fixed_blocks(spark), 1500, 4, 3),
@@ -327,6 +337,9 @@ ORACLE_SQL |= {
     "pair_columns": f"WITH {_m('user_type')} SELECT p.obj, CAST(p.attr * (p.attr - 1) // 2 + q.attr AS INT) AS col, p.attr AS a, q.attr AS b, p.v - q.v AS s FROM m p JOIN m q ON p.obj = q.obj AND p.attr > q.attr",
     "pattern_topk": f"""WITH {_m('user_type')}, d AS (SELECT p.obj AS a, q.obj AS b, p.attr AS k, p.v - q.v AS s FROM m p JOIN m q ON p.attr = q.attr AND p.obj = 1 AND q.obj <> 1), {_runs(500, 2)},
       best AS (SELECT b AS obj, n, hi - lo AS spread, row_number() OVER (PARTITION BY b ORDER BY n DESC, hi - lo) AS k FROM r) SELECT obj, n, spread, CAST(row_number() OVER (ORDER BY n DESC, spread, obj) AS INT) AS rank FROM best WHERE k = 1 ORDER BY n DESC, spread, obj LIMIT 10""",
+    "pattern_topk_all": f"""WITH {_m('user_type')}, d AS (SELECT p.obj AS a, q.obj AS b, p.attr AS k, p.v - q.v AS s FROM m p JOIN m q ON p.attr = q.attr AND p.obj <> q.obj), {_runs(500, 2)},
+      best AS (SELECT a, b, n, hi - lo AS spread, row_number() OVER (PARTITION BY a, b ORDER BY n DESC, hi - lo) AS k FROM r),
+      top AS (SELECT a AS probe, b AS obj, n, spread, CAST(row_number() OVER (PARTITION BY a ORDER BY n DESC, spread, b) AS INT) AS rank FROM best WHERE k = 1) SELECT * FROM top WHERE rank <= 10""",
     "lattice_seed": f"WITH a AS ({_attr_runs_sql('nation_year')}), e AS (SELECT attrs, x AS obj FROM a UNION SELECT attrs, y FROM a) SELECT attrs, string_agg(obj, ',' ORDER BY obj) AS objs FROM e GROUP BY attrs",
     "log_matrix": f"WITH {_m('supplier_quarter')} SELECT obj, attr, CAST(floor(ln(v / 100) * 10000) AS BIGINT) AS v FROM m WHERE v > 0",
     "log_ratio": f"WITH {_m('nation_priority')}, w AS ({W.SQL['nation_year']}) SELECT obj, attr, CAST(floor(ln(m.v / (w.v / 10000)) * 10000) AS BIGINT) AS v FROM m JOIN w USING (obj, attr) WHERE m.v > 0 AND w.v > 0",

@@ -31,3 +31,14 @@ def pattern_neighbours(matrix: CellMatrix, probe: int, k: int, tol: int, min_att
     best = found.withColumn("r", F.row_number().over(Window.partitionBy("y").orderBy(F.desc("n"), "spread"))).where("r = 1")
     top = best.select(F.col("y").alias("obj"), "n", "spread").orderBy(F.desc("n"), "spread", "obj").limit(k)
     return top.withColumn("rank", F.row_number().over(Window.orderBy(F.desc("n"), "spread", "obj")))
+
+
+def all_neighbours(matrix: CellMatrix, probes: DataFrame, k: int, tol: int, min_attrs: int) -> DataFrame:
+    """``(probe, obj, n, spread, rank)``: :func:`pattern_neighbours` of every object in ``probes(probe)``."""
+    mine = matrix.cells.join(probes.select(F.col("probe").alias("obj")).distinct(), "obj", "left_semi").select("attr", F.col("obj").alias("x"), F.col("v").alias("p"))
+    rest = matrix.cells.select("attr", F.col("obj").alias("y"), F.col("v").alias("q"))
+    diffs = rest.join(mine, "attr").where("x <> y").select("x", "y", "attr", (F.col("p") - F.col("q")).alias("s"))
+    found = runs.window_runs(diffs, ["x", "y"], tol, min_attrs).withColumn("spread", F.col("hi") - F.col("lo"))
+    best = found.groupBy("x", "y").agg(F.min(F.struct(F.negative("n").alias("less"), "n", "spread")).alias("b")).select(F.col("x").alias("probe"), F.col("y").alias("obj"), "b.n", "b.spread")
+    order = Window.partitionBy("probe").orderBy(F.desc("n"), "spread", "obj")
+    return best.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)

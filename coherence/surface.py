@@ -90,6 +90,14 @@ def cross_probe(spark, sf):
     return c.crossJoin(F.broadcast(probe)).where("attr = pa and obj <> 1").groupBy("obj").agg((F.max(F.col("v") - F.col("pv")) - F.min(F.col("v") - F.col("pv"))).alias("spread"))
 
 
+def cross_probe_all(spark, sf):
+    """cross_probe with every user as the probe."""
+    c = W.user_type(spark, sf).cells
+    probe = c.select(F.col("obj").alias("probe"), "attr", F.col("v").alias("pv"))
+    d = F.col("v") - F.col("pv")
+    return c.join(probe, "attr").where("obj <> probe").groupBy("probe", "obj").agg((F.max(d) - F.min(d)).alias("spread"))
+
+
 def semi_survivors(spark, sf):
     a = runs.attr_runs(W.nation_year(spark, sf), params(NY))
     wide = a.where(F.size("attrs") >= 5).select("x", "y")
@@ -366,6 +374,7 @@ PAIRS = {
     "asof_value": (asof_value, """WITH e AS (SELECT user_id, ts, event_id, CAST(round(value * 100) AS BIGINT) AS w FROM events), edges AS (SELECT * FROM (SELECT DISTINCT date_trunc('day', ts) AS t FROM e), (SELECT DISTINCT user_id FROM e))
       SELECT g.user_id, CAST(CAST(g.t AS DATE) AS VARCHAR) AS day, arg_max(e.w, (e.ts, e.event_id)) AS w FROM edges g JOIN e ON e.user_id = g.user_id AND e.ts < g.t GROUP BY ALL"""),
     "cross_probe": (cross_probe, f"{_WT} SELECT p.obj, max(p.v - q.v) - min(p.v - q.v) AS spread FROM m p JOIN m q ON p.attr = q.attr AND q.obj = 1 AND p.obj <> 1 GROUP BY p.obj"),
+    "cross_probe_all": (cross_probe_all, f"{_WT} SELECT q.obj AS probe, p.obj, max(p.v - q.v) - min(p.v - q.v) AS spread FROM m p JOIN m q ON p.attr = q.attr AND p.obj <> q.obj GROUP BY p.obj, q.obj"),
     "semi_survivors": (semi_survivors, f"WITH {_AR} SELECT x, y, run FROM s WHERE EXISTS (SELECT 1 FROM s o WHERE o.x = s.x AND o.y = s.y AND o.size >= 5)"),
     "anti_covered": (anti_covered, f"WITH {_AR} SELECT x, y, run FROM s WHERE NOT EXISTS (SELECT 1 FROM s o WHERE o.x = s.x AND o.y = s.y AND o.size >= 5)"),
     "lateral_longest": (lateral_longest, f"WITH {_AR}, k AS (SELECT x, y, size, lo, row_number() OVER (PARTITION BY x, y ORDER BY size DESC, lo) AS k FROM s) SELECT x, y, CAST(size AS INT) AS n, lo FROM k WHERE k = 1"),

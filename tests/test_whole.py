@@ -2,12 +2,14 @@
 
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+from coherence import catalog
 from coherence.matrix import CellMatrix
-from coherence.operators import griddense
+from coherence.operators import griddense, predict, residue
 from coherence.sources import workloads as W
 from coherence.sources.io import load
 
@@ -38,3 +40,57 @@ def test_grid_reaches_every_level(spark):
     with pytest.raises(ValueError):
         griddense.dense_units(bins, 0.5, 12, 2, guard=1)
     assert griddense.dense_units(bins, 0.1, 70, 1)[0].agg(F.min("n")).first()[0] >= 7
+
+
+def test_every_row_is_a_probe(spark):
+    r = random.Random(5)
+    m = CellMatrix.from_rows(spark, [[r.randrange(2000) for _ in range(5)] for _ in range(12)])
+    probes = m.cells.select(F.col("obj").alias("probe")).distinct()
+    got = predict.all_neighbours(m, probes, 4, 500, 2)
+    for probe in range(12):
+        assert got.where(F.col("probe") == probe).drop("probe").exceptAll(predict.pattern_neighbours(m, probe, 4, 500, 2)).isEmpty()
+    assert got.count() == sum(predict.pattern_neighbours(m, probe, 4, 500, 2).count() for probe in range(12))
+
+
+def _direct_biclusters(v, h, noise):
+    """Single deletions, then columns and rows that fit, then masking, on a whole numpy matrix."""
+    out = []
+
+    def squares(x):
+        return (x - x.mean(1, keepdims=True) - x.mean(0) + x.mean()) ** 2
+
+    for mask in noise:
+        o, a = list(range(v.shape[0])), list(range(v.shape[1]))
+        while (s := squares(v[np.ix_(o, a)])).mean() > h and (len(o) > 2 or len(a) > 2):
+            rows, cols = s.mean(1), s.mean(0)
+            if (rows.max() >= cols.max() and len(o) > 2) or len(a) <= 2:
+                o.pop(int(rows.argmax()))
+            else:
+                a.pop(int(cols.argmax()))
+        for axis in (1, 0):
+            x = v[np.ix_(o, a)]
+            level = squares(x).mean() + 1e-9
+            if axis:
+                w = v[o]
+                a = sorted({*a, *np.flatnonzero(((w - x.mean(1, keepdims=True) - w.mean(0) + x.mean()) ** 2).mean(0) <= level).tolist()})
+            else:
+                w = v[:, a]
+                o = sorted({*o, *np.flatnonzero(((w - x.mean(0) - w.mean(1, keepdims=True) + x.mean()) ** 2).mean(1) <= level).tolist()})
+        out.append((o, a, round(float(squares(v[np.ix_(o, a)]).mean()), 6)))
+        v = v.copy()
+        v[np.ix_(o, a)] = mask[np.ix_(o, a)]
+    return out
+
+
+def test_biclusters_round_by_round(spark):
+    r = random.Random(9)
+    rows = [[r.randrange(1000) for _ in range(4)] for _ in range(6)]
+    m, v = CellMatrix.from_rows(spark, rows), np.array(rows, float)
+    noise = []
+    for k in range(2):
+        mask = np.zeros(v.shape)
+        for x in m.cells.select("obj", "attr", F.pmod(F.xxhash64(F.lit(0), F.lit(k), "obj", "attr"), F.lit(int(v.max() - v.min()) + 1)).alias("z")).collect():
+            mask[x.obj, x.attr] = v.min() + x.z
+        noise.append(mask)
+    got = [(b.objs, b.attrs, round(b.residue, 6)) for b in residue.find_biclusters(m, 4000.0, 2).orderBy("block_id").collect()]
+    assert got == _direct_biclusters(v, 4000.0, noise) and catalog.BICLUSTERS > 1
