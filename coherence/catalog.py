@@ -292,6 +292,12 @@ for _s in ("closure", "lattice", "exhaustive"):
     QUERIES[f"mine_{_s}"], ORACLE_SQL[f"mine_{_s}"] = _mine("brand_flag", strategy=_s), _mine_sql(W.SQL["brand_flag"], *PARAMS["brand_flag"], 6)
 QUERIES["mine_unpruned"], ORACLE_SQL["mine_unpruned"] = _mine("nation_priority", prune=False), _mine_sql(W.SQL["nation_priority"], *PARAMS["nation_priority"], 5)
 QUERIES["mine_transposed"], ORACLE_SQL["mine_transposed"] = _mine("nation_priority", axis="attributes"), _mine_sql(W.SQL["nation_priority"], *PARAMS["nation_priority"], 5)
+#: The miner over whole matrices; no SQL mines so many attributes.
+WHOLE = {
+    "mine_supplier_quarter": "supplier_quarter", "mine_vectors": "vector_dim", "mine_ratings": "customer_brand", "ratings_mine": "customer_part", "mine_user_day": "user_day",
+    "mine_log_letters": "doc_letter", "mine_log_tags": "host_tag", "mine_conv_turn": "conv_turn", "mine_source_lang": "source_lang",
+}
+QUERIES |= {_k: _mine(_n) for _k, _n in WHOLE.items()}
 QUERIES["levelwise"] = lambda spark, sf: _blocks_out(griddense.levelwise(W.brand_flag(spark, sf), params("brand_flag")))
 ORACLE_SQL["levelwise"] = ORACLE_SQL["mine_brand_flag"]
 for _t in (0, 3, 10):
@@ -379,6 +385,11 @@ def array_runs_all(spark, sf):
     return runs.attr_runs(W.vector_dim(spark, sf), MineParams(ARRAY[0], ARRAY[1], 3)).select("x", "y", "run", "lo", "hi", _text("attrs").alias("attrs"))
 
 
+def array_mine(spark, sf):
+    """Blocks of the runs of array_runs_all."""
+    return _blocks_out(mine_blocks(W.vector_dim(spark, sf), MineParams(ARRAY[0], ARRAY[1], 3)).blocks)
+
+
 def run_statistics(spark, sf):
     from .measures import run_stats
 
@@ -396,7 +407,7 @@ def label_purity(spark, sf):
 
 for _k, (_n, _v, _w) in {"sweep_tol": ("user_type", (100, 300, 500, 1000), "tol"), "sweep_nr": ("supplier_quarter", (4, 6, 8, 12), "nr")}.items():
     QUERIES[_k], ORACLE_SQL[_k] = _sweep(_n, _v, _w)
-QUERIES |= {"array_runs": array_runs, "array_runs_all": array_runs_all, "run_statistics": run_statistics, "label_purity": label_purity, "ratings_runs": _obj_runs("customer_brand")}
+QUERIES |= {"array_runs": array_runs, "array_runs_all": array_runs_all, "array_mine": array_mine, "run_statistics": run_statistics, "label_purity": label_purity, "ratings_runs": _obj_runs("customer_brand")}
 ORACLE_SQL |= {
     "array_runs": f"WITH m AS (SELECT * FROM ({W.SQL['vector_dim']}) WHERE attr < 17), {_D_OBJ}, {_runs(*ARRAY)} SELECT a AS x, b AS y, run, lo, hi, string_agg(k, ',' ORDER BY k) AS attrs FROM r JOIN d USING (a, b) WHERE s BETWEEN lo AND hi GROUP BY a, b, run, lo, hi",
     "array_runs_all": f"WITH {_m('vector_dim')}, {_D_OBJ}, {_runs(*ARRAY)} SELECT a AS x, b AS y, run, lo, hi, string_agg(k, ',' ORDER BY k) AS attrs FROM r JOIN d USING (a, b) WHERE s BETWEEN lo AND hi GROUP BY a, b, run, lo, hi",

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 import __spark_entry__ as entry
 from coherence import catalog
 from coherence.matrix import CellMatrix
+from coherence.mine import mine_blocks
 from coherence.operators import griddense, predict, residue
 from coherence.sources import workloads as W
 from coherence.sources.io import load
@@ -94,3 +95,15 @@ def test_biclusters_round_by_round(spark):
         noise.append(mask)
     got = [(b.objs, b.attrs, round(b.residue, 6)) for b in residue.find_biclusters(m, 4000.0, 2).orderBy("block_id").collect()]
     assert got == _direct_biclusters(v, 4000.0, noise) and catalog.BICLUSTERS > 1
+
+
+def test_whole_matrices_are_mined(spark, sf):
+    """The miner with the settings of a whole matrix equals the exhaustive one on a small fixture."""
+    queries = entry.queries()
+    assert set(catalog.WHOLE) | {"array_mine"} <= set(queries)
+    r = random.Random(4)
+    base = [r.randrange(1000) for _ in range(5)]
+    rows = [[v + 7 * i for v in base] if i < 4 else [r.randrange(1500) for _ in range(5)] for i in range(7)]
+    m, p = CellMatrix.from_rows(spark, rows), catalog.params("host_tag")
+    both = [{(tuple(sorted(b.objs)), tuple(sorted(b.attrs))) for b in mine_blocks(m, q).blocks.collect()} for q in (p, catalog.params("host_tag", strategy="exhaustive"))]
+    assert both[0] == both[1] and both[0]
