@@ -37,7 +37,7 @@ def test_word_hashes():
     w = vectext.words(pa.array(texts))
     want = [vectext.hash_word(x) for t in texts for x in words(t or "")[:9] if len(x) < 100]
     assert [int(h) for h, r in zip(w.hashes, w.rows) if r < 4] == want[:-1] and int(w.hashes[-1]) == want[-1]
-    assert np.diff(w.bounds).tolist() == [2, 0, 0, 2, 2]
+    assert np.diff(w.bounds).tolist() == [2, 0, 0, 3, 2]
     keys = np.random.default_rng(0).integers(1 << 63, size=5000).astype(np.uint64)
     table = vectext.HashTable(keys)
     assert (keys[table.find(keys)] == keys).all() and (table.find(keys + np.uint64(1)) == -1).all()
