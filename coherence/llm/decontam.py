@@ -9,22 +9,23 @@ position a window as long as each item is a candidate for that item.
    shingles' hash bits, from prefix sums over the text.
 2. Multi-index: fingerprints are cut into BLOCKS blocks of 16 bits.  Two
    fingerprints within RADIUS agree in some block up to RADIUS // BLOCKS bits
-   (pigeonhole), so each item is filed under every block value that close, and
-   four look-ups give all items within the radius, none missed.
+   (pigeonhole), so each item is filed, with the items of its length, under
+   every block value that close; four look-ups give all items within the
+   radius, none missed, and nothing else names a candidate.
 3. Candidates within the radius are verified by the exact weighted Jaccard
    similarity of window and item, counted with multiplicity.
 
-Windows that cannot pass step 3 are not fingerprinted: the weight that a window
-shares with an item, counted without regard to multiplicity, bounds their
-similarity from above, and an inverted index of the items' shingles gives it
-for all windows at once.  This drops no result.
+Windows that cannot pass step 3 with any item are not fingerprinted: the weight
+of a window's shingles that some item holds, against the lightest item of its
+length, bounds every similarity from above.  This drops no result.
 
 Result: one row per (document, item) that passes: the best similarity, its
 Hamming distance and the first word of the best window (the earliest, on
 ties).  Texts shorter than an item are compared whole.  Items of fewer than
 two words are not searched (``benchmark_items`` lists them as such); null
 texts, ids and empty texts give no row.  Rows that share a doc_id are merged
-by the best similarity.  Columns beside id and text are ignored.
+by the best similarity.  Columns beside id and text are ignored.  Texts of any
+length are searched whole, PIECE windows at a time; empty tables give no row.
 """
 
 from __future__ import annotations
@@ -94,37 +95,33 @@ class Index:
             self.total[i] = self.weight[at].sum()
             prints[i] = _pack((_signs(x) * self.weight[at, None].astype(np.float32)).sum(0, keepdims=True))[0]
         self.prints = prints
-        # Inverted index: vocabulary row -> items that hold it, and the weight it has in them.
-        post = [(v, i, self.weight[v] * c) for i, have in enumerate(self.counts) for v, c in have.items()]
-        post.sort()
-        self.postings = np.searchsorted(np.array([x[0] for x in post], np.int64), np.arange(len(vocabulary) + 1))
-        self.post_item, self.post_weight = np.array([x[1] for x in post], np.int64), np.array([x[2] for x in post], np.float64)
-        self.members = [np.array(sorted(c), np.int32) for c in self.counts]
-        near = _ball(radius // BLOCKS)
-        self.blocks = []
-        for k in range(BLOCKS):
-            block = ((prints >> np.uint64(16 * k)) & np.uint64(0xFFFF)).astype(np.uint16)
-            value = (block[:, None] ^ near[None, :]).ravel()
-            order = np.argsort(value, kind="stable")
-            self.blocks.append((np.searchsorted(value[order], np.arange(65537)), np.repeat(np.arange(len(prints), dtype=np.int32), len(near))[order]))
         # Items by window length: a window serves all items of its length.
         self.lengths = sorted(set(self.words.tolist()))
-        self.least = {n: threshold * float(self.total[self.words == n].min()) for n in self.lengths}
+        self.lightest = {n: float(self.total[self.words == n].min()) for n in self.lengths}
+        self.least = {n: threshold * x for n, x in self.lightest.items()}
+        #: Per length and block, the filed values in order and the items filed under them.
+        self.blocks = {}
+        near = _ball(radius // BLOCKS)
+        for n in self.lengths:
+            own = np.flatnonzero(self.words == n).astype(np.int32)
+            for k in range(BLOCKS):
+                block = ((prints[own] >> np.uint64(16 * k)) & np.uint64(0xFFFF)).astype(np.uint16)
+                value = (block[:, None] ^ near[None, :]).ravel()
+                order = np.argsort(value, kind="stable")
+                self.blocks[n, k] = value[order], np.repeat(own, len(near))[order]
 
     def candidates(self, prints: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
         """(fingerprint, item) index pairs within the radius, items of n words only."""
         found = []
-        for k, (bounds, items) in enumerate(self.blocks):
-            block = ((prints >> np.uint64(16 * k)) & np.uint64(0xFFFF)).astype(np.int64)
-            lo, hi = bounds[block], bounds[block + 1]
+        for k in range(BLOCKS):
+            values, items = self.blocks[n, k]
+            block = ((prints >> np.uint64(16 * k)) & np.uint64(0xFFFF)).astype(np.uint16)
+            lo, hi = np.searchsorted(values, block, "left"), np.searchsorted(values, block, "right")
             who = np.repeat(np.arange(len(prints)), hi - lo)
-            at = np.arange(len(who)) - np.repeat(np.cumsum(hi - lo) - (hi - lo), hi - lo) + lo[who]
-            item = items[at]
-            ok = self.words[item] == n
-            who, item = who[ok], item[ok]
+            item = items[np.arange(len(who)) - np.repeat(np.cumsum(hi - lo) - (hi - lo), hi - lo) + lo[who]]
             ok = np.bitwise_count(prints[who] ^ self.prints[item]) <= self.radius
             found.append(who[ok].astype(np.int64) * len(self.ids) + item[ok])
-        pair = np.unique(np.concatenate(found)) if found else np.empty(0, np.int64)
+        pair = np.unique(np.concatenate(found))
         return pair // max(1, len(self.ids)), pair % max(1, len(self.ids))
 
     def similarity(self, known: np.ndarray, item: int) -> float:
@@ -154,31 +151,29 @@ class Index:
     def search(self, g: np.ndarray):
         """(item, similarity, distance, start) of the windows of one text, given its word-pair hashes."""
         known = self.table.find(g)
-        have = np.unique(known[known >= 0])
-        lo, size = self.postings[have], self.postings[have + 1] - self.postings[have]
-        at = np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size) + np.repeat(lo, size)
-        shared = np.bincount(self.post_item[at], weights=self.post_weight[at], minlength=len(self.ids))
         weight = np.where(known >= 0, self.weight[known], self.other)
         total = np.concatenate([[0.0], np.cumsum(weight)])
-        for i in np.flatnonzero(shared >= self.threshold * self.total - 1e-6).tolist():
-            n = int(self.words[i])
+        held = np.concatenate([[0.0], np.cumsum(np.where((known >= 0) & self.held[known], weight, 0.0))])
+        for n in self.lengths:
             m = min(n - 1, len(g))
-            # Shared weight, counted without regard to multiplicity, bounds the similarity from above.
-            own = np.concatenate([[0.0], np.cumsum(np.where(np.isin(known, self.members[i]), weight, 0.0))])
-            both = np.minimum(own[m:] - own[: len(own) - m], self.total[i])
-            starts = np.flatnonzero(both >= self.threshold * (total[m:] - total[: len(total) - m] + self.total[i] - both) - 1e-6)
+            both, window = held[m:] - held[: len(held) - m], total[m:] - total[: len(total) - m]
+            # An item shares at most the held weight, and its own; the rest of window and item is apart.
+            starts = np.flatnonzero(both * (1 + self.threshold) >= self.threshold * (window + self.lightest[n]) - 1e-6)
             for piece in np.split(starts, np.flatnonzero(np.diff(starts) > m) + 1):
-                if not len(piece):
-                    continue
-                lo, hi = piece[0], piece[-1] + m
-                sums = np.zeros((hi - lo + 1, 64))
-                np.cumsum(_signs(g[lo:hi]) * weight[lo:hi, None], axis=0, out=sums[1:])
-                prints = _pack(np.round(sums[piece - lo + m] - sums[piece - lo], 3))
-                who, item = self.candidates(prints, n)
-                for a in who[item == i].tolist():
-                    s = self.similarity(known[piece[a] : piece[a] + m], i)
-                    if s >= self.threshold:
-                        yield i, s, int(np.bitwise_count(prints[a] ^ self.prints[i])), int(piece[a])
+                for at in range(0, len(piece), PIECE):
+                    own = piece[at : at + PIECE]
+                    lo, hi = own[0], own[-1] + m
+                    sums = np.zeros((hi - lo + 1, 64))
+                    np.cumsum(_signs(g[lo:hi]) * weight[lo:hi, None], axis=0, out=sums[1:])
+                    prints = _pack(np.round(sums[own - lo + m] - sums[own - lo], 3))
+                    for a, i in zip(*(x.tolist() for x in self.candidates(prints, n))):
+                        s = self.similarity(known[own[a] : own[a] + m], i)
+                        if s >= self.threshold:
+                            yield i, s, int(np.bitwise_count(prints[a] ^ self.prints[i])), int(own[a])
+
+
+#: Windows fingerprinted at a time, which bounds the prefix sums of a very long text.
+PIECE = 4096
 
 
 def _scan(shared):
@@ -245,7 +240,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text:
     items = benchmark.select(F.col(item_id).cast("long").alias("i"), F.col(item_text).alias("x")).where("i is not null and x is not null")
     slices = max(1, -(-common.text_bytes(items, "x") // INDEX_BYTES))
     base = docs.select(F.col(doc_id).cast("long").alias("d"), F.col(text).alias("text")).where("d is not null and text is not null")
-    whole, out = _whole(items) if slices > 1 else None, None
+    whole, out = _whole(items), None
     for k in range(slices):
         rows = sorted((r.i, r.x) for r in items.where(F.pmod(F.xxhash64("i"), F.lit(slices)) == k).distinct().toLocalIterator())
         index = spark.sparkContext.broadcast(Index([r[0] for r in rows], [r[1] for r in rows], radius, threshold, whole))
@@ -259,8 +254,9 @@ def matches(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text:
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text: str = "text", **how) -> DataFrame:
     """``docs`` without those in which a benchmark item was found; null ids stay."""
-    bad = common.table(matches(docs, benchmark, doc_id, text, **how).select(F.col("doc_id").alias("__d")).distinct(), "contaminated")
-    return docs.join(common.small(bad), docs[doc_id] == F.col("__d"), "left_anti")
+    d = common.free(docs, "d")
+    bad = common.table(matches(docs, benchmark, doc_id, text, **how).select(F.col("doc_id").alias(d)).distinct(), "contaminated")
+    return docs.join(common.small(bad), docs[doc_id] == F.col(d), "left_anti")
 
 
 def query(spark, sf_dir):
