@@ -7,12 +7,13 @@ with absolute discount D; below it both models back off to the same
 continuation counts, taken over both classes, so an expression that is rare in
 either class gets the same lower-order probability in both and little weight.
 
-A word's evidence is log P_toxic - log P_ordinary, summed over its bytes.  A
-document's score is the highest evidence of any ``window`` words in a row,
-divided by their number (texts of fewer words are one window); ``mean_score``
-is the same over the whole text.  With window = 1 an insult counts the same in
-a short and in a long text.  The threshold is the one of highest F1 on labelled texts held
-out of training (the middle of the gap below the last accepted score).
+A passage is any ``window`` words in a row (a text of fewer words is one
+passage).  Its score compares its two log-likelihoods, each divided by its
+length in bytes: log P_toxic / bytes - log P_ordinary / bytes.  A document's
+score is that of its highest passage, so an insult counts the same in a short
+and in a long text; ``mean_score`` is the same over the whole text.  The
+threshold is the one of highest F1 on labelled texts held out of training (the
+middle of the gap below the last accepted score).
 
 Training reads at most LABELLED labelled documents, those of the smallest hash
 of doc_id; the bound is a parameter.  Scoring covers every text in full.
@@ -20,7 +21,9 @@ of doc_id; the bound is a parameter.  Scoring covers every text in full.
 Edge cases: null texts and texts without words have null scores and are not
 toxic; labels that are null or name no document are ignored; a document with
 labels of both kinds counts as toxic; without labels of both kinds no document
-is toxic.  Rows are scored one by one, so ties and repeated rows agree.
+is toxic.  Rows are scored one by one, so ties and repeated rows agree; texts of
+any length are scored whole, an empty table gives an empty result, and columns
+other than id, text and label are ignored.
 """
 
 from __future__ import annotations
@@ -32,7 +35,7 @@ from pyspark.sql import functions as F
 
 from . import common, vectext
 
-ORDER, DISCOUNT, WINDOW, LABELLED, HELD_OUT = 6, 0.75, 1, 20_000, 4
+ORDER, DISCOUNT, WINDOW, LABELLED, HELD_OUT = 6, 0.75, 3, 20_000, 4
 _PAD = 32
 
 
@@ -110,20 +113,21 @@ class Model:
         return out
 
     def scores(self, col: pa.Array, window: int = WINDOW) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(best window, mean, number of words) per text; NaN where there is no word."""
+        """(best passage, whole text, number of words) per text, scores per byte; NaN where there is no word."""
         n = len(col)
-        sums, rows = [np.empty(0)], [np.empty(0, np.int64)]
+        sums, sizes, rows = [np.empty(0)], [np.empty(0, np.int64)], [np.empty(0, np.int64)]
         for g, word, r in word_grams(col):
             sums.append(np.bincount(word, weights=self.evidence(g), minlength=len(r)))
+            sizes.append(np.bincount(word, minlength=len(r)))
             rows.append(r)
-        s, rows = np.concatenate(sums), np.concatenate(rows)
+        s, size, rows = (np.concatenate(x) for x in (sums, sizes, rows))
         count = np.bincount(rows, minlength=n)
         with np.errstate(invalid="ignore", divide="ignore"):
-            mean = np.bincount(rows, weights=s, minlength=n) / count
-        total = np.concatenate([[0.0], np.cumsum(s)])
+            mean = np.bincount(rows, weights=s, minlength=n) / np.bincount(rows, weights=size, minlength=n)
+        total, length = np.concatenate([[0.0], np.cumsum(s)]), np.concatenate([[0], np.cumsum(size)])
         best = np.where((count > 0) & (count < window), mean, -np.inf)
         if len(s) >= window:
-            value = (total[window:] - total[:-window]) / window
+            value = (total[window:] - total[:-window]) / (length[window:] - length[:-window])
             ok = rows[: len(value)] == rows[window - 1 :]
             np.maximum.at(best, rows[: len(value)][ok], value[ok])
         return np.where(count > 0, best, np.nan), mean, count
