@@ -3,26 +3,32 @@
 1. One pass over the texts gives each document ``HASHES`` minhashes of its
    distinct word 3-grams (a text of fewer words is one shingle of all of them)
    and one key a band of ``ROWS`` minhashes.
-2. Documents that share a band key form a bucket.  Round A tests each member
-   against one pivot, the smallest doc_id of its buckets; round B tests every
-   pair of bucket members that round A left in different components.  So all
-   banded candidates are decided - by test, or because both are in one group
-   already - and a bucket of thousands of copies costs one test a member.
+2. Documents that share a band key form a bucket; of buckets with the same
+   members one stays.  A bucket is only ever rows (key, doc), never an array.
+   Round A tests each member against one pivot, the smallest doc_id of its
+   buckets; round B tests every pair of bucket members that round A left in
+   different components, a large bucket cut into slices of its members that
+   each meet all others.  So all banded candidates are decided - by test, or
+   because both are in one group already - and a bucket of thousands of copies
+   costs one test a member.
 3. A test compares signatures in batches of ``BATCH``; with m of n equal, the
    posterior of the Jaccard similarity under a uniform prior is
    Beta(m+1, n-m+1), and a pair falls once P(similarity >= threshold) < miss.
 4. Survivors are decided by the exact Jaccard similarity of their shingle sets.
 5. Groups are the connected components of the verified pairs.
 
-Edge cases: null doc_id, null text and texts without words take part in no
-group (``near_groups`` gives them no row, ``one_of_each`` keeps them).  Rows
-that share a doc_id are one node, near to another if any of their texts is;
-``one_of_each`` keeps one row of a repeated doc_id, the one with the least
-text.  Of a group the smallest doc_id stays.
+Edge cases: null doc_ids and null texts take part in no group (``near_groups``
+gives them no row, ``one_of_each`` keeps them).  A text without words (empty,
+blank or punctuation) is one shingle, the whole trimmed text, so its exact
+copies form a group.  Rows that share a doc_id are one node, near to another if
+any of their texts is; ``one_of_each`` keeps one row of a repeated doc_id, the
+one with the least text, nulls last.  Of a group the smallest doc_id stays.
+Texts of any length are signed whole; an empty table has no groups.
 """
 
 from __future__ import annotations
 
+import hashlib
 from math import comb
 
 import numpy as np
@@ -41,10 +47,16 @@ _XOR = _r.integers(1 << 32, size=HASHES, dtype=np.uint64).astype(np.uint32)
 
 
 def shingles(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Shingle hashes and their rows, in row order; a short text gives one."""
+    """Shingle hashes and their rows, in row order; a short text gives one, and so does a text without words (none where it is null)."""
     w = vectext.words(col)
     g, rows = w.ngrams(SHINGLE)
     n = np.diff(w.bounds)
+    bare = [r for r in np.flatnonzero(n == 0).tolist() if col[r].is_valid]
+    if bare:
+        h = [int.from_bytes(hashlib.blake2b(col[r].as_py().strip().encode(), digest_size=8).digest(), "little") for r in bare]
+        g, rows = np.concatenate([g, np.array(h, np.uint64)]), np.concatenate([rows, np.array(bare)])
+        order = np.argsort(rows, kind="stable")
+        g, rows = g[order], rows[order]
     short = np.flatnonzero((n > 0) & (n < SHINGLE))
     if len(short):
         h = w.hashes[w.bounds[short]].copy()
@@ -210,48 +222,68 @@ def components(edges: DataFrame, name: str = "groups") -> DataFrame:
     return e.select(F.col("u").alias("d"), F.col("v").alias("root")).unionByName(e.select(F.col("v").alias("d"), F.col("v").alias("root")).distinct())
 
 
+#: Members of a bucket that one slice of round B holds; each slice meets all members.
+SLICE = 1000
+
+
+def _buckets(keys: DataFrame) -> DataFrame:
+    """``(key, d, lo)`` of all buckets of two documents or more, lo being the smallest; of buckets with equal members only one.
+
+    Members are compared by count, smallest, largest, and sum and exclusive or of their hashes.
+    """
+    h = F.xxhash64("d")
+    stats = keys.groupBy("key").agg(F.min("d").alias("lo"), F.max("d").alias("hi"), F.count("*").alias("n"), F.sum(h.cast("decimal(20,0)")).alias("s"), F.bit_xor(h).alias("x"))
+    one = stats.where("lo < hi").groupBy("lo", "hi", "n", "s", "x").agg(F.min("key").alias("key")).select("key", "lo")
+    return keys.join(one, "key").select("key", "d", "lo")
+
+
+def _open_pairs(members: DataFrame, roots: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """``(a, b)`` with a < b of one bucket and different roots; and the table it reads."""
+    placed = members.select("key", "d").join(roots, "d", "left").select("key", "d", F.coalesce("root", "d").alias("root"))
+    split = placed.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.ceil(F.count("*") / SLICE).cast("int").alias("slices")).where("lo < hi").select("key", "slices")
+    rows = common.table(placed.join(split, "key"), "minhash-open")
+    x = rows.select("key", F.col("d").alias("a"), F.col("root").alias("ra"), F.pmod(F.xxhash64("d"), F.col("slices")).cast("int").alias("slice"))
+    y = rows.select("key", F.col("d").alias("b"), F.col("root").alias("rb"), F.explode(F.sequence(F.lit(0), F.col("slices") - 1)).alias("slice"))
+    return x.join(y, ["key", "slice"]).where("a < b and ra <> rb").select("a", "b").distinct(), rows
+
+
 def near_groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, miss: float = MISS) -> DataFrame:
     """(doc_id, group_id) of every document that has a near duplicate; group_id is the group's smallest doc_id."""
-    base = docs.select(F.col(doc_id).cast("long").alias("d"), F.col(text).alias("text")).where("d is not null")
+    base = docs.select(F.col(doc_id).cast("long").alias("d"), F.col(text).alias("text")).where("d is not null and text is not null")
     signed = common.table(base.mapInArrow(common.lean(_sign), "d long, sig binary, keys array<long>"), "minhash-signatures")
     sigs = signed.select("d", "sig")
-    buckets = common.table(
-        signed.select("d", F.explode("keys").alias("key")).groupBy("key").agg(F.collect_set("d").alias("members")).where(F.size("members") > 1)
-        .select(F.array_sort("members").alias("members")).distinct().select(F.xxhash64("members").alias("bucket"), "members"),
-        "minhash-buckets",
-    )
-    member = F.explode("members").alias("b")
-    first = buckets.select(F.element_at("members", 1).alias("a"), member).groupBy("b").agg(F.min("a").alias("a")).where("a <> b").select("a", "b")
+    members = common.table(_buckets(signed.select("d", F.explode("keys").alias("key"))), "minhash-buckets")
+    first = members.groupBy(F.col("d").alias("b")).agg(F.min("lo").alias("a")).where("a <> b").select("a", "b")
     edges = _verified(first, sigs, base, threshold, miss, "minhash-a")
     roots = common.table(components(edges), "minhash-roots")
-    placed = (
-        buckets.select("bucket", member).join(roots.withColumnRenamed("d", "b"), "b", "left")
-        .select("bucket", "b", F.coalesce("root", "b").alias("root"))
-        .groupBy("bucket").agg(F.collect_list(F.struct("b", "root")).alias("all"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
-        .select("all")
-    )
-    x, y = placed.select("all", F.explode("all").alias("x")), F.explode("all").alias("y")
-    rest = (
-        x.select("x", y).where("x.b < y.b and x.root <> y.root").select(F.col("x.b").alias("a"), F.col("y.b").alias("b")).distinct()
-        .join(first, ["a", "b"], "left_anti")
-    )
-    more = _verified(rest, sigs, base, threshold, miss, "minhash-b")
-    return components(edges.unionByName(more)).select(F.col("d").alias("doc_id"), F.col("root").alias("group_id"))
+    pairs, rows = _open_pairs(members, roots)
+    more = _verified(pairs.join(first, ["a", "b"], "left_anti"), sigs, base, threshold, miss, "minhash-b")
+    out = components(edges.unionByName(more)).select(F.col("d").alias("doc_id"), F.col("root").alias("group_id"))
+    for spent in (signed, members, edges, roots, rows, more):
+        common.release(spent)
+    return out
+
 
+def one_of_each(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, miss: float = MISS, also: DataFrame | None = None) -> DataFrame:
+    """``docs`` with one document of each near-duplicate group; columns as they come.
 
-def one_of_each(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, miss: float = MISS) -> DataFrame:
-    """``docs`` with one document of each near-duplicate group; columns as they come."""
+    ``also(doc_id, text)`` has further texts of these documents, such as those before lines were cut: a document is near
+    to another if any of its texts is.
+    """
     from pyspark.sql import Window
 
-    gone = common.table(near_groups(docs, doc_id, text, threshold, miss).where("doc_id <> group_id").select(F.col("doc_id").alias("__d")), "minhash-gone")
-    gone = common.small(gone)
-    kept = docs.join(gone, docs[doc_id] == F.col("__d"), "left_anti")
-    again = docs.groupBy(F.col(doc_id).alias("__d")).count().where("count > 1 and __d is not null").select("__d")
+    texts = docs.select(doc_id, text)
+    if also is not None:
+        texts = texts.unionByName(also.select(doc_id, text))
+    d, n = common.free(docs, "d"), common.free(docs, "n")
+    gone = common.table(near_groups(texts, doc_id, text, threshold, miss).where("doc_id <> group_id").select(F.col("doc_id").alias(d)), "minhash-gone")
+    kept = docs.join(common.small(gone), docs[doc_id] == F.col(d), "left_anti")
+    again = docs.groupBy(F.col(doc_id).alias(d)).agg(F.count("*").alias(n)).where((F.col(n) > 1) & F.col(d).isNotNull()).select(d)
     if again.isEmpty():
         return kept
-    rank = F.row_number().over(Window.partitionBy(doc_id).orderBy(text))
-    single = kept.join(again, kept[doc_id] == F.col("__d"), "left_semi").withColumn("__n", rank).where("__n = 1").drop("__n")
-    return kept.join(again, kept[doc_id] == F.col("__d"), "left_anti").unionByName(single)
+    rank = F.row_number().over(Window.partitionBy(doc_id).orderBy(F.asc_nulls_last(text)))
+    single = kept.join(again, kept[doc_id] == F.col(d), "left_semi").withColumn(n, rank).where(F.col(n) == 1).drop(n)
+    return kept.join(again, kept[doc_id] == F.col(d), "left_anti").unionByName(single)
 
 
 def query(spark, sf_dir):
