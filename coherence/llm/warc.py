@@ -7,19 +7,25 @@ Content-Length bytes, two line ends), deflates each record as a gzip member of
 its own, and writes beside it a sidecar ``.idx`` of one line a record: offset,
 length, type, id and target URI.  A record can then be read by seeking.
 
-Inflation is streamed in CHUNK pieces and a record is deflated as its bytes
-arrive, so memory is bounded by one header block plus CHUNK.  Files are
-written under a temporary name and renamed when whole, so a task that runs
-twice after the loss of an executor leaves one complete file.
+Inflation is streamed in CHUNK pieces and a record is deflated and written as
+its bytes arrive, and index rows leave in batches, so memory is bounded by one
+header block plus a few CHUNK.  Files are written under a temporary name and
+renamed when whole, first the index and then the archive, so an archive that is
+there has its index, and a task that runs twice after the loss of an executor
+leaves one complete file.  The name of an output is the hash of its input's full
+path before its base name, so inputs of equal base names stay apart.
 
 Edge cases: input that is already in members, or has trailing empty lines, is
 normalised the same; empty files give an empty file and index; a truncated or
 damaged stream keeps its whole records and says so in ``error``; so does a
-record without Content-Length, from which on nothing can be cut.
+record without Content-Length, from which on nothing can be cut.  Null paths are
+left out, repeated ones are read once, other columns are ignored, and an empty
+table of paths gives an empty index.
 """
 
 from __future__ import annotations
 
+import hashlib
 import uuid
 import zlib
 
@@ -31,7 +37,9 @@ from pyspark.sql import functions as F
 from . import common
 
 CHUNK, LEVEL = 1 << 20, 6
-SCHEMA = "file string, record long, offset long, length long, content_length long, type string, record_id string, uri string, error string"
+#: Index rows sent at a time.
+ROWS = 10_000
+SCHEMA = "file string, output string, record long, offset long, length long, content_length long, type string, record_id string, uri string, error string"
 
 
 def inflate(source):
@@ -98,7 +106,10 @@ def fields(block: bytes) -> dict[str, str]:
 
 
 def normalise_stream(source, sink):
-    """Rewrite ``source`` into ``sink``; yields (offset, length, content length, fields, error) per record, and a last row with an error if any."""
+    """Rewrite ``source`` into ``sink``; yields (offset, length, content length, fields, error) per record, and a last row with an error if any.
+
+    With an error, ``sink`` may go on after the last whole record with part of a member.
+    """
     reader, offset = _Reader(source), 0
     while (block := reader.header()) is not None:
         f = fields(block)
@@ -107,18 +118,23 @@ def normalise_stream(source, sink):
             return
         size = int(f["content-length"])
         z = zlib.compressobj(LEVEL, zlib.DEFLATED, 31)
-        parts, seen = [z.compress(block)], 0
+        length, seen = 0, 0
+
+        def put(data):
+            nonlocal length
+            if data:
+                sink.write(data)
+                length += len(data)
+
+        put(z.compress(block))
         for part in reader.body(size):
-            parts.append(z.compress(part))
+            put(z.compress(part))
             seen += len(part)
         if seen < size:
             yield offset, 0, seen, f, reader.broken or "truncated record"
             return
-        parts += [z.compress(b"\r\n\r\n"), z.flush()]
-        length = 0
-        for p in parts:
-            sink.write(p)
-            length += len(p)
+        put(z.compress(b"\r\n\r\n"))
+        put(z.flush())
         yield offset, length, size, f, None
         offset += length
     if reader.broken or reader.held:
@@ -130,23 +146,48 @@ def _filesystem(path: str):
     return pa.fs.FileSystem.from_uri(path if "://" in path or not path.startswith("file:") else "file://" + path.removeprefix("file:"))
 
 
-def normalise_file(path: str, folder: str) -> list[tuple]:
-    """Normalise one file into ``folder``; returns its index rows."""
-    name = path.rsplit("/", 1)[-1]
+def output_name(path: str) -> str:
+    """Name of the normalised copy: unlike for unlike paths, whatever their base names."""
+    return hashlib.sha256(path.encode()).hexdigest()[:16] + "-" + path.rsplit("/", 1)[-1]
+
+
+def normalise_file(path: str, folder: str):
+    """Normalise one file into ``folder``; yields lists of its index rows."""
+    name = output_name(path)
     (src, inner), (dst, out) = _filesystem(path), _filesystem(folder)
     dst.create_dir(out, recursive=True)
     temporary = f"{out}/.{name}.{uuid.uuid4().hex}"
-    rows = []
-    with src.open_input_stream(inner, compression=None) as source, dst.open_output_stream(temporary, compression=None) as sink:
+    rows, end, broken = [], 0, False
+    with (
+        src.open_input_stream(inner, compression=None) as source, dst.open_output_stream(temporary, compression=None) as sink,
+        dst.open_output_stream(f"{temporary}.idx", compression=None) as index,
+    ):
         for k, (offset, length, size, f, error) in enumerate(normalise_stream(source, sink)):
-            rows.append((path, k, offset, length, size, f.get("warc-type"), f.get("warc-record-id"), f.get("warc-target-uri"), error))
-    with dst.open_output_stream(f"{temporary}.idx", compression=None) as sink:
-        for r in rows:
-            if r[8] is None:
-                sink.write(" ".join(str(x if x is not None else "-") for x in (r[2], r[3], r[5], r[6], r[7])).encode() + b"\n")
+            r = (path, f"{folder}/{name}", k, offset, length, size, f.get("warc-type"), f.get("warc-record-id"), f.get("warc-target-uri"), error)
+            if error is None:
+                index.write(" ".join(str(x if x is not None else "-") for x in (r[3], r[4], r[6], r[7], r[8])).encode() + b"\n")
+                end = offset + length
+            else:
+                broken = True
+            rows.append(r)
+            if len(rows) >= ROWS:
+                yield rows
+                rows = []
+    if broken:
+        # Part of a member may follow the whole records: they alone are copied.
+        with dst.open_input_stream(temporary, compression=None) as whole, dst.open_output_stream(f"{temporary}.cut", compression=None) as sink:
+            while end:
+                data = whole.read(min(CHUNK, end))
+                sink.write(data)
+                end -= len(data)
+        dst.delete_file(temporary)
+        temporary, index_at = f"{temporary}.cut", f"{temporary}.idx"
+    else:
+        index_at = f"{temporary}.idx"
+    dst.move(index_at, f"{out}/{name}.idx")
     dst.move(temporary, f"{out}/{name}")
-    dst.move(f"{temporary}.idx", f"{out}/{name}.idx")
-    return rows
+    if rows:
+        yield rows
 
 
 def read_record(path: str, offset: int, length: int) -> tuple[dict[str, str], bytes]:
@@ -161,17 +202,16 @@ def read_record(path: str, offset: int, length: int) -> tuple[dict[str, str], by
 
 
 def normalise(paths: DataFrame, folder: str, path: str = "path") -> DataFrame:
-    """Index of the normalised copies in ``folder`` of the files in column ``path``; one task per few files, nulls left out, repeats once."""
+    """Index of the normalised copies in ``folder`` of the files in column ``path``; a few files a task (dealt in turn, as a key would let AQE merge them into one), nulls left out, repeats once."""
     spark = paths.sparkSession
 
     def run(batches):
         for b in batches:
             for p in b["path"].to_pylist():
-                rows = normalise_file(p, folder)
-                if rows:
+                for rows in normalise_file(p, folder):
                     yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), _TYPES)], names=_NAMES)
 
-    base = paths.select(F.col(path).alias("path")).where("path is not null").distinct().repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "path")
+    base = paths.select(F.col(path).alias("path")).where("path is not null").distinct().repartition(int(spark.conf.get("spark.sql.shuffle.partitions")))
     return base.mapInArrow(common.lean(run), SCHEMA)
 
 
