@@ -11,9 +11,9 @@ Codes do not depend on where in the recording a pair lies, so two recordings
 match at an offset when many equal codes differ by the same number of frames.
 
 Edge cases: null, unreadable, compressed or empty files give null fingerprints
-and an ``error`` text; a recording shorter than a frame is padded with silence;
+and an ``error`` text; the last frame of a recording is filled up with silence;
 silence has an empty array.  8-, 16-, 24- and 32-bit PCM of any channel count
-is read.  Files are independent: repeats and other columns change nothing.
+is read, of any length.  An empty table gives an empty result.  Files are independent: repeats and other columns change nothing.
 Memory for a file grows by BLOCK frames at a time, not with its spectrogram.
 """
 
@@ -76,7 +76,8 @@ def _highest(m: np.ndarray, reach: int, axis: int) -> np.ndarray:
 
 def peaks(x: np.ndarray) -> np.ndarray:
     """(frame, bin) of the peaks, by frame then bin; spectrogram blocks overlap by the reach of a peak."""
-    n = max(1, 1 + (len(x) - FRAME) // HOP)
+    n = 1 + max(0, -(-(len(x) - FRAME) // HOP))
+    x = np.pad(x, (0, (n - 1) * HOP + FRAME - len(x)))
     level, found = np.float64(0), []
     for lo in range(0, n, BLOCK):
         m = spectrum(x[lo * HOP : (min(n, lo + BLOCK) - 1) * HOP + FRAME])
@@ -150,9 +151,17 @@ def matches(prints: DataFrame, key: str, least: int = 5) -> DataFrame:
 RATE = 8000
 
 
+def _tones(n: int) -> np.ndarray:
+    """n decaying tones as rows, one a hop after the other, each of its own pitch."""
+    t = np.arange(HOP * n + RATE // 4, dtype=np.float32) / RATE
+    pitch = 150 + 3500 * np.arange(n) / n
+    since = t[None, :] - (np.arange(n) * HOP / RATE)[:, None]
+    return np.where(since >= 0, np.sin(2 * np.pi * pitch[:, None] * since) * np.exp(-6 * np.maximum(since, 0)), 0).astype(np.float32)
+
+
 def _rendered(batches):
-    """One second of sound per vector: its components drive the loudness of tones that start one after the other."""
-    t = np.arange(RATE, dtype=np.float32) / RATE
+    """A sound per vector: every component drives the loudness of its own tone."""
+    tones = {}
     for b in batches:
         sounds = []
         for v in b["embedding"].to_pylist():
@@ -160,12 +169,9 @@ def _rendered(batches):
                 sounds.append(None)
                 continue
             a = np.nan_to_num(np.array([0 if c is None else c for c in v], np.float32))
-            pitch = 150 + 3500 * np.arange(len(a)) / len(a)
-            strong = np.argsort(-np.abs(a), kind="stable")[:12]
-            x = np.zeros(RATE, np.float32)
-            for slot, i in enumerate(np.sort(strong)):
-                on = slot * RATE // 14
-                x[on:] += a[i] * np.sin(2 * np.pi * pitch[i] * t[on:]) * np.exp(-6 * t[: RATE - on])
+            if len(a) not in tones:
+                tones[len(a)] = _tones(len(a))
+            x = a @ tones[len(a)]
             sounds.append(write_wav(x / max(1e-9, np.abs(x).max()) * 0.9, RATE))
         yield pa.record_batch([b["vec_id"], pa.array(sounds, pa.binary())], names=["vec_id", "wav"])
 
