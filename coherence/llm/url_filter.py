@@ -11,7 +11,9 @@ set to the base rate, so scores are probabilities.  Every URL is scored.
 
 Edge cases: null and empty URLs have a null score and are not rejected;
 labels that are null are ignored; a URL with different labels counts with
-each; with labels of one kind only, every URL gets the base rate.
+each; with labels of one kind only, every URL gets the base rate, and without
+any the even odds.  Repeated rows agree, URLs of any length are read whole, an
+empty table gives an empty result, and other columns are ignored.
 """
 
 from __future__ import annotations
@@ -36,7 +38,7 @@ def parts(url):
 
 def features(host: pa.Array, path: pa.Array, bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
     """(row, column) of every n-gram, rows ascending within host and within path."""
-    rows, columns = [], []
+    rows, columns = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
     for salt, col in ((1, host), (2, path)):
         raw, offs = vectext.buffers(col)
         n = len(offs) - 1
@@ -60,6 +62,10 @@ def features(host: pa.Array, path: pa.Array, bits: int = BITS) -> tuple[np.ndarr
     return np.concatenate(rows), np.concatenate(columns)
 
 
+def _sigmoid(z: np.ndarray) -> np.ndarray:
+    return 1 / (1 + np.exp(-np.clip(z, -60, 60)))
+
+
 class Model:
     def __init__(self, weights: np.ndarray, bias: float):
         self.weights, self.bias = weights.astype(np.float32), float(bias)
@@ -69,7 +75,7 @@ class Model:
         n = len(host)
         size = np.maximum(np.bincount(rows, minlength=n), 1)
         z = np.bincount(rows, weights=self.weights[columns], minlength=n) / np.sqrt(size) + self.bias
-        return 1 / (1 + np.exp(-z))
+        return _sigmoid(z)
 
 
 def fit(host: pa.Array, path: pa.Array, y: np.ndarray, bits: int = BITS, steps: int = STEPS, l2: float = L2) -> Model:
@@ -85,7 +91,7 @@ def fit(host: pa.Array, path: pa.Array, y: np.ndarray, bits: int = BITS, steps:
     w, v, b, vb = np.zeros(len(used)), np.zeros(len(used)), 0.0, 0.0
     for _ in range(steps):
         z = np.bincount(rows, weights=w[at], minlength=len(y)) * norm + b
-        r = (1 / (1 + np.exp(-z)) - y) * mass
+        r = (_sigmoid(z) - y) * mass
         grad = np.bincount(at, weights=(r * norm)[rows], minlength=len(used)) + l2 * w
         v, vb = 0.9 * v - 4.0 * grad, 0.9 * vb - 4.0 * r.sum()
         w, b = w + v, b + vb
