@@ -18,7 +18,8 @@ first run kept (possibly 0 long).  A text without repeats costs 1-3 bytes.
 
 Defined edge cases: null text has 0 lines and an empty bitmap; empty text has
 one kept line.  Rows that agree in doc_id and text are one document.  Other
-columns are ignored, whatever their names.
+columns are ignored, whatever their names.  Texts of any length and number of
+lines are cut whole; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -246,16 +247,20 @@ def _apply(text, bitmap):
     return pd.Series([one(x, m) for x, m in zip(text, bitmap)], dtype=object)
 
 
-def drop_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``docs`` with repeated lines cut from ``text``; all columns and rows stay.
+def drop_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", drop_emptied: bool = False) -> DataFrame:
+    """``docs`` with repeated lines cut from ``text``; all columns stay.
 
-    A document of which no line is left keeps an empty text.  Only bitmaps that
-    drop something are joined back.
+    A document of which no line is left but blank ones keeps those (often an empty text), or goes with
+    ``drop_emptied``; one that was blank before stays either way.  Only bitmaps that drop something are joined back.
     """
     maps = common.table(keep_bitmaps(docs, doc_id, text).where("n_kept < n_lines"), "line-bitmaps")
-    maps = common.small(maps).select(F.col("doc_id").alias("__d"), F.col("t").alias("__t"), F.col("keep_bitmap").alias("__m"))
-    joined = docs.join(maps, docs[doc_id].eqNullSafe(F.col("__d")) & (F.xxhash64(docs[text]) == F.col("__t")), "left")
-    cut = F.when(F.col("__m").isNull(), docs[text]).otherwise(_apply(docs[text], F.col("__m")))
+    d, t, m, k = (common.free(docs, c) for c in "dtmk")
+    maps = common.small(maps).select(F.col("doc_id").alias(d), F.col("t").alias(t), F.col("keep_bitmap").alias(m), (F.col("n_lines") - F.col("n_kept")).alias(k))
+    joined = docs.join(maps, docs[doc_id].eqNullSafe(F.col(d)) & (F.xxhash64(docs[text]) == F.col(t)), "left")
+    if drop_emptied:
+        filled = F.size(F.filter(F.split(docs[text], "\n", -1), lambda line: common.trim_key(line) != ""))
+        joined = joined.where(F.col(m).isNull() | (F.col(k) < F.when(F.col(m).isNotNull(), filled)))
+    cut = F.when(F.col(m).isNull(), docs[text]).otherwise(_apply(docs[text], F.col(m)))
     return joined.select(*[cut.alias(c) if c == text else docs[c] for c in docs.columns])
 
 
