@@ -237,10 +237,9 @@ def test_lm_scores_equal_exact_counts(spark):
             out -= math.log(p)
         return out / len(w)
 
-    want = {(i, t): (loss(1, words(t)) - loss(0, words(t))) for i, t in rows if words(t or "")}
-    assert sum(s is None for _, _, s in got) == 2 and len(got) == len(rows)
-    mine = sorted(s for _, _, s in got if s is not None)
-    assert np.allclose(mine, sorted(want.values()), atol=0.05)
+    want = {(i, len(words(t))): loss(1, words(t)) - loss(0, words(t)) for i, t in rows if words(t or "")}
+    assert sum(s is None for _, _, s in got) == 2 and len(got) == len(rows) and len(want) == len(rows) - 2
+    assert all(abs(s - want[i, n]) < 1e-9 for i, n, s in got if s is not None)
 
 
 def test_lm_models_grow_with_the_corpus(spark):
@@ -322,13 +321,13 @@ def test_warc_round_trip(spark, tmp_path):
     index = warc.normalise(files.union(files), normal).collect()
     assert len(index) == 60 and all(x.error is None for x in index)
     for x in index:
-        f, body = warc.read_record(x.file.replace("/raw/", "/normal/"), x.offset, x.length)
+        f, body = warc.read_record(x.output, x.offset, x.length)
         i = int(f["warc-record-id"].strip("<>").rsplit(":", 1)[1])
         assert body == warc.record(i, f"http://x/{i}", None if i == 3 else "é<p>" * (i * i * 40))[:-4].split(b"\r\n\r\n", 1)[1]
     for p in tmp_path.glob("normal/*.gz"):
-        source = tmp_path / "raw" / p.name
+        source = tmp_path / "raw" / p.name.split("-", 1)[1]
         assert gzip.decompress(p.read_bytes()) == gzip.decompress(source.read_bytes())
-        assert len((tmp_path / "normal" / (p.name + ".idx")).read_text().splitlines()) == sum(x.file.endswith(p.name) for x in index)
+        assert len((tmp_path / "normal" / (p.name + ".idx")).read_text().splitlines()) == sum(x.output.endswith(p.name) for x in index)
 
 
 @pytest.mark.parametrize("cut, records, error", [(None, 2, None), (-20, 1, "truncated"), ("empty", 0, None), ("members", 2, None)])
