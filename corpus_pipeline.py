@@ -18,14 +18,28 @@ def drop_toxic(spark, docs, sf_dir):
 
 
 def drop_repeated_lines(spark, docs, sf_dir):
-    """Repeated lines go; n_chars follows the text."""
-    out = line_dedup.drop_repeats(docs)
+    """Repeated lines go, and with them documents that have nothing but repeated lines; n_chars follows the text."""
+    out = line_dedup.drop_repeats(docs, drop_emptied=True)
     return out.select(*[F.char_length("text").cast(out.schema[c].dataType).alias(c) if c == "n_chars" else c for c in out.columns])
 
 
 def drop_near_duplicates(spark, docs, sf_dir):
-    """One document of each near-duplicate group stays."""
-    return minhash.one_of_each(docs)
+    """One document of each near-duplicate group stays.
+
+    Cutting repeated lines leaves of a near copy only what is its own, so documents are also compared by the texts
+    they had before: those in ``documents`` of which the text here has some lines and no others.
+    """
+    whole = common.load(spark, sf_dir, "documents").where("doc_id is not null and text is not null").select("doc_id", F.col("text").alias("whole"))
+    hashes = whole.select("doc_id", F.xxhash64("whole").alias("w"))
+    changed = common.table(
+        docs.where("doc_id is not null and text is not null").select("doc_id", F.xxhash64("text").alias("t")).join(hashes, "doc_id").where("t <> w").select("doc_id").distinct(),
+        "pipeline-cut",
+    )
+    changed = common.small(changed)
+    own = docs.select("doc_id", "text").join(changed, "doc_id", "left_semi").where(F.trim("text") != "")
+    parts = F.array_except(F.split("text", "\n", -1), F.split("whole", "\n", -1))
+    before = own.join(whole.join(changed, "doc_id", "left_semi"), "doc_id").where(F.size(parts) == 0).select("doc_id", F.col("whole").alias("text"))
+    return minhash.one_of_each(docs, also=before)
 
 
 def drop_benchmark(spark, docs, sf_dir):
