@@ -46,7 +46,7 @@ def mine_blocks(matrix: CellMatrix, params: MineParams) -> MineResult:
     else:
         obj, pairs = None, None
         if params.prune:
-            obj = store.cut(runs.obj_members(matrix, runs.obj_runs(matrix, params)), "obj-members")
+            obj = store.cut(runs.run_members(matrix, params), "obj-members")
             pairs = choose.pairs(matrix, obj, params)
         attr = store.cut(runs.attr_runs(matrix, params, pairs), "attr-runs")
         lap("runs")
@@ -55,7 +55,9 @@ def mine_blocks(matrix: CellMatrix, params: MineParams) -> MineResult:
         lap("prune")
         how = {"anchor": anchor.by_anchor, "closure": lattice.by_closure, "lattice": lattice.by_levels}[params.strategy]
         found = how(attr, matrix, params)
-    whole = store.cut(lattice.drop_covered(found, params.maximal), "blocks")
+    if not (params.strategy == "anchor" and params.maximal == "both"):
+        found = lattice.drop_covered(found, params.maximal)  # an anchor's blocks are maximal already
+    whole = store.cut(found, "blocks")
     lap("blocks")
     return MineResult(report(whole, matrix), rounds, seconds, attr, obj)
 

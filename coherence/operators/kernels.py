@@ -21,16 +21,41 @@ def windows(s: np.ndarray, tol: int, least: int) -> list[np.ndarray]:
     return [order[i : hi[i]] for i in at]
 
 
+def narrow(values: np.ndarray) -> np.ndarray:
+    """Values (MISSING for none) as 32-bit integers, which sort several times faster, where their differences fit; else as they are."""
+    have = values != MISSING
+    if not have.any() or max(-int(values.min(where=have, initial=0)), int(values.max(where=have, initial=0))) >= 1 << 28:
+        return values
+    return np.where(have, values, np.iinfo(np.int32).min).astype(np.int32)
+
+
+def difference(p: np.ndarray, q: np.ndarray) -> np.ndarray:
+    """p - q, missing where either is."""
+    none = np.iinfo(p.dtype).min
+    out = p - q
+    out[(p == none) | (q == none)] = none
+    return out
+
+
 def pair_runs(diff: np.ndarray, tol: int, least: int):
-    """Maximal windows of every row of ``diff`` (pairs x elements, MISSING for none).
+    """Maximal windows of every row of ``diff`` (pairs x elements, the least value of its type for none).
 
     Returns (row, lo, hi, flat elements ascending inside a run, run offsets).
     """
-    d = np.where(diff == MISSING, _FAR, diff)
-    valid = (diff != MISSING).sum(1)
+    none, far = np.iinfo(diff.dtype).min, diff.dtype.type(1 << (8 * diff.dtype.itemsize - 2))
+    d = np.where(diff == none, far, diff)
+    n, m = d.shape
+    # Most pairs have no run: a plain sort and one comparison at distance least - 1 tell.
+    if least <= m:
+        s = np.sort(d, axis=1)
+        live = np.flatnonzero(((s[:, least - 1 :] - s[:, : m - least + 1] <= tol) & (s[:, least - 1 :] < far)).any(1))
+    else:
+        live = np.empty(0, np.int64)
+    d = d[live]
+    valid = (d < far).sum(1)
     order = np.argsort(d, axis=1, kind="stable")
-    s = np.take_along_axis(d, order, 1)
-    n, m = s.shape
+    s = np.take_along_axis(d, order, 1).astype(np.int64)
+    n = len(live)
     size = np.ones((n, m), np.int32)
     for step in range(1, m):
         more = s[:, step:] - s[:, :-step] <= tol
@@ -47,7 +72,7 @@ def pair_runs(diff: np.ndarray, tol: int, least: int):
     owner = np.repeat(np.arange(len(row)), length)
     element = order[row[owner], np.arange(offs[-1]) - offs[owner] + at[owner]]
     element = element[np.lexsort((element, owner))]
-    return row, s[row, at], s[row, stop[row, at] - 1], element, offs
+    return live[row], s[row, at], s[row, stop[row, at] - 1], element, offs
 
 
 def without_nested(sets) -> list[frozenset]:
@@ -129,24 +154,32 @@ def mine_exhaustive(values: np.ndarray, tol: int, min_attrs: int, min_objs: int)
     return set(found)
 
 
-def anchored(x: int, objs: list[int], values: np.ndarray, tol: int, min_attrs: int, min_objs: int) -> list[tuple[list[int], list[int]]]:
+#: Differences of pairs held at a time by :func:`anchored`.
+CHUNK = 4_000_000
+
+
+def anchored(x: int, objs: list[int], values: np.ndarray, tol: int, min_attrs: int, min_objs: int, second: int | None = None) -> list[tuple[list[int], list[int]]]:
     """Maximal blocks whose smallest object is x, from x and all objects that share a run with it.
 
     Every object that could join such a block is among them, so maximality
     is decided here: attribute sets are intersections of the runs of all pairs
-    of the group that x also agrees on, and each is split exactly.
+    of the group that x also agrees on, and each is split exactly.  With
+    ``second``, the branch of a hub: the group is what shares runs with both, and
+    only blocks whose two smallest objects are x and ``second`` are returned.
     """
-    n = len(objs)
+    n, m = values.shape
     if n < min_objs:
         return []
     me = objs.index(x)
+    values = narrow(values)
     i, j = np.triu_indices(n, 1)
-    gone = (values[i] == MISSING) | (values[j] == MISSING)
-    diff = np.where(gone, MISSING, values[i] - values[j])
-    row, _, _, element, offs = pair_runs(diff, tol, min_attrs)
     runs: dict[tuple[int, int], list[frozenset]] = {}
-    for k, r in enumerate(row):
-        runs.setdefault((int(i[r]), int(j[r])), []).append(frozenset(element[offs[k] : offs[k + 1]].tolist()))
+    step = max(1, CHUNK // max(1, m))
+    for lo in range(0, len(i), step):
+        p, q = i[lo : lo + step], j[lo : lo + step]
+        row, _, _, element, offs = pair_runs(difference(values[p], values[q]), tol, min_attrs)
+        for k, r in enumerate(row):
+            runs.setdefault((int(p[r]), int(q[r])), []).append(frozenset(element[offs[k] : offs[k + 1]].tolist()))
     mine = {p: runs.get((min(me, p), max(me, p)), []) for p in range(n) if p != me}
     base = {t for p in mine for t in mine[p]}
     for (p, q), found in runs.items():
@@ -159,8 +192,9 @@ def anchored(x: int, objs: list[int], values: np.ndarray, tol: int, min_attrs: i
         if len(rows) < min_objs:
             continue
         rows.sort()
-        for o in split(values[np.ix_(rows, cols)], tol, min_objs, rows.index(me)):
+        for o in split(values[np.ix_(rows, cols)].astype(np.int64), tol, min_objs, rows.index(me)):
             o = frozenset(rows[k] for k in o)
             if not any(o <= p and t <= q for p, q in blocks):
                 blocks.append((o, t))
-    return [(sorted(objs[k] for k in o), sorted(t)) for o, t in blocks if min(objs[k] for k in o) == x]
+    out = [(sorted(objs[k] for k in o), sorted(t)) for o, t in blocks]
+    return [(o, t) for o, t in out if o[0] == x and (second is None or o[1] == second)]

@@ -91,7 +91,11 @@ def by_closure(runs: DataFrame, matrix: CellMatrix, params: MineParams) -> DataF
     """One exact split per set of the closed family, whose node holds the objects of all pairs with a run over it."""
     family = closure(runs, params)
     sets = runs.select(F.array_sort("attrs").alias("r"), "x", "y")
-    over = family.crossJoin(sets).where(F.size(F.array_except("attrs", "r")) == 0)
+    # A set is sought among the runs that hold its rarest attribute.
+    spread = store.cut(sets.withColumn("e", F.explode("r")), "runs-by-attr")
+    often = spread.groupBy("e").agg(F.count("*").alias("n"))
+    rarest = family.withColumn("e", F.explode("attrs")).join(often, "e").groupBy("attrs").agg(F.min_by("e", F.struct("n", "e")).alias("e"))
+    over = rarest.join(spread, "e").where(F.size(F.array_except("attrs", "r")) == 0)
     nodes = over.select("attrs", F.explode(F.array("x", "y")).alias("obj")).groupBy("attrs").agg(F.array_sort(F.collect_set("obj")).alias("objs")).where(F.size("objs") >= params.min_objs)
     return clean_nodes(nodes, matrix.wide(), params).select("objs", "attrs")
 
@@ -116,14 +120,19 @@ def by_exhaustion(matrix: CellMatrix, params: MineParams) -> DataFrame:
 def drop_covered(blocks: DataFrame, how: str = "both") -> DataFrame:
     """Blocks that no other block contains (``both``), whose objects have no wider attribute set (``attrs``), or distinct blocks (``none``).
 
-    Candidates for containment share the first object and first attribute of
-    the smaller block; the larger is filed under all its cells' objects and attributes.
+    A block is sought among those that hold the object of it that fewest blocks hold; blocks are filed under their
+    objects by key alone, and only candidates meet with their arrays.
     """
     named = blocks.select(F.array_sort("objs").alias("objs"), F.array_sort("attrs").alias("attrs")).distinct()
     if how == "none":
         return named
-    small = named.select("objs", "attrs", F.element_at("objs", 1).alias("o"), F.element_at("attrs", 1).alias("a"))
-    large = named.select(F.col("objs").alias("p"), F.col("attrs").alias("q"), F.explode("objs").alias("o")).select("p", "q", "o", F.explode("q").alias("a"))
+    named = store.cut(named.withColumn("id", F.sha2(F.to_json(F.struct("objs", "attrs")), 256)), "blocks")
+    filed = named.select("id", F.explode("objs").alias("o"))
+    often = filed.groupBy("o").agg(F.count("*").alias("n"))
+    rarest = filed.join(often, "o").groupBy("id").agg(F.min_by("o", F.struct("n", "o")).alias("o"))
+    met = rarest.join(filed.withColumnRenamed("id", "other"), "o").where("id <> other").select("id", "other")
+    both = met.join(named, "id").join(named.select(F.col("id").alias("other"), F.col("objs").alias("p"), F.col("attrs").alias("q")), "other")
     inside = (F.size(F.array_except("objs", "p")) == 0) & (F.size(F.array_except("attrs", "q")) == 0)
     larger = (F.size("p") > F.size("objs")) | (F.size("q") > F.size("attrs")) if how == "both" else (F.size("q") > F.size("attrs"))
-    return small.join(large, (small["o"] == large["o"]) & (small["a"] == large["a"]) & inside & larger, "left_anti").select("objs", "attrs")
+    covered = both.where(inside & larger).select("id").distinct()
+    return named.join(covered, "id", "left_anti").select("objs", "attrs")

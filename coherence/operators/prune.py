@@ -4,53 +4,84 @@ from __future__ import annotations
 
 import time
 
-from pyspark.sql import DataFrame, Observation
+from pyspark.sql import DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from .. import store
 from ..params import MineParams
 
 
-def facts(runs: DataFrame, members: DataFrame) -> DataFrame:
-    """``(x, y, run, a, b, oruns)``: a and b in that attribute run, and the object runs of (a, b) that hold both x and y."""
-    pairs = runs.select("x", "y", "run", F.explode("attrs").alias("a"), "attrs").select("x", "y", "run", "a", F.explode("attrs").alias("b")).where("a < b")
+def facts(runs: DataFrame, members: DataFrame, kind: str = "attr") -> DataFrame:
+    """Attribute pairs a < b inside attribute runs of (x, y) for which an object run of (a, b) holds both x and y.
+
+    ``(x, y, run, a, b)`` for kind ``attr``, and ``(x, y, a, b, oruns)`` with those object runs for kind ``obj``.
+    """
+    keys = ["x", "y", "run"] if kind == "attr" else ["x", "y"]
+    pairs = runs.select(*keys, F.explode("attrs").alias("a"), "attrs").select(*keys, "a", F.explode("attrs").alias("b")).where("a < b")
+    if kind == "obj":
+        pairs = pairs.distinct()
     held = members.groupBy("a", "b", "obj").agg(F.collect_set("run").alias("oruns"))
     px = held.select("a", "b", F.col("obj").alias("x"), F.col("oruns").alias("rx"))
     py = held.select("a", "b", F.col("obj").alias("y"), F.col("oruns").alias("ry"))
     both = pairs.join(px, ["a", "b", "x"]).join(py, ["a", "b", "y"])
-    return both.select("x", "y", "run", "a", "b", F.array_intersect("rx", "ry").alias("oruns")).where(F.size("oruns") > 0)
+    if kind == "attr":
+        return both.where(F.arrays_overlap("rx", "ry")).select("x", "y", "run", "a", "b")
+    return both.select("x", "y", "a", "b", F.array_intersect("rx", "ry").alias("oruns")).where(F.size("oruns") > 0)
 
 
 def prune_attr_runs(runs: DataFrame, members: DataFrame, params: MineParams) -> DataFrame:
-    """Drop an attribute from a run without min_attrs - 1 partner attributes, then short, equal and nested runs."""
+    """``(x, y, run, attrs)``: drop an attribute from a run without min_attrs - 1 partner attributes, then short runs (and nested ones, if asked)."""
     f = facts(runs, members)
     ends = f.select("x", "y", "run", F.explode(F.array(F.struct(F.col("a").alias("a"), F.col("b").alias("b")), F.struct(F.col("b").alias("a"), F.col("a").alias("b")))).alias("e")).select("x", "y", "run", "e.a", "e.b")
-    key = ["x", "y", "run", "a"] if params.scope == "run" else ["x", "y", "a"]
-    supported = ends.groupBy(*key).agg(F.count_distinct("b").alias("n")).where(F.col("n") >= params.min_attrs - 1).drop("n")
-    if params.scope == "all":
-        supported = runs.select("x", "y", "run", F.explode("attrs").alias("a")).join(supported, ["x", "y", "a"], "left_semi")
-    rebuilt = supported.groupBy("x", "y", "run").agg(F.array_sort(F.collect_set("a")).alias("attrs")).where(F.size("attrs") >= params.min_attrs)
-    return _without_nested(rebuilt, ["x", "y"], "attrs")
+    need = params.min_attrs - 1
+    if params.scope == "run":
+        # A partner is one row per run and attribute.
+        supported = ends.groupBy("x", "y", "run", "a").agg(F.count("*").alias("n")).where(F.col("n") >= need).drop("n")
+    else:
+        partners = ends.groupBy("x", "y", "a").agg(F.count_distinct("b").alias("n")).where(F.col("n") >= need).drop("n")
+        supported = runs.select("x", "y", "run", F.explode("attrs").alias("a")).join(partners, ["x", "y", "a"], "left_semi")
+    rebuilt = supported.groupBy("x", "y", "run").agg(F.array_sort(F.collect_list("a")).alias("attrs")).where(F.size("attrs") >= params.min_attrs)
+    if params.nested == "drop":
+        flat = without_nested(rebuilt.select("x", "y", "run", F.explode("attrs").alias("e")), ["x", "y"])
+        rebuilt = flat.groupBy("x", "y", "run").agg(F.array_sort(F.collect_list("e")).alias("attrs"))
+    return rebuilt
+
+
+def without_nested(sets: DataFrame, key: list[str]) -> DataFrame:
+    """``(key, run, e)``: of the sets of one key only those that no other holds; of equal ones the first run.
+
+    A set lies in another where the two share as many elements as it has, so no set is ever an array.
+    """
+    sizes = sets.groupBy(*key, "run").agg(F.count("*").alias("n"), F.min("e").alias("e0"))
+    mates = sets.select(*key, F.col("run").alias("q"), "e")
+    # Only sets that hold its least element can hold a set.
+    near = sizes.join(mates.withColumnRenamed("e", "e0"), [*key, "e0"]).where("q <> run").select(*key, "run", "q")
+    shared = near.join(sets, [*key, "run"]).join(mates, [*key, "q", "e"]).groupBy(*key, "run", "q").agg(F.count("*").alias("c"))
+    counted = shared.join(sizes.select(*key, "run", "n"), [*key, "run"]).join(sizes.select(*key, F.col("run").alias("q"), F.col("n").alias("k")), [*key, "q"])
+    covered = counted.where("c = n and (k > n or q < run)").select(*key, "run").distinct()
+    return sets.join(covered, [*key, "run"], "left_anti")
 
 
-def _without_nested(sets: DataFrame, key: list[str], col: str) -> DataFrame:
-    """Of the sets of one key, only those that no other holds; of equal ones the first run."""
-    grouped = sets.groupBy(*key).agg(F.collect_list(F.struct("run", F.col(col).alias("s"))).alias("all"))
-    lone = F.filter("all", lambda r: ~F.exists("all", lambda q: (F.size(F.array_except(r.s, q.s)) == 0) & ((F.size(q.s) > F.size(r.s)) | (q.run < r.run))))
-    return grouped.select(*key, F.explode(lone).alias("r")).select(*key, F.col("r.run").alias("run"), F.col("r.s").alias(col))
+def prune_obj_runs(runs: DataFrame, members: DataFrame, params: MineParams) -> DataFrame:
+    """``(a, b, run, obj)``: drop an object from a run of (a, b) without min_objs - 1 partners in it that it shares an attribute run over a and b with, then short runs (and nested ones, if asked)."""
+    return _obj_rows(runs, members, params).select("a", "b", "run", "obj")
 
 
-def prune_obj_runs(runs: DataFrame, members: DataFrame, params: MineParams) -> DataFrame:
-    """Drop an object from a run of (a, b) without min_objs - 1 partners in it that it shares an attribute run over a and b with, then short, equal and nested runs."""
-    return _obj_sets(runs, members, params).select("a", "b", "run", F.explode("objs").alias("obj"))
+def _obj_rows(runs: DataFrame, members: DataFrame, params: MineParams) -> DataFrame:
+    """``(a, b, run, obj, k)``, k numbering the objects of a run."""
+    f = facts(runs, members, "obj").select("x", "y", "a", "b", F.explode("oruns").alias("run"))
+    ends = f.select("a", "b", "run", F.explode(F.array("x", "y")).alias("obj"))
+    # A partner is one row per run and object.
+    supported = ends.groupBy("a", "b", "run", "obj").agg(F.count("*").alias("n")).where(F.col("n") >= params.min_objs - 1).select("a", "b", "run", "obj")
+    if params.nested == "drop":
+        supported = without_nested(supported.withColumnRenamed("obj", "e"), ["a", "b"]).withColumnRenamed("e", "obj")
+    return _long_enough(supported, params.min_objs)
 
 
-def _obj_sets(runs: DataFrame, members: DataFrame, params: MineParams) -> DataFrame:
-    f = facts(runs, members).select("x", "y", "a", "b", F.explode("oruns").alias("run")).distinct()
-    ends = f.select("a", "b", "run", F.explode(F.array(F.struct(F.col("x").alias("obj"), F.col("y").alias("p")), F.struct(F.col("y").alias("obj"), F.col("x").alias("p")))).alias("e")).select("a", "b", "run", "e.obj", "e.p")
-    supported = ends.groupBy("a", "b", "run", "obj").agg(F.count_distinct("p").alias("n")).where(F.col("n") >= params.min_objs - 1)
-    rebuilt = supported.groupBy("a", "b", "run").agg(F.array_sort(F.collect_set("obj")).alias("objs")).where(F.size("objs") >= params.min_objs)
-    return _without_nested(rebuilt, ["a", "b"], "objs")
+def _long_enough(members: DataFrame, least: int) -> DataFrame:
+    run = Window.partitionBy("a", "b", "run")
+    counted = members.select("a", "b", "run", "obj", F.count("*").over(run).alias("n"), F.row_number().over(run.orderBy("obj")).alias("k"))
+    return counted.where(F.col("n") >= least).drop("n")
 
 
 def prune(runs: DataFrame, members: DataFrame, params: MineParams, keep_rounds: bool = True):
@@ -58,43 +89,51 @@ def prune(runs: DataFrame, members: DataFrame, params: MineParams, keep_rounds:
 
     Returns (attribute runs, object members, rounds), rounds being rows
     (round, side, runs, members, removed, seconds) with round 0 before pruning.
-    Every round is written to the shared folder, so lineage stays one round deep.
+    Every round is written to the shared folder, so lineage stays one round deep,
+    and the tables of the round before are deleted.  With ``nested='keep'`` the
+    criterion alone prunes: runs that became equal or nested stay, which costs
+    rows but changes neither the attributes and objects left nor the blocks.
     """
     spark = runs.sparkSession
 
-    def keep(df, col, name):
+    def keep(df, name, runs_of, members_of):
         """Written table with its number of runs and of members, counted while it is written."""
         seen = Observation()
-        df = df.observe(seen, F.count("*").alias("n"), F.coalesce(F.sum(F.size(col)), F.lit(0)).alias("m"))
+        df = df.observe(seen, F.coalesce(F.sum(runs_of), F.lit(0)).alias("n"), F.coalesce(F.sum(members_of), F.lit(0)).alias("m"))
         return store.cut(df, name), (int(seen.get["n"]), int(seen.get["m"]))
 
-    spread = lambda df: df.select("a", "b", "run", F.explode("objs").alias("obj"))
-    a, na = keep(runs.select("x", "y", "run", "attrs"), "attrs", "attr-runs")
-    o, no = keep(members.groupBy("a", "b", "run").agg(F.array_sort(F.collect_set("obj")).alias("objs")), "objs", "obj-runs")
+    attr = lambda df: keep(df, "attr-runs", F.lit(1), F.size("attrs"))
+    obj = lambda df: keep(df, "obj-runs", (F.col("k") == 1).cast("long"), F.lit(1))
+    a, na = attr(runs.select("x", "y", "run", "attrs"))
+    o, no = obj(_long_enough(members.select("a", "b", "run", "obj"), 1))
     log = [(0, "attr", *na, 0, 0.0), (0, "obj", *no, 0, 0.0)]
     sides = ["obj", "attr"] if params.start == "obj_pairs" else ["attr", "obj"]
     k = 0
     while params.max_rounds is None or k < params.max_rounds:
         k += 1
         before, old_a, old_o = (na, no), a, o
+        settled = False
         for side in sides:
             began = time.time()
             # With sync 'both' each side sees the other as it was when the round began.
             see_a, see_o = (old_a, old_o) if params.sync == "both" or params.start == "both" else (a, o)
             if side == "attr":
                 was = na
-                a, na = keep(prune_attr_runs(see_a, spread(see_o), params), "attrs", "attr-runs")
+                a, na = attr(prune_attr_runs(see_a, see_o, params))
                 log.append((k, "attr", *na, was[1] - na[1], time.time() - began))
-                if params.sync == "alternate" and params.start == "attr_pairs" and k > 1 and na == was:
-                    break  # the other side saw these very runs already
+                # The other side saw these very runs already.
+                settled = params.sync == "alternate" and params.start == "attr_pairs" and k > 1 and na == was
             else:
                 was = no
-                o, no = keep(_obj_sets(see_a, spread(see_o), params), "objs", "obj-runs")
+                o, no = obj(_obj_rows(see_a, see_o, params))
                 log.append((k, "obj", *no, was[1] - no[1], time.time() - began))
-                if params.sync == "alternate" and params.start == "obj_pairs" and k > 1 and no == was:
-                    break
-        if (na, no) == before:
+                settled = params.sync == "alternate" and params.start == "obj_pairs" and k > 1 and no == was
+            if settled:
+                break
+        for old, new in ((old_a, a), (old_o, o)):
+            if old is not new:
+                store.drop(old)
+        if settled or (na, no) == before:
             break
-    o = spread(o)
     rounds = spark.createDataFrame(log, "round int, side string, runs long, members long, removed long, seconds double")
-    return a, o, rounds
+    return a, o.drop("k"), rounds

@@ -2,9 +2,11 @@
 
 ``window``: pair differences in a range-framed window of width tol; a row is
 the left end of a maximal run when its right end grew over the row before.
-``kernel``: object pairs in blocks of rows, sorted and slid in numpy.
+``kernel``: pairs in blocks of rows (objects) or of columns (attributes), sorted
+and slid in numpy; no difference is ever shuffled.
 ``sharded``: as ``window``, with each pair's differences cut into value ranges
 that overlap by tol, so no task holds all rows of a pair.
+``auto``: the kernel, or for object runs of more objects than KERNEL_OBJS the shards.
 """
 
 from __future__ import annotations
@@ -21,6 +23,9 @@ from . import kernels
 ATTR_RUNS = "x long, y long, run int, lo long, hi long, attrs array<int>"
 #: Rows per block of the pair kernel.
 BLOCK = 256
+#: Objects up to which a task may hold whole columns; and cells of a block of columns.
+KERNEL_OBJS, COLUMN_CELLS = 500_000, 2_000_000
+OBJ_SETS = "a int, b int, run int, lo long, hi long, n long, objs array<long>"
 
 
 def diffs_of_attrs(cells: DataFrame) -> DataFrame:
@@ -82,19 +87,99 @@ def live_diffs(diffs: DataFrame, keys: list[str], tol: int, least: int) -> DataF
     return rows.join(live, [*keys, "bucket"], "left_semi").drop("bucket")
 
 
+def _by_kernel(matrix: CellMatrix, params: MineParams, method: str | None) -> bool:
+    how = method or params.run_method
+    return how == "kernel" or (how == "auto" and matrix.shape[0] <= KERNEL_OBJS)
+
+
 def obj_runs(matrix: CellMatrix, params: MineParams, method: str | None = None, prefilter: bool = True) -> DataFrame:
     """``(a, b, run, lo, hi, n)`` of all attribute pairs."""
+    if _by_kernel(matrix, params, method):
+        return obj_sets(matrix, params).drop("objs")
     diffs = diffs_of_attrs(matrix.cells)
     if prefilter:
         diffs = live_diffs(diffs, ["a", "b"], params.tol, params.min_objs)
-    found = sharded_runs if (method or params.run_method) == "sharded" else window_runs
+    found = window_runs if (method or params.run_method) == "window" else sharded_runs
     return found(diffs, ["a", "b"], params.tol, params.min_objs)
 
 
-def obj_members(matrix: CellMatrix, runs: DataFrame) -> DataFrame:
-    """``(a, b, run, obj)``: interval join of differences and runs of the same pair."""
-    diffs = diffs_of_attrs(matrix.cells)
-    return diffs.join(runs.select("a", "b", "run", "lo", "hi"), ["a", "b"]).where("s between lo and hi").select("a", "b", "run", "obj")
+def in_runs(diffs: DataFrame, runs: DataFrame, keys: list[str], tol: int) -> DataFrame:
+    """Differences with the runs of their pair that hold them: joined on the pair and a bucket of width tol + 1, of which a run meets two at most."""
+    width = F.lit(tol + 1)
+    spread = runs.withColumn("bucket", F.explode(F.array_distinct(F.array(F.floor(F.col("lo") / width), F.floor(F.col("hi") / width)))))
+    return diffs.withColumn("bucket", F.floor(F.col("s") / width)).join(spread, [*keys, "bucket"]).where("s between lo and hi").drop("bucket")
+
+
+def obj_members(matrix: CellMatrix, runs: DataFrame, tol: int | None = None) -> DataFrame:
+    """``(a, b, run, obj)``: the objects of runs that are given."""
+    if tol is None:
+        tol = runs.agg(F.coalesce(F.max(F.col("hi") - F.col("lo")), F.lit(0))).first()[0]
+    found = in_runs(diffs_of_attrs(matrix.cells), runs.select("a", "b", "run", "lo", "hi"), ["a", "b"], tol)
+    return found.select("a", "b", "run", "obj")
+
+
+def run_members(matrix: CellMatrix, params: MineParams, method: str | None = None) -> DataFrame:
+    """``(a, b, run, obj)`` of all object runs."""
+    if _by_kernel(matrix, params, method):
+        return obj_sets(matrix, params).select("a", "b", "run", F.explode("objs").alias("obj"))
+    return obj_members(matrix, obj_runs(matrix, params, method), params.tol)
+
+
+def obj_sets(matrix: CellMatrix, params: MineParams) -> DataFrame:
+    """``(a, b, run, lo, hi, n, objs)`` by the column kernel: attributes are packed into blocks, every pair of blocks is one input row."""
+    n, m, _ = matrix.shape
+    size = max(1, min(BLOCK, COLUMN_CELLS // max(1, n)))
+    ids = matrix.cells.groupBy("attr").agg(F.array_sort(F.collect_list(F.struct("obj", "v"))).alias("col"))
+    packed = ids.groupBy((F.col("attr") / size).cast("int").alias("block")).agg(F.array_sort(F.collect_list(F.struct("attr", "col.obj", "col.v"))).alias("cols"))
+    left = packed.select(F.col("block").alias("i"), F.col("cols").alias("p"))
+    right = packed.select(F.col("block").alias("j"), F.col("cols").alias("q"))
+    tol, least = params.tol, params.min_objs
+
+    def columns(cell):
+        fields = cell.values.flatten()
+        obj, v = fields[1], fields[2]
+        return [(a, obj[k].values.to_numpy(), v[k].values.to_numpy()) for k, a in enumerate(fields[0].to_pylist())]
+
+    def run(batches):
+        for batch in batches:
+            for r in range(batch.num_rows):
+                p, q = columns(batch["p"][r]), columns(batch["q"][r])
+                out, members, held = [], [], 0
+                for a, oa, va in p:
+                    for b, ob, vb in q:
+                        if a >= b:
+                            continue
+                        if len(oa) == len(ob) and np.array_equal(oa, ob):
+                            objs, s = oa, va - vb
+                        else:
+                            objs, at, bt = np.intersect1d(oa, ob, assume_unique=True, return_indices=True)
+                            s = va[at] - vb[bt]
+                        order = np.argsort(s, kind="stable")
+                        t = s[order]
+                        hi = np.searchsorted(t, t + tol, "right")
+                        grown = np.ones(len(t), bool)
+                        grown[1:] = hi[1:] > hi[:-1]
+                        for k, at in enumerate(np.flatnonzero(grown & (hi - np.arange(len(t)) >= least)).tolist(), 1):
+                            out.append((a, b, k, int(t[at]), int(t[hi[at] - 1]), int(hi[at] - at)))
+                            members.append(np.sort(objs[order[at : hi[at]]]))
+                            held += len(members[-1])
+                            if held > COLUMN_CELLS:
+                                yield _sets(out, members)
+                                out, members, held = [], [], 0
+                if out:
+                    yield _sets(out, members)
+
+    spark = matrix.cells.sparkSession
+    many = -(-m // size)
+    parts = max(1, min(many * (many + 1) // 2, 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))))
+    return left.crossJoin(right).where("i <= j").repartition(parts).mapInArrow(run, OBJ_SETS)
+
+
+def _sets(rows, members):
+    a, b, run, lo, hi, n = (np.array(x) for x in zip(*rows))
+    offs = np.concatenate([[0], np.cumsum(n)]).astype(np.int32)
+    lists = pa.ListArray.from_arrays(pa.array(offs), pa.array(np.concatenate(members)))
+    return pa.record_batch([pa.array(a.astype(np.int32)), pa.array(b.astype(np.int32)), pa.array(run.astype(np.int32)), pa.array(lo), pa.array(hi), pa.array(n), lists], names=["a", "b", "run", "lo", "hi", "n", "objs"])
 
 
 def candidate_pairs(members: DataFrame, params: MineParams) -> DataFrame:
@@ -112,11 +197,11 @@ def attr_runs(matrix: CellMatrix, params: MineParams, pairs: DataFrame | None =
         return _kernel_pairs(matrix, params, pairs) if pairs is not None else _kernel_blocks(matrix, params)
     diffs = diffs_of_objs(matrix.cells, pairs)
     found = (sharded_runs if method == "sharded" else window_runs)(diffs, ["x", "y"], params.tol, params.min_attrs)
-    return with_attrs(diffs, found)
+    return with_attrs(diffs, found, params.tol)
 
 
-def with_attrs(diffs: DataFrame, found: DataFrame) -> DataFrame:
-    inside = diffs.join(found, ["x", "y"]).where("s between lo and hi")
+def with_attrs(diffs: DataFrame, found: DataFrame, tol: int) -> DataFrame:
+    inside = in_runs(diffs, found, ["x", "y"], tol)
     return inside.groupBy("x", "y", "run").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.array_sort(F.collect_list("attr")).alias("attrs"))
 
 
@@ -127,7 +212,7 @@ def one_pair(matrix: CellMatrix, first: int, second: int, tol: int, least: int,
     left, right = cells.where(F.col("obj") == first), cells.where(F.col("obj") == second)
     diffs = left.select("attr", F.col("v").alias("p")).join(right.select("attr", F.col("v").alias("q")), "attr").select(
         F.lit(first).cast("long").alias("x"), F.lit(second).cast("long").alias("y"), "attr", (F.col("p") - F.col("q")).alias("s"))
-    return with_attrs(diffs, window_runs(diffs, ["x", "y"], tol, least)).select("run", "lo", "hi", F.col("attrs").alias("members"))
+    return with_attrs(diffs, window_runs(diffs, ["x", "y"], tol, least), tol).select("run", "lo", "hi", F.col("attrs").alias("members"))
 
 
 def pair_spread(matrix: CellMatrix, x: int, y: int, attrs) -> DataFrame:
@@ -157,10 +242,6 @@ def _emit(xs, ys, diff, params):
     return pa.record_batch([pa.array(xs[row]), pa.array(ys[row]), pa.array(run.astype(np.int32)), pa.array(lo), pa.array(hi), attrs], names=["x", "y", "run", "lo", "hi", "attrs"])
 
 
-def _difference(p, q):
-    return np.where((p == kernels.MISSING) | (q == kernels.MISSING), kernels.MISSING, p - q)
-
-
 def _kernel_pairs(matrix, params, pairs):
     wide = matrix.wide()
 
@@ -168,7 +249,7 @@ def _kernel_pairs(matrix, params, pairs):
         for b in batches:
             for lo in range(0, b.num_rows, 20_000):
                 c = b.slice(lo, 20_000)
-                out = _emit(c["x"].to_numpy(), c["y"].to_numpy(), _difference(_dense(c["p"]), _dense(c["q"])), params)
+                out = _emit(c["x"].to_numpy(), c["y"].to_numpy(), kernels.difference(_dense(c["p"]), _dense(c["q"])), params)
                 if out is not None:
                     yield out
 
@@ -177,9 +258,18 @@ def _kernel_pairs(matrix, params, pairs):
 
 
 def _kernel_blocks(matrix, params):
-    """All pairs: rows are packed into blocks, and every pair of blocks is one input row of the kernel."""
+    """Attribute runs of all pairs."""
+    return block_pairs(matrix, lambda x, y, first, second: _emit(x, y, kernels.difference(first, second), params), ATTR_RUNS, params.guards.max_pairs)
+
+
+def block_pairs(matrix: CellMatrix, kernel, schema: str, most: int) -> DataFrame:
+    """``kernel(x ids, y ids, values of x, values of y)`` over all object pairs with x < y.
+
+    Rows are packed into blocks, and every pair of blocks is one input row; the kernel gets slices of a few million
+    values, in 32 bits where they fit, and returns a record batch or None.
+    """
     n, m, _ = matrix.shape
-    if n * n // 2 > params.guards.max_pairs:
+    if n * n // 2 > most:
         raise ValueError(f"{n * n // 2} object pairs exceed guards.max_pairs; pass candidate pairs (runs.candidate_pairs) or use larger least sizes")
     many = max(1, -(-n // BLOCK))
     packed = matrix.wide(m).withColumn("block", F.pmod(F.xxhash64("obj"), F.lit(many))).groupBy("block").agg(F.array_sort(F.collect_list(F.struct("obj", "vals"))).alias("rows"))
@@ -192,7 +282,8 @@ def _kernel_blocks(matrix, params):
             for r in range(b.num_rows):
                 same = b["i"][r].as_py() == b["j"][r].as_py()
                 xo, yo = b["xo"][r].values.to_numpy(), b["yo"][r].values.to_numpy()
-                xv, yv = _dense(b["xv"][r].values), _dense(b["yv"][r].values)
+                both = kernels.narrow(np.concatenate([_dense(b["xv"][r].values), _dense(b["yv"][r].values)]))
+                xv, yv = both[: len(xo)], both[len(xo) :]
                 for lo in range(0, len(xo), step):
                     p, q = np.meshgrid(np.arange(lo, min(len(xo), lo + step)), np.arange(len(yo)), indexing="ij")
                     p, q = p.ravel(), q.ravel()
@@ -204,10 +295,10 @@ def _kernel_blocks(matrix, params):
                     swap = xo[p] > yo[q]
                     u, v = xv[p], yv[q]
                     first, second = np.where(swap[:, None], v, u), np.where(swap[:, None], u, v)
-                    out = _emit(np.minimum(xo[p], yo[q]), np.maximum(xo[p], yo[q]), _difference(first, second), params)
+                    out = kernel(np.minimum(xo[p], yo[q]), np.maximum(xo[p], yo[q]), first, second)
                     if out is not None:
                         yield out
 
     spark = matrix.cells.sparkSession
     parts = max(1, min(many * (many + 1) // 2, 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))))
-    return left.crossJoin(right).where("i <= j").repartition(parts).mapInArrow(run, ATTR_RUNS)
+    return left.crossJoin(right).where("i <= j").repartition(parts).mapInArrow(run, schema)

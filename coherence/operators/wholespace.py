@@ -2,30 +2,61 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.score import block_cells
+from ..matrix import CellMatrix
+from ..params import Guards
+from .runs import block_pairs
 
 
-def _pairs(cells: DataFrame, attrs=None) -> DataFrame:
-    c = cells if attrs is None else cells.where(F.col("attr").isin(list(attrs)))
-    return c.select("attr", F.col("obj").alias("x"), F.col("v").alias("p")).join(c.select("attr", F.col("obj").alias("y"), F.col("v").alias("q")), "attr").where("x < y")
+def _both(first: np.ndarray, second: np.ndarray):
+    """Presence of a cell in both, their number, and the values as floats with 0 for none."""
+    none = np.iinfo(first.dtype).min
+    here = (first != none) & (second != none)
+    return here, here.sum(1), np.where(here, first, 0).astype(float), np.where(here, second, 0).astype(float)
+
+
+def _pairs(cells: DataFrame, attrs, kernel, schema: str) -> DataFrame:
+    m = CellMatrix(cells if attrs is None else cells.where(F.col("attr").isin(list(attrs))))
+    return block_pairs(m, kernel, schema, Guards().max_pairs)
 
 
 def pearson(cells: DataFrame, attrs=None) -> DataFrame:
     """``(x, y, n, r, strength)``: correlation over common attributes and its absolute value; null where a side is constant."""
-    r = _pairs(cells, attrs).groupBy("x", "y").agg(F.count("*").alias("n"), F.corr("p", "q").alias("r"))
-    return r.select("x", "y", "n", F.when(~F.isnan("r"), F.col("r")).alias("r")).withColumn("strength", F.abs("r"))
+
+    def kernel(x, y, first, second):
+        here, n, p, q = _both(first, second)
+        some = n > 0
+        x, y, here, n, p, q = x[some], y[some], here[some], n[some], p[some], q[some]
+        p = np.where(here, p - (p.sum(1) / n)[:, None], 0)
+        q = np.where(here, q - (q.sum(1) / n)[:, None], 0)
+        pp, qq = (p * p).sum(1), (q * q).sum(1)
+        flat = (pp == 0) | (qq == 0)
+        r = (p * q).sum(1) / np.sqrt(np.where(flat, 1, pp * qq))
+        return pa.record_batch([pa.array(x), pa.array(y), pa.array(n.astype(np.int64)), pa.array(r, mask=flat)], names=["x", "y", "n", "r"])
+
+    return _pairs(cells, attrs, kernel, "x long, y long, n long, r double").withColumn("strength", F.abs("r"))
 
 
 def distance(cells: DataFrame, attrs=None) -> DataFrame:
-    """``(x, y, n, euclidean, manhattan, cosine)`` over common attributes."""
-    p, q = F.col("p").cast("double"), F.col("q").cast("double")
-    dot, pp, qq = F.sum(p * q), F.sum(p * p), F.sum(q * q)
-    return _pairs(cells, attrs).groupBy("x", "y").agg(
-        F.count("*").alias("n"), F.sqrt(F.sum((p - q) * (p - q))).alias("euclidean"), F.sum(F.abs(F.col("p") - F.col("q"))).alias("manhattan"),
-        (1 - dot / F.sqrt(F.nullif(pp * qq, F.lit(0.0)))).alias("cosine"))
+    """``(x, y, n, euclidean, manhattan, cosine)`` over common attributes; the cosine is null where a side is all zero."""
+
+    def kernel(x, y, first, second):
+        here, n, p, q = _both(first, second)
+        some = n > 0
+        x, y, n, p, q = x[some], y[some], n[some], p[some], q[some]
+        norm = (p * p).sum(1) * (q * q).sum(1)
+        columns = [
+            pa.array(x), pa.array(y), pa.array(n.astype(np.int64)), pa.array(np.sqrt(((p - q) ** 2).sum(1))), pa.array(np.abs(p - q).sum(1).astype(np.int64)),
+            pa.array(1 - (p * q).sum(1) / np.sqrt(np.where(norm == 0, 1, norm)), mask=norm == 0),
+        ]
+        return pa.record_batch(columns, names=["x", "y", "n", "euclidean", "manhattan", "cosine"])
+
+    return _pairs(cells, attrs, kernel, "x long, y long, n long, euclidean double, manhattan long, cosine double")
 
 
 def close_block(cells: DataFrame, blocks: DataFrame, eps: int) -> DataFrame:

@@ -12,7 +12,8 @@ class Guards:
 
     max_pairs: int = 2_000_000_000
     max_nodes: int = 5_000_000
-    max_group: int = 200_000
+    max_group: int = 5_000
+    hub: int = 2_000
     broadcast_rows: int = 1_000_000
 
 
@@ -27,6 +28,7 @@ class MineParams:
     start: str = "attr_pairs"  # attr_pairs, obj_pairs, both: which side is pruned first
     scope: str = "run"  # run, all: where a partner attribute may lie
     sync: str = "alternate"  # alternate, both: whether sides see each other's latest state
+    nested: str = "keep"  # keep, drop: whether pruning also drops runs that lie in another of their pair
     max_rounds: int | None = None
     cleaning: str = "split"  # split, filter
     carry: str = "original"  # original, cleaned
@@ -40,7 +42,7 @@ class MineParams:
         if self.tol < 0 or self.min_attrs < 2 or self.min_objs < 2:
             raise ValueError("tol must be at least 0, min_attrs and min_objs at least 2")
         for name, allowed in (
-            ("strategy", "anchor closure lattice exhaustive"), ("start", "attr_pairs obj_pairs both"), ("scope", "run all"), ("sync", "alternate both"),
+            ("strategy", "anchor closure lattice exhaustive"), ("start", "attr_pairs obj_pairs both"), ("scope", "run all"), ("sync", "alternate both"), ("nested", "keep drop"),
             ("cleaning", "split filter"), ("carry", "original cleaned"), ("maximal", "both attrs none"), ("axis", "objects attributes auto"),
             ("run_method", "auto window kernel sharded"),
         ):
