@@ -168,11 +168,14 @@ def keep_bitmaps(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") ->
     spark = docs.sparkSession
     order = ["h", "g", "n", "d", "t", "p"]
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    # Range bounds are sampled: from a table, so that texts are hashed once.
+    lines = common.table(_hashed_lines(docs, doc_id, text), "line-hashes")
     flagged = common.table(
-        _hashed_lines(docs, doc_id, text).repartitionByRange(parts, *order).sortWithinPartitions(*order)
+        lines.repartitionByRange(parts, *order).sortWithinPartitions(*order)
         .mapInArrow(common.lean(_repeats), "h long, g long, n boolean, d long, t long, p int, kind byte, part int"),
         "line-repeats",
     )
+    common.release(lines)
     # A doubtful first row is a repeat exactly where the nearest earlier partition that has lines ends with its hash.
     # There is one mark and one such row a partition, so this join is as small as the list of partitions.
     marks = flagged.where(F.col("kind") == _MARK).select(F.col("h").alias("mh"), F.col("g").alias("mg"), F.col("part").alias("mp"))
