@@ -21,7 +21,9 @@ columns change nothing.
 from __future__ import annotations
 
 import base64
+import re
 from dataclasses import dataclass, field
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -35,6 +37,15 @@ PATTERN = r"""'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 
 
+def _latin(pattern: str) -> re.Pattern:
+    """``pattern`` for texts of Latin-1 characters only: the same cuts, with the classes written out, by the faster standard engine."""
+    kind = lambda c: "".join(f"\\x{i:02x}" for i in range(256) if regex.match(c, chr(i)))
+    letter, number, blank = kind(r"\p{L}"), kind(r"\p{N}"), kind(r"\s")
+    for old, new in ((r"[^\s\p{L}\p{N}]", f"[^{blank}{letter}{number}]"), (r"\p{L}", f"[{letter}]"), (r"\p{N}", f"[{number}]"), (r"\S", f"[^{blank}]"), (r"\s", f"[{blank}]")):
+        pattern = pattern.replace(old, new)
+    return re.compile(pattern)
+
+
 class Vocabulary:
     """Ranks of a byte-level vocabulary and the two tokens each token was merged from."""
 
@@ -119,7 +130,7 @@ class Vocabulary:
         key = a << 32 | b
         found = self.known.get(key)
         if found is None:
-            if len(self.known) > 300_000:
+            if len(self.known) > 200_000:
                 self.known.clear()
             found = self.known[key] = self.pair(a, b)
         return found
@@ -143,12 +154,12 @@ class PrefixTable:
     def append(self, more: bytes) -> None:
         """Extend the piece; entries of the earlier prefixes stay."""
         v, last, state, known = self.v, self.last, self.state, self.v.known
-        move, size = v.move.get, v.size
+        move, fits, size, step = v.move.get, v.fits, v.size, v.step
         for i, byte in enumerate(more, len(self.data)):
             after = move(state << 8 | byte)
-            state = v.step(state, byte) if after is None else after
+            state = step(state, byte) if after is None else after
             # Tokens that end here, longest first: only one of them is valid, and it is mostly a long one.
-            for token in v.fits[state]:
+            for token in fits[state]:
                 j = i - size[token]
                 if j < 0:
                     last.append(token)
@@ -168,7 +179,7 @@ class PrefixTable:
         out, i = [], len(self.last)
         while i:
             out.append(self.last[i - 1])
-            i -= len(self.v.tokens[out[-1]])
+            i -= self.v.size[out[-1]]
         return out[::-1]
 
 
@@ -207,37 +218,52 @@ class Encoded:
         return [t for p in self.pieces for t in p]
 
 
-class Encoder:
-    """Encodes and decodes texts; remembers up to ``MEMORY`` pieces."""
+class _Pieces(dict):
+    """Tokens of pieces: an unknown piece is looked for among those remembered before, then encoded."""
 
-    MEMORY = 200_000
-
-    def __init__(self, vocabulary: Vocabulary, pattern: str = PATTERN):
-        self.v, self.pattern, self.known = vocabulary, regex.compile(pattern), {}
+    def __init__(self, vocabulary: Vocabulary, most: int):
+        self.v, self.most, self.before = vocabulary, most, {}
 
-    def piece(self, text: str) -> tuple[int, ...]:
-        found = self.known.get(text)
+    def __missing__(self, text: str) -> tuple[int, ...]:
+        found = self.before.get(text)
         if found is None:
             data = text.encode()
             whole = self.v.rank.get(data)
             found = (whole,) if whole is not None else tuple(PrefixTable(self.v, data).tokens())
-            if len(self.known) >= self.MEMORY:
-                self.known.clear()
-            if len(data) <= 64:
-                self.known[text] = found
+        if len(text) <= 64:
+            if len(self) >= self.most:
+                # Pieces in use come back from here one by one; the others go at the next turn.
+                self.before = dict(self)
+                self.clear()
+            self[text] = found
         return found
 
-    def encode(self, text: str) -> list[int]:
-        known, out = self.known, []
-        for p in self.pattern.findall(text):
-            t = known.get(p)
-            out += t if t is not None else self.piece(p)
-        return out
 
-    def forget(self) -> None:
-        """Drop remembered pieces and pairs, so that an idle worker holds the vocabulary alone."""
-        self.known.clear()
-        self.v.known.clear()
+class Encoder:
+    """Encodes and decodes texts; remembers up to twice ``MEMORY`` pieces, over all partitions that a worker serves."""
+
+    MEMORY = 150_000
+
+    def __init__(self, vocabulary: Vocabulary, pattern: str = PATTERN):
+        self.v, self.pattern, self.known = vocabulary, regex.compile(pattern), _Pieces(vocabulary, self.MEMORY)
+        self.latin = _latin(pattern) if pattern == PATTERN else None
+
+    def piece(self, text: str) -> tuple[int, ...]:
+        return self.known[text]
+
+    def cut(self, text: str) -> list[str]:
+        """The pieces of a text."""
+        if self.latin is not None:
+            try:
+                text.encode("latin-1")
+            except UnicodeEncodeError:
+                pass
+            else:
+                return self.latin.findall(text)
+        return self.pattern.findall(text)
+
+    def encode(self, text: str) -> list[int]:
+        return list(chain.from_iterable(map(self.known.__getitem__, self.cut(text))))
 
     def decode(self, tokens) -> bytes:
         return b"".join(map(self.v.tokens.__getitem__, tokens))
@@ -275,8 +301,6 @@ def _encode(path):
                 lists = pa.ListArray.from_arrays(pa.array(offs), pa.array(np.concatenate(ids)), mask=pa.array(missing))
                 yield pa.record_batch([c["doc_id"], pa.array(sizes, pa.int32()), lists, pa.array(ok, pa.bool_())], names=["doc_id", "n_tokens", "tokens", "round_trip"])
 
-        enc.forget()
-
     return run
 
 
