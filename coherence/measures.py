@@ -30,6 +30,25 @@ def growth(sizes: list[float], seconds: list[float]) -> float:
     return sum((a - mx) * (b - my) for a, b in zip(x, y)) / sum((a - mx) ** 2 for a in x)
 
 
+def counters(spark, make: Callable[[], object]) -> dict:
+    """Tasks, failed tasks, bytes shuffled and bytes spilled by the stages that ``make()`` ran, from Spark's own status store."""
+    sc = spark.sparkContext._jsc.sc()
+
+    def stages():
+        sc.listenerBus().waitUntilEmpty()
+        none = spark.sparkContext._gateway.new_array(spark.sparkContext._jvm.double, 0)
+        found = sc.statusStore().stageList(None, False, False, none, None)
+        return {(s.stageId(), s.attemptId()): s for s in (found.apply(i) for i in range(found.size()))}
+
+    before = set(stages())
+    make()
+    ran = [s for k, s in stages().items() if k not in before]
+    return {
+        "stages": len(ran), "tasks": sum(s.numCompleteTasks() for s in ran), "failed_tasks": sum(s.numFailedTasks() for s in ran),
+        "shuffle_bytes": sum(s.shuffleWriteBytes() for s in ran), "spill_bytes": sum(s.diskBytesSpilled() for s in ran),
+    }
+
+
 def run_stats(runs: DataFrame, members: DataFrame) -> DataFrame:
     """``(side, pairs, runs, members)`` of attribute and object runs."""
     a = runs.agg(F.lit("attr").alias("side"), F.count_distinct("x", "y").alias("pairs"), F.count("*").alias("runs"), F.coalesce(F.sum(F.size("attrs")), F.lit(0)).alias("members"))

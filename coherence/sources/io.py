@@ -18,8 +18,9 @@ def read_cells(spark: SparkSession, path: str, fmt: str) -> DataFrame:
     return reader.option("header", True).load(path) if fmt == "csv" else reader.load(path)
 
 
-def load_stream(spark: SparkSession, path: str, glob: str = "events.parquet", time: str = "ts") -> DataFrame:
-    """A file stream of a table; its time column becomes a timestamp, as watermarks need one."""
+def load_stream(spark: SparkSession, path: str, glob: str = "events.parquet", time: str = "ts", files: int | None = None) -> DataFrame:
+    """A file stream of a table, ``files`` of them a batch; its time column becomes a timestamp, as watermarks need one."""
     schema = spark.read.parquet(f"{path}/{glob}").schema
-    rows = spark.readStream.schema(schema).option("pathGlobFilter", glob).parquet(path)
+    reader = spark.readStream.schema(schema).option("pathGlobFilter", glob)
+    rows = (reader if files is None else reader.option("maxFilesPerTrigger", files)).parquet(path)
     return rows.withColumn(time, F.col(time).cast("timestamp"))

@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .. import store
 from ..matrix import CellMatrix
 from .io import load
 
@@ -100,15 +101,25 @@ def conv_turn(spark, sf):
     return CellMatrix.of(rows)
 
 
+def dense_ids(rows: DataFrame, key: str) -> DataFrame:
+    """``(key, obj)``: the place of every distinct key in order, from 0; ranges of keys are numbered apart and then put after one another."""
+    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    keys = store.cut(rows.select(key).distinct().repartitionByRange(parts, key).withColumn("part", F.spark_partition_id()), "keys")
+    before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    # One row a range.
+    start = keys.groupBy("part").agg(F.count("*").alias("n")).select("part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("start"))
+    return keys.join(F.broadcast(start), "part").select(key, (F.row_number().over(Window.partitionBy("part").orderBy(key)) - 1 + F.col("start")).alias("obj"))
+
+
 TAGS = ("p", "a", "div", "li", "h1", "b")
 
 
 def host_tag(spark, sf):
     host = F.regexp_extract("url", r"^[^/]*//([^/]+)", 1)
     pages = load(spark, sf, "pages").select(host.alias("host"), "html")
-    ids = pages.select("host").distinct().withColumn("obj", F.expr("row_number() over (order by host) - 1"))
+    ids = dense_ids(pages, "host")
     opened = F.array(*[F.struct(F.lit(i).alias("attr"), ((F.length("html") - F.length(F.replace("html", F.lit(f"<{t}>"), F.lit("")))) / (len(t) + 2)).cast("long").alias("n")) for i, t in enumerate(TAGS)])
-    rows = pages.join(F.broadcast(ids), "host").select("obj", F.explode(opened).alias("c")).groupBy("obj", "c.attr").agg(F.sum("c.n").alias("n")).where("n > 0")
+    rows = pages.join(ids, "host").select("obj", F.explode(opened).alias("c")).groupBy("obj", "c.attr").agg(F.sum("c.n").alias("n")).where("n > 0")
     return CellMatrix.of(rows.select("obj", "attr", F.floor(F.ln("n") * 10000).alias("v")), scale=10_000)
 
 

@@ -39,9 +39,11 @@ def drop(df: DataFrame) -> None:
             path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
-def write_runs(df: DataFrame, table: str, keys: list[str], buckets: int = 64) -> None:
-    """Run store: a table bucketed and sorted by its pair key, so later joins on it need no shuffle."""
-    df.write.mode("overwrite").bucketBy(buckets, *keys).sortBy(*keys).format("parquet").saveAsTable(table)
+def write_runs(df: DataFrame, table: str, keys: list[str], buckets: int = 64) -> DataFrame:
+    """Run store: a table in the shared folder, bucketed and sorted by its pair key, so later joins on it need no shuffle."""
+    at = f"{shared_root(df.sparkSession)}/{table}-{uuid.uuid4().hex}"
+    df.write.mode("overwrite").bucketBy(buckets, *keys).sortBy(*keys).format("parquet").option("path", at).saveAsTable(table)
+    return df.sparkSession.table(table)
 
 
 def write_blocks(blocks: DataFrame, path: str) -> None:

@@ -5,9 +5,11 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from .catalog import _BINS, _m, _attr_runs_sql, _obj_members_sql, _obj_runs_sql, _D_ATTR, _text, params  # noqa: F401
+from . import store
+from .catalog import _attr_runs_sql, _m, _mine_sql, _obj_members_sql, _text, params
 from .functions import udfs
 from .operators import runs
+from .params import MineParams
 from .sources import workloads as W
 from .sources.io import load
 from .streaming import stream
@@ -25,11 +27,7 @@ def scan_prune(spark, sf):
 
 
 def array_source(spark, sf):
-    return load(spark, sf, "embeddings").select("vec_id", F.posexplode("embedding").alias("pos", "e")).where("pos < 4").select("vec_id", "pos", F.floor(F.col("e").cast("double") * 10000).alias("v"))
-
-
-def array_source_all(spark, sf):
-    """array_source over every position."""
+    """Every position of every vector as a row."""
     return load(spark, sf, "embeddings").select("vec_id", F.posexplode("embedding").alias("pos", "e")).select("vec_id", "pos", F.floor(F.col("e").cast("double") * 10000).alias("v"))
 
 
@@ -46,7 +44,7 @@ def project_ticks(spark, sf):
 
 
 def filter_predicates(spark, sf):
-    x = load(spark, sf, "lineitem").join(F.broadcast(load(spark, sf, "part")), F.col("l_partkey") == F.col("p_partkey"))
+    x = load(spark, sf, "lineitem").join(load(spark, sf, "part"), F.col("l_partkey") == F.col("p_partkey"))
     return x.where(F.col("l_quantity").between(10, 20) & F.col("l_returnflag").isin("A", "R") & F.col("p_brand").like("Brand#1%") & F.col("p_brand").rlike("[0-9]$") & F.col("l_shipdate").isNotNull() & F.col("l_linestatus").eqNullSafe("F")).select("l_orderkey", "l_linenumber", "p_brand")
 
 
@@ -67,12 +65,12 @@ def shuffle_hash_join(spark, sf):
 
 
 def band_pairs(spark, sf):
-    """Object pairs within tol on attribute 0: neighbouring buckets of width tol joined by key, then the exact test."""
+    """Object pairs within tol on each attribute: neighbouring buckets of width tol joined by key, then the exact test."""
     tol = 3000
-    c = W.nation_priority(spark, sf).cells.where("attr = 0")
-    left = c.select(F.col("obj").alias("x"), F.col("v").alias("p"), F.floor(F.col("v") / tol).alias("k"))
-    right = c.select(F.col("obj").alias("y"), F.col("v").alias("q"), F.explode(F.array(*[F.floor(F.col("v") / tol) + d for d in (-1, 0, 1)])).alias("k"))
-    return left.join(right, "k").where(F.abs(F.col("p") - F.col("q")) <= tol).where("x < y").select("x", "y")
+    c = W.nation_priority(spark, sf).cells
+    left = c.select("attr", F.col("obj").alias("x"), F.col("v").alias("p"), F.floor(F.col("v") / tol).alias("k"))
+    right = c.select("attr", F.col("obj").alias("y"), F.col("v").alias("q"), F.explode(F.array(*[F.floor(F.col("v") / tol) + d for d in (-1, 0, 1)])).alias("k"))
+    return left.join(right, ["attr", "k"]).where(F.abs(F.col("p") - F.col("q")) <= tol).where("x < y").select("attr", "x", "y")
 
 
 def asof_value(spark, sf):
@@ -85,13 +83,7 @@ def asof_value(spark, sf):
 
 
 def cross_probe(spark, sf):
-    c = W.user_type(spark, sf).cells
-    probe = c.where("obj = 1").select(F.col("attr").alias("pa"), F.col("v").alias("pv"))
-    return c.crossJoin(F.broadcast(probe)).where("attr = pa and obj <> 1").groupBy("obj").agg((F.max(F.col("v") - F.col("pv")) - F.min(F.col("v") - F.col("pv"))).alias("spread"))
-
-
-def cross_probe_all(spark, sf):
-    """cross_probe with every user as the probe."""
+    """Spread of every user against every other as the probe."""
     c = W.user_type(spark, sf).cells
     probe = c.select(F.col("obj").alias("probe"), "attr", F.col("v").alias("pv"))
     d = F.col("v") - F.col("pv")
@@ -136,9 +128,10 @@ def agg_filter_case(spark, sf):
 
 
 def agg_corr(spark, sf):
+    """Correlation of every two attributes over the objects that have both."""
     c = W.user_type(spark, sf).cells
-    both = c.where("attr = 0").select("obj", F.col("v").alias("p")).join(c.where("attr = 1").select("obj", F.col("v").alias("q")), "obj")
-    return both.agg(F.round(F.corr("p", "q"), 9).alias("r"), F.round(F.stddev("p"), 6).alias("sd"), F.round(F.covar_pop("p", "q"), 4).alias("cov"))
+    both = c.select("obj", F.col("attr").alias("a"), F.col("v").alias("p")).join(c.select("obj", F.col("attr").alias("b"), F.col("v").alias("q")), "obj").where("a < b")
+    return both.groupBy("a", "b").agg(F.round(F.corr("p", "q"), 9).alias("r"), F.round(F.stddev("p"), 6).alias("sd"), F.round(F.covar_pop("p", "q"), 4).alias("cov"))
 
 
 def _named(spark, sf):
@@ -196,12 +189,7 @@ def win_means(spark, sf):
 
 
 def sort_diffs(spark, sf):
-    d = runs.diffs_of_objs(W.nation_year(spark, sf).cells.where("obj in (1, 2)"))
-    return d.withColumn("k", F.row_number().over(Window.partitionBy("x", "y").orderBy("s", "attr"))).orderBy("x", "y", "k")
-
-
-def sort_diffs_all(spark, sf):
-    """sort_diffs over every pair of objects."""
+    """Differences of every pair of objects in order."""
     d = runs.diffs_of_objs(W.nation_year(spark, sf).cells)
     return d.withColumn("k", F.row_number().over(Window.partitionBy("x", "y").orderBy("s", "attr"))).orderBy("x", "y", "k")
 
@@ -278,10 +266,6 @@ def json_props(spark, sf):
 
 
 def turn_lengths(spark, sf):
-    return load(spark, sf, "conversations").groupBy("conv_id").pivot("turn", [0, 1, 2]).agg(F.sum(F.length("text"))).select("conv_id", *[F.col(str(i)).alias(f"t{i}") for i in range(3)])
-
-
-def turn_lengths_all(spark, sf):
     """Text length of every turn of a conversation, turns as rows."""
     return load(spark, sf, "conversations").groupBy("conv_id", "turn").agg(F.sum(F.length("text")).alias("n"))
 
@@ -314,7 +298,39 @@ def stream_dedup(spark, sf):
 
 
 def stream_state(spark, sf):
-    return stream.drained(stream.cell_means(_events(spark, sf)), "state", "update")
+    return stream.drained(stream.cell_means(_events(spark, sf)), "state", "update", ["obj", "event_type"])
+
+
+def stream_late(spark, sf):
+    """Hourly sums when events come in three parts: of the last part, rows of windows that the watermark has closed are dropped."""
+    at = stream.arrivals(load(spark, sf, "events"), 3)
+    rows = stream.events(spark, at, glob="*.parquet", files=1)
+    return stream.drained(stream.tumbling(rows), "late").select("obj", F.col("start").cast("string").alias("start"), "v")
+
+
+def stream_static(spark, sf):
+    return stream.drained(stream.named(_events(spark, sf), load(spark, sf, "customer")), "static")
+
+
+def _types(spark, sf):
+    return [r.event_type for r in load(spark, sf, "events").select("event_type").distinct().orderBy("event_type").collect()]
+
+
+STREAM = (2000, 4, 3)
+
+
+def stream_mine(spark, sf):
+    """Blocks of the sums per user and event type, mined again with every batch of the stream."""
+    at = stream.arrivals(load(spark, sf, "events"), 2)
+    found = stream.remined(stream.events(spark, at, glob="*.parquet", files=1), MineParams(*STREAM), _types(spark, sf)).blocks
+    return found.select(_text("objs").alias("objs"), _text("attrs").alias("attrs"), "n_objs", "n_attrs")
+
+
+def sink_roundtrip(spark, sf):
+    """Attribute runs through the bucketed run store, read back and joined with themselves on the pair key."""
+    t = store.write_runs(runs.attr_runs(W.nation_year(spark, sf), params(NY)).select("x", "y", "run", F.size("attrs").alias("n")), "coherence_attr_runs", ["x", "y"], 8)
+    most = t.groupBy("x", "y").agg(F.max("n").alias("longest"))
+    return t.join(most, ["x", "y"])
 
 
 def stream_join(spark, sf):
@@ -333,14 +349,7 @@ def udf_agg(spark, sf):
 
 
 def udtf_runs(spark, sf):
-    udfs.register(spark)
-    d = runs.diffs_of_objs(W.nation_year(spark, sf).cells.where("obj < 8"))
-    d.groupBy("x", "y").agg(F.collect_list("s").alias("s"), F.collect_list("attr").alias("k")).createOrReplaceTempView("diffs_v")
-    return spark.sql("select x, y, r.run, r.lo, r.hi, array_join(r.members, ',') as attrs from diffs_v, lateral runs_of(s, k, 500, 4) r")
-
-
-def udtf_runs_all(spark, sf):
-    """udtf_runs over every pair of objects."""
+    """Runs of every pair of objects by the table function."""
     udfs.register(spark)
     d = runs.diffs_of_objs(W.nation_year(spark, sf).cells)
     d.groupBy("x", "y").agg(F.collect_list("s").alias("s"), F.collect_list("attr").alias("k")).createOrReplaceTempView("all_diffs_v")
@@ -360,8 +369,7 @@ _LIST = "list_transform(string_split({}, ','), lambda x: CAST(x AS INT))"
 
 PAIRS = {
     "scan_prune": (scan_prune, "SELECT l_orderkey, l_linenumber, l_quantity FROM lineitem WHERE l_quantity >= 49 AND l_returnflag = 'R'"),
-    "array_source": (array_source, "SELECT vec_id, CAST(i AS INT) AS pos, CAST(floor(CAST(embedding[i + 1] AS DOUBLE) * 10000) AS BIGINT) AS v FROM embeddings, range(4) r(i)"),
-    "array_source_all": (array_source_all, "SELECT vec_id, CAST(generate_subscripts(embedding, 1) - 1 AS INT) AS pos, CAST(floor(CAST(unnest(embedding) AS DOUBLE) * 10000) AS BIGINT) AS v FROM embeddings"),
+    "array_source": (array_source, "SELECT vec_id, CAST(generate_subscripts(embedding, 1) - 1 AS INT) AS pos, CAST(floor(CAST(unnest(embedding) AS DOUBLE) * 10000) AS BIGINT) AS v FROM embeddings"),
     "long_to_wide": (long_to_wide, f"{_WT} SELECT obj, " + ", ".join(f"max(v) FILTER (attr = {i}) AS a{i}" for i in range(5)) + " FROM m GROUP BY obj"),
     "wide_to_long": (wide_to_long, f"{_WT} SELECT obj, attr, v FROM m"),
     "project_ticks": (project_ticks, "SELECT o_orderkey, CAST(floor(o_totalprice / 10) AS BIGINT) AS ticks, CASE WHEN o_totalprice > 200000 THEN 'high' ELSE 'low' END AS band FROM orders"),
@@ -369,12 +377,11 @@ PAIRS = {
     "names_join": (names_join, f"WITH {_m(NY)} SELECT obj, attr, v, n_name, r_name FROM m JOIN nation ON obj = n_nationkey JOIN region ON n_regionkey = r_regionkey"),
     "smj_runs": (smj_runs, f"SELECT a, b, run, count(*) AS members, count(*) AS n FROM ({_obj_members_sql(NY)}) GROUP BY a, b, run"),
     "shuffle_hash_join": (shuffle_hash_join, "SELECT o_custkey, CAST(sum(CAST(round(l_quantity * 100) AS BIGINT)) AS BIGINT) AS w FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY o_custkey"),
-    "band_pairs": (band_pairs, f"WITH {_m('nation_priority')} SELECT p.obj AS x, q.obj AS y FROM m p JOIN m q ON p.attr = 0 AND q.attr = 0 AND p.obj < q.obj AND abs(p.v - q.v) <= 3000"),
+    "band_pairs": (band_pairs, f"WITH {_m('nation_priority')} SELECT p.attr, p.obj AS x, q.obj AS y FROM m p JOIN m q ON p.attr = q.attr AND p.obj < q.obj AND abs(p.v - q.v) <= 3000"),
     "members_in_interval": (lambda spark, sf: runs.obj_members(W.nation_year(spark, sf), runs.obj_runs(W.nation_year(spark, sf), params(NY), prefilter=False)), _obj_members_sql(NY)),
     "asof_value": (asof_value, """WITH e AS (SELECT user_id, ts, event_id, CAST(round(value * 100) AS BIGINT) AS w FROM events), edges AS (SELECT * FROM (SELECT DISTINCT date_trunc('day', ts) AS t FROM e), (SELECT DISTINCT user_id FROM e))
       SELECT g.user_id, CAST(CAST(g.t AS DATE) AS VARCHAR) AS day, arg_max(e.w, (e.ts, e.event_id)) AS w FROM edges g JOIN e ON e.user_id = g.user_id AND e.ts < g.t GROUP BY ALL"""),
-    "cross_probe": (cross_probe, f"{_WT} SELECT p.obj, max(p.v - q.v) - min(p.v - q.v) AS spread FROM m p JOIN m q ON p.attr = q.attr AND q.obj = 1 AND p.obj <> 1 GROUP BY p.obj"),
-    "cross_probe_all": (cross_probe_all, f"{_WT} SELECT q.obj AS probe, p.obj, max(p.v - q.v) - min(p.v - q.v) AS spread FROM m p JOIN m q ON p.attr = q.attr AND p.obj <> q.obj GROUP BY p.obj, q.obj"),
+    "cross_probe": (cross_probe, f"{_WT} SELECT q.obj AS probe, p.obj, max(p.v - q.v) - min(p.v - q.v) AS spread FROM m p JOIN m q ON p.attr = q.attr AND p.obj <> q.obj GROUP BY p.obj, q.obj"),
     "semi_survivors": (semi_survivors, f"WITH {_AR} SELECT x, y, run FROM s WHERE EXISTS (SELECT 1 FROM s o WHERE o.x = s.x AND o.y = s.y AND o.size >= 5)"),
     "anti_covered": (anti_covered, f"WITH {_AR} SELECT x, y, run FROM s WHERE NOT EXISTS (SELECT 1 FROM s o WHERE o.x = s.x AND o.y = s.y AND o.size >= 5)"),
     "lateral_longest": (lateral_longest, f"WITH {_AR}, k AS (SELECT x, y, size, lo, row_number() OVER (PARTITION BY x, y ORDER BY size DESC, lo) AS k FROM s) SELECT x, y, CAST(size AS INT) AS n, lo FROM k WHERE k = 1"),
@@ -383,7 +390,7 @@ PAIRS = {
     "agg_distinct": (agg_distinct, "SELECT l_returnflag, count(DISTINCT (l_suppkey, l_partkey)) AS pairs, count(DISTINCT l_suppkey) AS suppliers FROM lineitem GROUP BY l_returnflag"),
     "agg_approx": (agg_approx, None),
     "agg_filter_case": (agg_filter_case, "SELECT user_id, count(*) FILTER (value > 50) AS big, CAST(count(*) FILTER (event_type = 'click') AS BIGINT) AS clicks, arg_max(event_id, (value, event_id)) AS top, bool_and(value >= 0) AS positive FROM events GROUP BY user_id"),
-    "agg_corr": (agg_corr, f"{_WT} SELECT round(corr(p.v, q.v), 9) AS r, round(stddev(p.v), 6) AS sd, round(covar_pop(p.v, q.v), 4) AS cov FROM m p JOIN m q ON p.obj = q.obj AND p.attr = 0 AND q.attr = 1"),
+    "agg_corr": (agg_corr, f"{_WT} SELECT p.attr AS a, q.attr AS b, round(corr(p.v, q.v), 9) AS r, round(stddev(p.v), 6) AS sd, round(covar_pop(p.v, q.v), 4) AS cov FROM m p JOIN m q ON p.obj = q.obj AND p.attr < q.attr GROUP BY ALL"),
     "agg_rollup": (agg_rollup, f"{_NAMED} SELECT r_name, n_name, CAST(sum(v) AS BIGINT) AS v, count(*) AS n FROM z GROUP BY ROLLUP (r_name, n_name)"),
     "agg_cube": (agg_cube, f"{_NAMED} SELECT r_name, attr, CAST(sum(v) AS BIGINT) AS v, count(*) AS n FROM z GROUP BY CUBE (r_name, attr)"),
     "agg_sets": (agg_sets, f"{_NAMED} SELECT r_name, attr, CAST(sum(v) AS BIGINT) AS v, CAST(grouping(r_name, attr) AS INT) AS g FROM z GROUP BY GROUPING SETS ((r_name), (attr), ())"),
@@ -395,8 +402,7 @@ PAIRS = {
     "win_rows": (win_rows, """SELECT event_id, CAST(sum(w) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS moving, first_value(w) OVER g AS first, last_value(w) OVER g AS last, nth_value(w, 2) OVER g AS second
       FROM (SELECT *, CAST(round(value * 100) AS BIGINT) AS w FROM events) WINDOW g AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)"""),
     "win_means": (win_means, f"WITH {_m('brand_flag')} SELECT obj, attr, round(avg(v) OVER (PARTITION BY obj), 6) AS by_obj, round(avg(v) OVER (PARTITION BY attr), 6) AS by_attr, round(avg(v) OVER (), 6) AS overall FROM m"),
-    "sort_diffs": (sort_diffs, f"WITH {_m(NY)} SELECT p.obj AS x, q.obj AS y, p.attr, p.v - q.v AS s, CAST(row_number() OVER (ORDER BY p.v - q.v, p.attr) AS INT) AS k FROM m p JOIN m q ON p.attr = q.attr AND p.obj = 1 AND q.obj = 2"),
-    "sort_diffs_all": (sort_diffs_all, f"WITH {_m(NY)} SELECT p.obj AS x, q.obj AS y, p.attr, p.v - q.v AS s, CAST(row_number() OVER (PARTITION BY p.obj, q.obj ORDER BY p.v - q.v, p.attr) AS INT) AS k FROM m p JOIN m q ON p.attr = q.attr AND p.obj < q.obj"),
+    "sort_diffs": (sort_diffs, f"WITH {_m(NY)} SELECT p.obj AS x, q.obj AS y, p.attr, p.v - q.v AS s, CAST(row_number() OVER (PARTITION BY p.obj, q.obj ORDER BY p.v - q.v, p.attr) AS INT) AS k FROM m p JOIN m q ON p.attr = q.attr AND p.obj < q.obj"),
     "topk_runs": (topk_runs, f"WITH {_AR} SELECT x, y, run, CAST(size AS INT) AS n FROM s ORDER BY n DESC, x, y, run LIMIT 10"),
     "topk_per_group": (topk_per_group, f"WITH {_m('nation_priority')} SELECT * FROM (SELECT obj, attr, v, CAST(row_number() OVER (PARTITION BY attr ORDER BY v DESC, obj) AS INT) AS k FROM m) WHERE k <= 3"),
     "set_union": (set_union, f"WITH {_AR} SELECT x, y FROM s WHERE size >= 5 UNION ALL SELECT x, y FROM s"),
@@ -414,8 +420,7 @@ PAIRS = {
       CAST(list_sum(list_transform(range(1, len(v) + 1), lambda i: v[i] * i)) AS BIGINT) AS weighted, list_max(v) AS top, v[2] AS second FROM e"""),
     "map_diff": (map_diff, f"WITH {_m('customer_brand')} SELECT p.obj, p.attr, p.v - q.v AS s FROM m p JOIN m q ON q.obj = p.obj + 1 AND p.attr = q.attr"),
     "json_props": (json_props, "SELECT event_id, CAST(props->>'$.k' AS BIGINT) AS k, CAST(props->>'$.k' AS BIGINT) AS t, CAST(props->>'$.k' AS BIGINT) AS w FROM events"),
-    "turn_lengths": (turn_lengths, "SELECT conv_id, " + ", ".join(f"CAST(sum(length(text)) FILTER (turn = {i}) AS BIGINT) AS t{i}" for i in range(3)) + " FROM conversations GROUP BY conv_id"),
-    "turn_lengths_all": (turn_lengths_all, "SELECT conv_id, turn, CAST(sum(length(text)) AS BIGINT) AS n FROM conversations GROUP BY conv_id, turn"),
+    "turn_lengths": (turn_lengths, "SELECT conv_id, turn, CAST(sum(length(text)) AS BIGINT) AS n FROM conversations GROUP BY conv_id, turn"),
     "benchmark_letters": (benchmark_letters, "SELECT kind, id, CAST(length(lower(text)) - length(replace(lower(text), 'e', '')) AS INT) AS e FROM (SELECT 'd' AS kind, doc_id AS id, text FROM documents UNION ALL SELECT 'b', item_id, text FROM benchmark)"),
     "stream_tumbling": (stream_tumbling, "SELECT user_id AS obj, strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS start, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS v FROM events GROUP BY ALL"),
     "stream_sliding": (stream_sliding, "SELECT event_type, strftime(date_trunc('hour', ts) - INTERVAL 1 HOUR * d.d, '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM events, (SELECT unnest([0, 1]) AS d) d GROUP BY ALL"),
@@ -423,11 +428,15 @@ PAIRS = {
       SELECT user_id, regexp_replace(strftime(min(ts), '%Y-%m-%d %H:%M:%S.%f'), '\\.?0*$', '') AS start, count(*) AS n FROM k GROUP BY user_id, k"""),
     "stream_dedup": (stream_dedup, "SELECT DISTINCT event_id, user_id FROM events"),
     "stream_state": (stream_state, "SELECT user_id AS obj, event_type, count(*) AS n, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS total FROM events GROUP BY ALL"),
+    "stream_late": (stream_late, """WITH e AS (SELECT user_id, ts, event_id % 3 AS part, date_trunc('hour', ts) AS h, CAST(round(value * 100) AS BIGINT) AS w FROM events), k AS (SELECT max(ts) FILTER (part = 0) - INTERVAL 1 HOUR AS closed, max(ts) - INTERVAL 1 HOUR AS ended FROM e)
+      SELECT user_id AS obj, strftime(h, '%Y-%m-%d %H:%M:%S') AS start, CAST(sum(w) AS BIGINT) AS v FROM e, k WHERE (part < 2 OR h + INTERVAL 1 HOUR > closed) AND h + INTERVAL 1 HOUR <= ended GROUP BY user_id, h"""),
+    "stream_static": (stream_static, "SELECT event_id, user_id, c_nationkey AS nation FROM events JOIN customer ON user_id = c_custkey"),
+    "stream_mine": (stream_mine, _mine_sql("SELECT user_id AS obj, CAST(t AS INT) AS attr, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS v FROM (SELECT *, dense_rank() OVER (ORDER BY event_type) - 1 AS t FROM events) GROUP BY ALL", *STREAM, 5)),
+    "sink_roundtrip": (sink_roundtrip, f"WITH {_AR} SELECT x, y, run, CAST(size AS INT) AS n, CAST(max(size) OVER (PARTITION BY x, y) AS INT) AS longest FROM s"),
     "stream_join": (stream_join, "SELECT p.user_id, p.event_id AS first_id, q.event_id AS then_id FROM events p JOIN events q ON p.user_id = q.user_id AND p.event_type = 'view' AND q.event_type = 'purchase' AND q.ts BETWEEN p.ts AND p.ts + INTERVAL 1 HOUR"),
     "udf_scalar": (udf_scalar, f"{_WT} SELECT p.obj AS x, q.obj AS y, max(p.v - q.v) - min(p.v - q.v) AS spread FROM m p JOIN m q ON q.obj = p.obj + 1 AND p.attr = q.attr GROUP BY ALL"),
     "udf_agg": (udf_agg, f"{_WT} SELECT attr, max(v) - min(v) AS spread FROM m GROUP BY attr"),
-    "udtf_runs": (udtf_runs, f"SELECT * FROM ({_attr_runs_sql(NY)}) WHERE x < 8 AND y < 8"),
-    "udtf_runs_all": (udtf_runs_all, _attr_runs_sql(NY)),
+    "udtf_runs": (udtf_runs, _attr_runs_sql(NY)),
     "sql_surface": (sql_surface, f"""{_WT}, j AS (SELECT p.obj AS x, q.obj AS y, max(p.v - q.v) - min(p.v - q.v) AS s, max(p.v - q.v) FILTER (p.attr = 0) AS d0, max(p.v - q.v) FILTER (p.attr = 1) AS d1 FROM m p JOIN m q ON p.attr = q.attr AND p.obj < q.obj GROUP BY p.obj, q.obj)
       SELECT x, y, abs(d0 - d1) AS gap FROM j WHERE s <= 1500"""),
 }
