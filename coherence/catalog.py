@@ -187,7 +187,8 @@ def three_rounds(spark, sf):
 
 def _rounds(name, **more):
     """Pruning trace: what is left of both sides after every round."""
-    return lambda spark, sf: prune.prune(*_unpruned(spark, sf, name, **more))[2].drop("seconds")
+    small = more.pop("small", None)
+    return lambda spark, sf: prune.prune(*_unpruned(spark, sf, name, **more), small)[2].drop("seconds")
 
 
 def _neighbours(matrix):
@@ -379,6 +380,7 @@ for _n in ("nation_year", "user_type", "brand_flag"):
         QUERIES[f"prune_round_{_s}_{_n}"], ORACLE_SQL[f"prune_round_{_s}_{_n}"] = _round(_n, _s), _round_sql(_n, _s)
 QUERIES["prune_three_rounds"], ORACLE_SQL["prune_three_rounds"] = three_rounds, _three_rounds_sql("nation_year")
 QUERIES["prune_rounds_nation_year"] = _rounds("nation_year")
+QUERIES["prune_rounds_tables"] = _rounds("nation_year", small=False)
 QUERIES["prune_rounds_obj_first"] = _rounds("nation_priority", start="obj_pairs")
 for _n, _w in (("nation_year", 7), ("user_type", 5), ("brand_flag", 6), ("nation_priority", 5)):
     QUERIES[f"mine_{_n}"], ORACLE_SQL[f"mine_{_n}"] = _mine(_n), _mine_sql(W.SQL[_n], *PARAMS[_n], _w)

@@ -198,3 +198,103 @@ def anchored(x: int, objs: list[int], values: np.ndarray, tol: int, min_attrs: i
                 blocks.append((o, t))
     out = [(sorted(objs[k] for k in o), sorted(t)) for o, t in blocks]
     return [(o, t) for o, t in out if o[0] == x and (second is None or o[1] == second)]
+
+
+class Pruner:
+    """Mutual pruning of small sides in memory, step by step: the same criterion as :mod:`prune`.
+
+    ``runs`` has (x, y, run, attributes), ``sets`` has (a, b, run, objects).  An attribute pair inside a run is a fact;
+    for every attribute pair the runs that hold an object are one row of bits.
+    """
+
+    def __init__(self, runs: list[tuple], sets: list[tuple], min_attrs: int, min_objs: int, scope: str):
+        self.runs, self.sets, self.nc, self.nr, self.scope = runs, sets, min_attrs, min_objs, scope
+        ids = np.unique(np.array([o for r in runs for o in r[:2]] + [o for s in sets for o in s[3]], np.int64))
+        self.ids = ids
+        self.m = 1 + max([a for r in runs for a in r[3]] + [s[1] for s in sets], default=0)
+        x, y = (np.searchsorted(ids, np.array([r[k] for r in runs], np.int64)) for k in (0, 1))
+        sizes = np.array([len(r[3]) for r in runs], np.int64)
+        self.have = np.zeros((len(runs), self.m), bool)
+        self.have[np.repeat(np.arange(len(runs)), sizes), np.array([a for r in runs for a in r[3]], np.int64)] = True
+        # Facts by attribute pair: runs of one size are expanded together.
+        at, fa, fb = [np.empty(0, np.int64)], [np.empty(0, np.int64)], [np.empty(0, np.int64)]
+        for k in np.unique(sizes).tolist():
+            rows = np.flatnonzero(sizes == k)
+            attrs = np.array([runs[r][3] for r in rows.tolist()], np.int64).reshape(len(rows), k)
+            i, j = np.triu_indices(k, 1)
+            at.append(np.repeat(rows, len(i)))
+            fa.append(attrs[:, i].ravel())
+            fb.append(attrs[:, j].ravel())
+        self.at, self.a, self.b = (np.concatenate(v) for v in (at, fa, fb))
+        code = self.a * self.m + self.b
+        order = np.argsort(code, kind="stable")
+        self.at, self.a, self.b, code = self.at[order], self.a[order], self.b[order], code[order]
+        self.x, self.y = x[self.at], y[self.at]
+        _, self.pair = np.unique(x * len(ids) + y, return_inverse=True)
+        by: dict[int, list[int]] = {}
+        for k, s in enumerate(sets):
+            by.setdefault(s[0] * self.m + s[1], []).append(k)
+        self.bits, self.rows, self.facts = {}, by, {}
+        for c, rows in by.items():
+            grid = np.zeros((len(rows), len(ids)), bool)
+            for k, r in enumerate(rows):
+                grid[k, np.searchsorted(ids, np.array(sets[r][3], np.int64))] = True
+            self.bits[c] = grid
+            self.facts[c] = slice(int(np.searchsorted(code, c)), int(np.searchsorted(code, c, "right")))
+
+    def size(self, side: str) -> tuple[int, int]:
+        """Runs and members left."""
+        if side == "attr":
+            n = self.have.sum(1)
+            return int((n > 0).sum()), int(n.sum())
+        n = [g.sum(1) for g in self.bits.values()]
+        return int(sum((v > 0).sum() for v in n)), int(sum(v.sum() for v in n))
+
+    def state(self):
+        return self.have.copy(), {c: g.copy() for c, g in self.bits.items()}
+
+    def step(self, side: str, have: np.ndarray, bits: dict) -> None:
+        """One step of a side, given what it sees of both."""
+        live = have[self.at, self.a] & have[self.at, self.b]
+        if side == "attr":
+            ok = np.zeros(len(self.at), bool)
+            for c, s in self.facts.items():
+                packed = np.packbits(bits[c].T, axis=1)
+                ok[s] = (packed[self.x[s]] & packed[self.y[s]]).any(1)
+            ok &= live
+            at, a, b = self.at[ok], self.a[ok], self.b[ok]
+            if self.scope == "run":
+                count = (np.bincount(at * self.m + a, minlength=have.size) + np.bincount(at * self.m + b, minlength=have.size)).reshape(have.shape)
+            else:
+                n = 1 + int(self.pair.max(initial=0))
+                ends = np.unique(np.concatenate([(self.pair[at] * self.m + a) * self.m + b, (self.pair[at] * self.m + b) * self.m + a]))
+                count = np.bincount(ends // self.m, minlength=n * self.m).reshape(n, self.m)[self.pair]
+            keep = have & (count >= self.nc - 1)
+            keep[keep.sum(1) < self.nc] = False
+            self.have = keep
+            return
+        out = {}
+        for c, s in self.facts.items():
+            grid = bits[c]
+            x, y = self.x[s][live[s]], self.y[s][live[s]]
+            xy = np.unique(x * len(self.ids) + y)
+            x, y = xy // len(self.ids), xy % len(self.ids)
+            packed = np.packbits(grid.T, axis=1)
+            count = np.zeros((len(self.ids), len(grid)), np.int32)
+            step = max(1, 4_000_000 // max(1, len(grid)))
+            for lo in range(0, len(x), step):
+                both = np.unpackbits(packed[x[lo : lo + step]] & packed[y[lo : lo + step]], axis=1)[:, : len(grid)]
+                for end in (x[lo : lo + step], y[lo : lo + step]):
+                    order = np.argsort(end, kind="stable")
+                    who, first = np.unique(end[order], return_index=True)
+                    count[who] += np.add.reduceat(both[order].astype(np.int32), first, axis=0)
+            keep = grid & (count.T >= self.nr - 1)
+            keep[keep.sum(1) < self.nr] = False
+            out[c] = keep
+        self.bits = out
+
+    def result(self):
+        """What is left: (x, y, run, attributes) and (a, b, run, objects)."""
+        left = [(x, y, run, np.flatnonzero(h).tolist()) for (x, y, run, _), h in zip(self.runs, self.have) if h.any()]
+        sets = [(*self.sets[r][:3], self.ids[g].tolist()) for c, rows in self.rows.items() for r, g in zip(rows, self.bits[c]) if g.any()]
+        return left, sets

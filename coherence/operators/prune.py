@@ -4,11 +4,13 @@ from __future__ import annotations
 
 import time
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from .. import store
 from ..params import MineParams
+from . import kernels
 
 
 def facts(runs: DataFrame, members: DataFrame, kind: str = "attr") -> DataFrame:
@@ -84,56 +86,131 @@ def _long_enough(members: DataFrame, least: int) -> DataFrame:
     return counted.where(F.col("n") >= least).drop("n")
 
 
-def prune(runs: DataFrame, members: DataFrame, params: MineParams, keep_rounds: bool = True):
-    """Alternate both prunings until nothing changes.
+#: Attribute pairs in attribute runs, and bits (object runs times objects), up to which one task prunes in memory.
+SMALL_FACTS, SMALL_BITS = 4_000_000, 400_000_000
 
-    Returns (attribute runs, object members, rounds), rounds being rows
-    (round, side, runs, members, removed, seconds) with round 0 before pruning.
-    Every round is written to the shared folder, so lineage stays one round deep,
-    and the tables of the round before are deleted.  With ``nested='keep'`` the
-    criterion alone prunes: runs that became equal or nested stay, which costs
-    rows but changes neither the attributes and objects left nor the blocks.
-    """
-    spark = runs.sparkSession
 
-    def keep(df, name, runs_of, members_of):
-        """Written table with its number of runs and of members, counted while it is written."""
-        seen = Observation()
-        df = df.observe(seen, F.coalesce(F.sum(runs_of), F.lit(0)).alias("n"), F.coalesce(F.sum(members_of), F.lit(0)).alias("m"))
-        return store.cut(df, name), (int(seen.get["n"]), int(seen.get["m"]))
+def rounds_of(params: MineParams, size, step):
+    """Drive ``step(side, see)`` until nothing changes; ``size(side)`` counts (runs, members).  Returns the log of rounds.
 
-    attr = lambda df: keep(df, "attr-runs", F.lit(1), F.size("attrs"))
-    obj = lambda df: keep(df, "obj-runs", (F.col("k") == 1).cast("long"), F.lit(1))
-    a, na = attr(runs.select("x", "y", "run", "attrs"))
-    o, no = obj(_long_enough(members.select("a", "b", "run", "obj"), 1))
+    ``see`` is ``old`` where the side sees the other as it was when the round began, else ``new``.
+    """
+    na, no = size("attr"), size("obj")
     log = [(0, "attr", *na, 0, 0.0), (0, "obj", *no, 0, 0.0)]
     sides = ["obj", "attr"] if params.start == "obj_pairs" else ["attr", "obj"]
-    k = 0
+    see = "old" if params.sync == "both" or params.start == "both" else "new"
+    now, k = {"attr": na, "obj": no}, 0
     while params.max_rounds is None or k < params.max_rounds:
         k += 1
-        before, old_a, old_o = (na, no), a, o
-        settled = False
+        before, settled = dict(now), False
+        step("round", see)
         for side in sides:
-            began = time.time()
-            # With sync 'both' each side sees the other as it was when the round began.
-            see_a, see_o = (old_a, old_o) if params.sync == "both" or params.start == "both" else (a, o)
-            if side == "attr":
-                was = na
-                a, na = attr(prune_attr_runs(see_a, see_o, params))
-                log.append((k, "attr", *na, was[1] - na[1], time.time() - began))
-                # The other side saw these very runs already.
-                settled = params.sync == "alternate" and params.start == "attr_pairs" and k > 1 and na == was
-            else:
-                was = no
-                o, no = obj(_obj_rows(see_a, see_o, params))
-                log.append((k, "obj", *no, was[1] - no[1], time.time() - began))
-                settled = params.sync == "alternate" and params.start == "obj_pairs" and k > 1 and no == was
+            began, was = time.time(), now[side]
+            step(side, see)
+            now[side] = size(side)
+            log.append((k, side, *now[side], was[1] - now[side][1], time.time() - began))
+            # The other side saw these very runs already.
+            settled = see == "new" and side == sides[0] and k > 1 and now[side] == was
             if settled:
                 break
-        for old, new in ((old_a, a), (old_o, o)):
-            if old is not new:
-                store.drop(old)
-        if settled or (na, no) == before:
+        step("end", see)
+        if settled or now == before:
             break
-    rounds = spark.createDataFrame(log, "round int, side string, runs long, members long, removed long, seconds double")
-    return a, o.drop("k"), rounds
+    return log
+
+
+LOG = "round int, side string, runs long, members long, removed long, seconds double"
+
+
+def prune(runs: DataFrame, members: DataFrame, params: MineParams, small: bool | None = None):
+    """Alternate both prunings until nothing changes.
+
+    Returns (attribute runs, object members, rounds), rounds being rows
+    (round, side, runs, members, removed, seconds) with round 0 before pruning.
+    With ``nested='keep'`` the criterion alone prunes: runs that became equal or
+    nested stay, which costs rows but changes neither the attributes and objects
+    left nor the blocks.  Sides of a checked small size go through all rounds in
+    one task (``small`` None), others are one written table a step; the results
+    are the same.
+    """
+    seen = Observation()
+    a = store.cut(runs.select("x", "y", "run", "attrs").observe(seen, F.count("*").alias("n"), F.coalesce(F.sum(F.size("attrs") * (F.size("attrs") - 1) / 2), F.lit(0)).alias("facts")), "attr-runs")
+    first = seen.get
+    if small is None and params.nested == "keep" and first["facts"] <= SMALL_FACTS:
+        sizes = members.agg(F.count_distinct("a", "b", "run").alias("n"), F.count_distinct("obj").alias("objs"), F.count("*").alias("m")).first()
+        small = sizes["n"] * sizes["objs"] <= SMALL_BITS and sizes["m"] <= 4 * SMALL_FACTS
+    if small:
+        return _prune_small(a, members, params)
+    return _prune_tables(a, members, params)
+
+
+def _prune_small(runs: DataFrame, members: DataFrame, params: MineParams):
+    spark = runs.sparkSession
+    sets = members.groupBy("a", "b", "run").agg(F.array_sort(F.collect_list("obj")).alias("e"))
+    both = runs.select(F.lit("attr").alias("side"), F.col("x").alias("p"), F.col("y").alias("q"), "run", F.col("attrs").cast("array<long>").alias("e")).unionByName(
+        sets.select(F.lit("obj").alias("side"), F.col("a").cast("long").alias("p"), F.col("b").cast("long").alias("q"), "run", "e"))
+
+    def run(batches):
+        rows = {"attr": [], "obj": []}
+        for b in batches:
+            for side, p, q, r, e in zip(*(b[c].to_pylist() for c in ("side", "p", "q", "run", "e"))):
+                rows[side].append((p, q, r, e))
+        pruner = kernels.Pruner(rows["attr"], rows["obj"], params.min_attrs, params.min_objs, params.scope)
+        old = None
+
+        def step(side, see):
+            nonlocal old
+            if side == "round":
+                old = pruner.state() if see == "old" else None
+            elif side != "end":
+                pruner.step(side, *(old or (pruner.have, pruner.bits)))
+
+        log = rounds_of(params, pruner.size, step)
+        left, kept = pruner.result()
+        for side, found in (("attr", left), ("obj", kept)):
+            for lo in range(0, len(found), 10_000):
+                p, q, r, e = zip(*found[lo : lo + 10_000])
+                yield _batch([side] * len(p), p, q, r, e, [None] * len(p))
+        for k, side, n, m, gone, seconds in log:
+            yield _batch(["log " + side], [n], [m], [k], [[gone]], [seconds])
+
+    out = store.cut(both.coalesce(1).mapInArrow(run, "side string, p long, q long, run int, e array<long>, seconds double"), "pruned")
+    a = out.where("side = 'attr'").select(F.col("p").alias("x"), F.col("q").alias("y"), "run", F.col("e").cast("array<int>").alias("attrs"))
+    o = out.where("side = 'obj'").select(F.col("p").cast("int").alias("a"), F.col("q").cast("int").alias("b"), "run", F.explode("e").alias("obj"))
+    log = out.where("side like 'log %'").select(F.col("run").alias("round"), F.substring("side", 5, 4).alias("side"), F.col("p").alias("runs"), F.col("q").alias("members"), F.col("e")[0].alias("removed"), "seconds")
+    return a, o, spark.createDataFrame(log.collect(), LOG)
+
+
+def _batch(side, p, q, run, e, seconds):
+    return pa.record_batch([pa.array(side), pa.array(p, pa.int64()), pa.array(q, pa.int64()), pa.array(run, pa.int32()), pa.array(e, pa.list_(pa.int64())), pa.array(seconds, pa.float64())], names=["side", "p", "q", "run", "e", "seconds"])
+
+
+def _prune_tables(runs: DataFrame, members: DataFrame, params: MineParams):
+    """Every step is written to the shared folder, so lineage stays one step deep; the tables of the round before are deleted."""
+    sizes = {}
+
+    def keep(df, side, runs_of, members_of):
+        """Written table, its runs and members counted while it is written."""
+        seen = Observation()
+        df = store.cut(df.observe(seen, F.coalesce(F.sum(runs_of), F.lit(0)).alias("n"), F.coalesce(F.sum(members_of), F.lit(0)).alias("m")), f"{side}-runs")
+        sizes[side] = int(seen.get["n"]), int(seen.get["m"])
+        return df
+
+    attr = lambda df: keep(df, "attr", F.lit(1), F.size("attrs"))
+    obj = lambda df: keep(df, "obj", (F.col("k") == 1).cast("long"), F.lit(1))
+    now = {"attr": attr(runs), "obj": obj(_long_enough(members.select("a", "b", "run", "obj"), 1))}
+    old = dict(now)
+
+    def step(side, see):
+        if side == "round":
+            old.update(now)
+        elif side == "end":
+            for k in now:
+                if old[k] is not now[k]:
+                    store.drop(old[k])
+        else:
+            a, o = (old if see == "old" else now)["attr"], (old if see == "old" else now)["obj"]
+            now[side] = attr(prune_attr_runs(a, o, params)) if side == "attr" else obj(_obj_rows(a, o, params))
+
+    log = rounds_of(params, sizes.get, step)
+    return now["attr"], now["obj"].drop("k"), runs.sparkSession.createDataFrame(log, LOG)
