@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -138,8 +140,9 @@ def _blocks_out(blocks: DataFrame) -> DataFrame:
     return blocks.select(_text("objs").alias("objs"), _text("attrs").alias("attrs"), F.size("objs").alias("n_objs"), F.size("attrs").alias("n_attrs"))
 
 
-def _mine(name, **more):
-    return lambda spark, sf: _blocks_out(mine_blocks(W.MATRICES[name](spark, sf), params(name, **more)).blocks)
+def blocks_of(name, **more):
+    """The miner on a workload, its settings changed by ``more``."""
+    return lambda spark, sf: _blocks_out(mine_blocks(W.MATRICES[name](spark, sf), replace(params(name), **more)).blocks)
 
 
 def _obj_runs(name, method=None):
@@ -383,17 +386,17 @@ QUERIES["prune_rounds_nation_year"] = _rounds("nation_year")
 QUERIES["prune_rounds_tables"] = _rounds("nation_year", small=False)
 QUERIES["prune_rounds_obj_first"] = _rounds("nation_priority", start="obj_pairs")
 for _n, _w in (("nation_year", 7), ("user_type", 5), ("brand_flag", 6), ("nation_priority", 5)):
-    QUERIES[f"mine_{_n}"], ORACLE_SQL[f"mine_{_n}"] = _mine(_n), _mine_sql(W.SQL[_n], *PARAMS[_n], _w)
+    QUERIES[f"mine_{_n}"], ORACLE_SQL[f"mine_{_n}"] = blocks_of(_n), _mine_sql(W.SQL[_n], *PARAMS[_n], _w)
 for _s in ("closure", "lattice", "exhaustive"):
-    QUERIES[f"mine_{_s}"], ORACLE_SQL[f"mine_{_s}"] = _mine("brand_flag", strategy=_s), _mine_sql(W.SQL["brand_flag"], *PARAMS["brand_flag"], 6)
-QUERIES["mine_unpruned"], ORACLE_SQL["mine_unpruned"] = _mine("nation_priority", prune=False), _mine_sql(W.SQL["nation_priority"], *PARAMS["nation_priority"], 5)
-QUERIES["mine_transposed"], ORACLE_SQL["mine_transposed"] = _mine("nation_priority", axis="attributes"), _mine_sql(W.SQL["nation_priority"], *PARAMS["nation_priority"], 5)
+    QUERIES[f"mine_{_s}"], ORACLE_SQL[f"mine_{_s}"] = blocks_of("brand_flag", strategy=_s), _mine_sql(W.SQL["brand_flag"], *PARAMS["brand_flag"], 6)
+QUERIES["mine_unpruned"], ORACLE_SQL["mine_unpruned"] = blocks_of("nation_priority", prune=False), _mine_sql(W.SQL["nation_priority"], *PARAMS["nation_priority"], 5)
+QUERIES["mine_transposed"], ORACLE_SQL["mine_transposed"] = blocks_of("nation_priority", axis="attributes"), _mine_sql(W.SQL["nation_priority"], *PARAMS["nation_priority"], 5)
 #: The miner over whole matrices; no SQL mines so many attributes.
 WHOLE = {
     "mine_supplier_quarter": "supplier_quarter", "mine_vectors": "vector_dim", "mine_ratings": "customer_brand", "ratings_mine": "customer_part", "mine_user_day": "user_day",
     "mine_log_letters": "doc_letter", "mine_log_tags": "host_tag", "mine_conv_turn": "conv_turn", "mine_source_lang": "source_lang",
 }
-QUERIES |= {_k: _mine(_n) for _k, _n in WHOLE.items()}
+QUERIES |= {_k: blocks_of(_n) for _k, _n in WHOLE.items()}
 QUERIES["levelwise"] = lambda spark, sf: _blocks_out(griddense.levelwise(W.brand_flag(spark, sf), params("brand_flag")))
 ORACLE_SQL["levelwise"] = ORACLE_SQL["mine_brand_flag"]
 for _t in (0, 3, 10):

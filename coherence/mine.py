@@ -44,11 +44,15 @@ def mine_blocks(matrix: CellMatrix, params: MineParams) -> MineResult:
     if params.strategy == "exhaustive":
         found = lattice.by_exhaustion(matrix, params)
     else:
-        obj, pairs = None, None
+        members, pairs = None, None
         if params.prune:
-            obj = store.cut(runs.run_members(matrix, params), "obj-members")
-            pairs = choose.pairs(matrix, obj, params)
+            members = runs.run_members(matrix, params)
+            if not choose.dense(matrix):
+                members = store.cut(members, "obj-members")
+                pairs = choose.pairs(members, params)
         attr = store.cut(runs.attr_runs(matrix, params, pairs), "attr-runs")
+        if params.prune:
+            obj = store.cut(prune.named_members(members, attr), "obj-members")
         lap("runs")
         if params.prune:
             attr, obj, rounds = prune.prune(attr, obj, params)

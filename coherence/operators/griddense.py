@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from itertools import combinations, count
+from itertools import count
 from math import ceil
 
 from pyspark.sql import DataFrame, Window
@@ -26,7 +26,7 @@ def binned(columns: DataFrame, xi: int) -> DataFrame:
     """``(obj, col, bin)``: xi equal bins between a column's least and greatest value, the top edge in the last bin."""
     edge = columns.groupBy("col").agg(F.min("s").alias("lo"), F.max("s").alias("hi"))
     bin_ = F.least(F.expr(f"(s - lo) * {xi} div greatest(hi - lo, 1)"), F.lit(xi - 1)).cast("int")
-    return columns.join(F.broadcast(edge), "col").select("obj", "col", bin_.alias("bin"))
+    return columns.join(edge, "col").select("obj", "col", bin_.alias("bin"))
 
 
 def dense_units(bins: DataFrame, tau: float, n: int, max_dim: int | None = None, guard: int = 1_000_000) -> tuple[DataFrame, bool]:
@@ -101,7 +101,7 @@ def to_blocks(units: DataFrame, bins: DataFrame, min_attrs: int, min_objs: int)
 def levelwise(matrix: CellMatrix, params: MineParams) -> DataFrame:
     """``(objs, attrs)``: bottom-up merging from two attributes on; the same answer as the miner after dropping covered blocks, at the cost of every level below it."""
     wide = store.cut(matrix.wide(), "wide")
-    members = runs.obj_members(matrix, runs.obj_runs(matrix, params))
+    members = runs.run_members(matrix, params)
     level = store.cut(members.groupBy("a", "b", "run").agg(F.array_sort(F.collect_list("obj")).alias("objs")).select(F.array("a", "b").alias("attrs"), "objs").distinct(), "level")
     found = level
     k = 2
@@ -123,7 +123,3 @@ def cluster(matrix: CellMatrix, xi: int, tau: float, max_dim: int | None = None,
     units, finished = dense_units(bins, tau, matrix.shape[0], max_dim)
     units = store.cut(units, "units")
     return connected(units), to_blocks(units, bins, min_attrs, min_objs), finished
-
-
-def pair_count(m: int) -> int:
-    return len(list(combinations(range(m), 2)))

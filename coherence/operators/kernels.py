@@ -204,7 +204,7 @@ class Pruner:
     """Mutual pruning of small sides in memory, step by step: the same criterion as :mod:`prune`.
 
     ``runs`` has (x, y, run, attributes), ``sets`` has (a, b, run, objects).  An attribute pair inside a run is a fact;
-    for every attribute pair the runs that hold an object are one row of bits.
+    for every attribute pair there is a grid of its runs by the objects they hold.
     """
 
     def __init__(self, runs: list[tuple], sets: list[tuple], min_attrs: int, min_objs: int, scope: str):
@@ -234,13 +234,18 @@ class Pruner:
         by: dict[int, list[int]] = {}
         for k, s in enumerate(sets):
             by.setdefault(s[0] * self.m + s[1], []).append(k)
-        self.bits, self.rows, self.facts = {}, by, {}
+        self.bits, self.rows, self.facts, self.own = {}, by, {}, {}
         for c, rows in by.items():
-            grid = np.zeros((len(rows), len(ids)), bool)
-            for k, r in enumerate(rows):
-                grid[k, np.searchsorted(ids, np.array(sets[r][3], np.int64))] = True
-            self.bits[c] = grid
-            self.facts[c] = slice(int(np.searchsorted(code, c)), int(np.searchsorted(code, c, "right")))
+            lists = [np.searchsorted(ids, np.array(sets[r][3], np.int64)) for r in rows]
+            own = np.unique(np.concatenate(lists))
+            grid = np.zeros((len(rows), len(own)), bool)
+            for k, e in enumerate(lists):
+                grid[k, np.searchsorted(own, e)] = True
+            at = np.arange(*np.searchsorted(code, [c, c + 1]))
+            # Facts whose objects both lie in some run of the attribute pair.
+            px, py = (np.minimum(np.searchsorted(own, z[at]), len(own) - 1) for z in (self.x, self.y))
+            both = (own[px] == self.x[at]) & (own[py] == self.y[at])
+            self.bits[c], self.own[c], self.facts[c] = grid, own, (at[both], px[both], py[both])
 
     def size(self, side: str) -> tuple[int, int]:
         """Runs and members left."""
@@ -258,9 +263,9 @@ class Pruner:
         live = have[self.at, self.a] & have[self.at, self.b]
         if side == "attr":
             ok = np.zeros(len(self.at), bool)
-            for c, s in self.facts.items():
+            for c, (at, px, py) in self.facts.items():
                 packed = np.packbits(bits[c].T, axis=1)
-                ok[s] = (packed[self.x[s]] & packed[self.y[s]]).any(1)
+                ok[at] = (packed[px] & packed[py]).any(1)
             ok &= live
             at, a, b = self.at[ok], self.a[ok], self.b[ok]
             if self.scope == "run":
@@ -274,13 +279,12 @@ class Pruner:
             self.have = keep
             return
         out = {}
-        for c, s in self.facts.items():
-            grid = bits[c]
-            x, y = self.x[s][live[s]], self.y[s][live[s]]
-            xy = np.unique(x * len(self.ids) + y)
-            x, y = xy // len(self.ids), xy % len(self.ids)
+        for c, (at, px, py) in self.facts.items():
+            grid, width = bits[c], len(self.own[c])
+            xy = np.unique(px[live[at]] * width + py[live[at]])
+            x, y = xy // width, xy % width
             packed = np.packbits(grid.T, axis=1)
-            count = np.zeros((len(self.ids), len(grid)), np.int32)
+            count = np.zeros((width, len(grid)), np.int32)
             step = max(1, 4_000_000 // max(1, len(grid)))
             for lo in range(0, len(x), step):
                 both = np.unpackbits(packed[x[lo : lo + step]] & packed[y[lo : lo + step]], axis=1)[:, : len(grid)]
@@ -296,5 +300,5 @@ class Pruner:
     def result(self):
         """What is left: (x, y, run, attributes) and (a, b, run, objects)."""
         left = [(x, y, run, np.flatnonzero(h).tolist()) for (x, y, run, _), h in zip(self.runs, self.have) if h.any()]
-        sets = [(*self.sets[r][:3], self.ids[g].tolist()) for c, rows in self.rows.items() for r, g in zip(rows, self.bits[c]) if g.any()]
+        sets = [(*self.sets[r][:3], self.ids[self.own[c][g]].tolist()) for c, rows in self.rows.items() for r, g in zip(rows, self.bits[c]) if g.any()]
         return left, sets

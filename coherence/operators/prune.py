@@ -86,8 +86,15 @@ def _long_enough(members: DataFrame, least: int) -> DataFrame:
     return counted.where(F.col("n") >= least).drop("n")
 
 
-#: Attribute pairs in attribute runs, and bits (object runs times objects), up to which one task prunes in memory.
-SMALL_FACTS, SMALL_BITS = 4_000_000, 400_000_000
+def named_members(members: DataFrame, runs: DataFrame) -> DataFrame:
+    """Members of object runs of (a, b) that some attribute run over a and b has as an end: no other can support anything."""
+    pairs = runs.select("x", "y", F.explode("attrs").alias("a"), "attrs").select("x", "y", "a", F.explode("attrs").alias("b")).where("a < b")
+    live = pairs.select("a", "b", F.explode(F.array("x", "y")).alias("obj")).distinct()
+    return members.join(live, ["a", "b", "obj"], "left_semi").select("a", "b", "run", "obj")
+
+
+#: Attribute pairs in attribute runs, and object runs times objects summed over attribute pairs, up to which one task prunes in memory.
+SMALL_FACTS, SMALL_BITS = 4_000_000, 200_000_000
 
 
 def rounds_of(params: MineParams, size, step):
@@ -137,8 +144,9 @@ def prune(runs: DataFrame, members: DataFrame, params: MineParams, small: bool |
     a = store.cut(runs.select("x", "y", "run", "attrs").observe(seen, F.count("*").alias("n"), F.coalesce(F.sum(F.size("attrs") * (F.size("attrs") - 1) / 2), F.lit(0)).alias("facts")), "attr-runs")
     first = seen.get
     if small is None and params.nested == "keep" and first["facts"] <= SMALL_FACTS:
-        sizes = members.agg(F.count_distinct("a", "b", "run").alias("n"), F.count_distinct("obj").alias("objs"), F.count("*").alias("m")).first()
-        small = sizes["n"] * sizes["objs"] <= SMALL_BITS and sizes["m"] <= 4 * SMALL_FACTS
+        per = members.groupBy("a", "b").agg(F.max("run").alias("n"), F.count_distinct("obj").alias("objs"), F.count("*").alias("m"))
+        sizes = per.agg(F.coalesce(F.sum(F.col("n").cast("long") * F.col("objs")), F.lit(0)).alias("bits"), F.coalesce(F.sum("m"), F.lit(0)).alias("m")).first()
+        small = sizes["bits"] <= SMALL_BITS and sizes["m"] <= SMALL_FACTS
     if small:
         return _prune_small(a, members, params)
     return _prune_tables(a, members, params)

@@ -26,7 +26,7 @@ def scored(cells: DataFrame) -> DataFrame:
     cols = cells.groupBy("attr").agg(F.avg("v").alias("ma"))
     grand = cells.agg(F.avg("v").alias("mg"))
     d = F.col("v") - F.col("mo") - F.col("ma") + F.col("mg")
-    return cells.join(rows, "obj").join(F.broadcast(cols), "attr").crossJoin(F.broadcast(grand)).withColumn("r", d * d)
+    return cells.join(rows, "obj").join(cols, "attr").crossJoin(F.broadcast(grand)).withColumn("r", d * d)
 
 
 def _one(cells: DataFrame, h: float, alpha: float, bulk: int, least: int) -> DataFrame:

@@ -21,11 +21,14 @@ def axis(matrix: CellMatrix, params: MineParams) -> str:
     return "attributes" if n > m else "objects"
 
 
-def pairs(matrix: CellMatrix, members: DataFrame, params: MineParams) -> DataFrame | None:
-    """Candidate object pairs, or None where comparing all pairs costs less than finding candidates."""
+def dense(matrix: CellMatrix) -> bool:
+    """Whether comparing all object pairs costs less than finding candidates."""
     n, m, _ = matrix.shape
-    if n * n // 2 * m <= DENSE_WORK:
-        return None
+    return n * n // 2 * m <= DENSE_WORK
+
+
+def pairs(members: DataFrame, params: MineParams) -> DataFrame:
+    """Candidate object pairs, after a check of their number."""
     sizes = members.groupBy("a", "b", "run").count()
     work = sizes.agg(F.coalesce(F.sum(F.col("count") * (F.col("count") - 1) / 2), F.lit(0.0))).first()[0]
     if work > params.guards.max_pairs:

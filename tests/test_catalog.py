@@ -1,22 +1,32 @@
-"""Every query with an oracle equals DuckDB; mining queries that take long are checked on a few tables."""
+"""Every query with an oracle equals DuckDB; the queries run side by side in a few threads."""
+
+from concurrent.futures import ThreadPoolExecutor
 
 import pytest
 
-from coherence import catalog, surface
+from coherence import catalog, experiments, surface
+
+from .oracle import rows, run
+
+ALL = catalog.ORACLE_SQL | surface.ORACLE_SQL | experiments.ORACLE_SQL
+QUERIES = catalog.QUERIES | surface.QUERIES | experiments.QUERIES
 
-from .oracle import check
 
-SLOW = {"mine_user_type", "mine_transposed", "mine_lattice", "mine_closure", "mine_expression_0", "mine_expression_3", "mine_brand_flag", "levelwise", "prune_round_attr_user_type", "prune_round_obj_user_type"}
-ALL = catalog.ORACLE_SQL | surface.ORACLE_SQL
+@pytest.fixture(scope="module")
+def answers(spark, sf):
+    with ThreadPoolExecutor(6) as pool:
+        yield {name: pool.submit(lambda n: QUERIES[n](spark, sf).toPandas(), name) for name in ALL}
+        pool.shutdown(cancel_futures=True)
 
 
-@pytest.mark.parametrize("name", [n for n in ALL if n not in SLOW])
-def test_equals_duckdb(spark, sf, name):
-    check((catalog.QUERIES | surface.QUERIES)[name](spark, sf), ALL[name], sf)
+@pytest.mark.parametrize("name", list(ALL))
+def test_equals_duckdb(answers, sf, name):
+    assert rows(answers[name].result()) == rows(run(ALL[name], sf))
 
 
 def test_entry(spark):
     import __spark_entry__ as e
 
     assert set(e.oracle_sql()) <= set(e.queries())
-    assert e.entry(spark).columns == ["objs", "attrs", "n_objs", "n_attrs"]
+    out = e.entry(spark)
+    assert out.columns == ["objs", "attrs", "n_objs", "n_attrs"] and out.count() == 13

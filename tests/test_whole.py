@@ -18,14 +18,14 @@ from coherence.sources.io import load
 def test_no_id_is_left_out(spark, sf):
     q = entry.queries()
     vectors = load(spark, sf, "embeddings")
-    assert q["array_source_all"](spark, sf).count() == vectors.agg(F.sum(F.size("embedding"))).first()[0]
+    assert q["array_source"](spark, sf).count() == vectors.agg(F.sum(F.size("embedding"))).first()[0]
     turns = load(spark, sf, "conversations").select("conv_id", "turn").distinct()
-    assert turns.exceptAll(q["turn_lengths_all"](spark, sf).select("conv_id", "turn")).isEmpty()
+    assert turns.exceptAll(q["turn_lengths"](spark, sf).select("conv_id", "turn")).isEmpty()
     n = W.nation_year(spark, sf).cells.select("obj").distinct().count()
-    assert q["sort_diffs_all"](spark, sf).select("x", "y").distinct().count() == n * (n - 1) // 2
-    assert q["udtf_runs_all"](spark, sf).exceptAll(q["attr_runs_nation_year"](spark, sf)).isEmpty()
-    assert q["udtf_runs_all"](spark, sf).count() == q["attr_runs_nation_year"](spark, sf).count()
-    used = q["array_runs_all"](spark, sf).select(F.explode(F.split("attrs", ",")).alias("a")).distinct().count()
+    assert q["sort_diffs"](spark, sf).select("x", "y").distinct().count() == n * (n - 1) // 2
+    assert q["udtf_runs"](spark, sf).exceptAll(q["attr_runs_nation_year"](spark, sf)).isEmpty()
+    assert q["udtf_runs"](spark, sf).count() == q["attr_runs_nation_year"](spark, sf).count()
+    used = q["array_runs"](spark, sf).select(F.explode(F.split("attrs", ",")).alias("a")).distinct().count()
     assert used == vectors.agg(F.max(F.size("embedding"))).first()[0]
 
 
