@@ -47,9 +47,13 @@ def by_rows(spark, n: int, seed: int = 0, **more) -> dict:
     return mined(spark, planted(spark, n, 30, 30, nr, 6, seed=seed), MineParams(3, 5, nr, **more))
 
 
+#: Least columns as a share of all; the published 0.02 is two columns or fewer at these sizes, where every object run is a block.
+COLUMN_SHARE = 0.15
+
+
 def by_columns(spark, c: int, seed: int = 0, **more) -> dict:
-    nc = max(2, -(-2 * c // 100))
-    return mined(spark, planted(spark, 3000, c, 30, 30, max(nc, 2), seed=seed), MineParams(3, nc, 30, **more))
+    nc = max(3, int(COLUMN_SHARE * c))
+    return mined(spark, planted(spark, 3000, c, 30, 30, nc, seed=seed), MineParams(3, nc, 30, **more))
 
 
 def _sweep(make, sizes, name):
