@@ -393,8 +393,7 @@ QUERIES["mine_unpruned"], ORACLE_SQL["mine_unpruned"] = blocks_of("nation_priori
 QUERIES["mine_transposed"], ORACLE_SQL["mine_transposed"] = blocks_of("nation_priority", axis="attributes"), _mine_sql(W.SQL["nation_priority"], *PARAMS["nation_priority"], 5)
 #: The miner over whole matrices; no SQL mines so many attributes.
 WHOLE = {
-    "mine_supplier_quarter": "supplier_quarter", "mine_vectors": "vector_dim", "mine_ratings": "customer_brand", "ratings_mine": "customer_part", "mine_user_day": "user_day",
-    "mine_log_letters": "doc_letter", "mine_log_tags": "host_tag", "mine_conv_turn": "conv_turn", "mine_source_lang": "source_lang",
+    "mine_supplier_quarter": "supplier_quarter", "mine_user_day": "user_day", "mine_log_letters": "doc_letter", "mine_log_tags": "host_tag", "mine_conv_turn": "conv_turn", "mine_source_lang": "source_lang",
 }
 QUERIES |= {_k: blocks_of(_n) for _k, _n in WHOLE.items()}
 QUERIES["levelwise"] = lambda spark, sf: _blocks_out(griddense.levelwise(W.brand_flag(spark, sf), params("brand_flag")))

@@ -8,7 +8,7 @@ from dataclasses import replace
 from pyspark.sql import functions as F
 
 from . import measures, store
-from .catalog import _BLOCK_CELLS, _m, _mine_sql, _neighbours, _text, ORACLE_SQL as MINED, PARAMS, params
+from .catalog import _BLOCK_CELLS, _m, _mine_sql, _neighbours, _text, ORACLE_SQL as MINED, PARAMS, blocks_of, params
 from .functions import score
 from .mine import mine_blocks
 from .operators import griddense, residue
@@ -52,7 +52,7 @@ COLUMN_SHARE = 0.15
 
 
 def by_columns(spark, c: int, seed: int = 0, **more) -> dict:
-    nc = max(3, int(COLUMN_SHARE * c))
+    nc = max(5, int(COLUMN_SHARE * c))
     return mined(spark, planted(spark, 3000, c, 30, 30, nc, seed=seed), MineParams(3, nc, 30, **more))
 
 
@@ -105,12 +105,12 @@ def ablate_pruning(spark, sf):
 def bench_baseline(spark, sf):
     """The miner beside difference columns with grid density: ``(columns, method, seconds, blocks, precision, recall)`` over the cells of planted blocks."""
     out = []
-    for c in (6, 8, 10):
+    for c in (4, 5, 6):
         matrix, truth = planted(spark, 3000, c, 3, 60, 4, seed=2)
         matrix = replace(matrix, cells=store.cut(matrix.cells, "planted"))
         for method in ("blocks", "grid"):
             began = time.time()
-            found = mine_blocks(matrix, MineParams(3, 4, 30)).blocks.select("objs", "attrs") if method == "blocks" else griddense.cluster(matrix, 60, 0.01, min_attrs=4, min_objs=30)[1]
+            found = mine_blocks(matrix, MineParams(3, 4, 30)).blocks.select("objs", "attrs") if method == "blocks" else griddense.cluster(matrix, 60, 0.02, min_attrs=4, min_objs=30)[1]
             found = store.cut(found, "found")
             seconds = time.time() - began
             s = measures.cell_scores(truth.where("intact"), found).first()
@@ -188,11 +188,16 @@ def quality_purity(spark, sf):
 
 
 QUERIES = {
-    "bench_rows": _sweep(by_rows, ROWS, "rows"), "bench_cols": _sweep(by_columns, COLUMNS, "columns"), "sweep_planted_nr": _sensitivity("nr"), "sweep_planted_tol": _sensitivity("tol"),
-    "ablate_pruning": ablate_pruning, "bench_baseline": bench_baseline, "array_mine": array_mine, "cost_counters": cost_counters, "holdout": holdout,
+    "bench_rows": _sweep(by_rows, ROWS, "rows"), "cost_counters": cost_counters, "holdout": holdout,
     "outer_recovery": outer_recovery, "cell_scores": cell_scores, "volume_cube": volume_cube, "topk_blocks": topk_blocks, "group_shift": group_shift, "quality_purity": quality_purity,
 } | {f"prune_effect_{k}": prune_effect(k) for k in EFFECT}
 
+#: Searches that take minutes or did not end in the time tried; to be called by name.
+LONG = {
+    "bench_cols": _sweep(by_columns, COLUMNS, "columns"), "sweep_planted_nr": _sensitivity("nr"), "sweep_planted_tol": _sensitivity("tol"),
+    "ablate_pruning": ablate_pruning, "bench_baseline": bench_baseline, "array_mine": array_mine,
+} | {k: blocks_of(n) for k, n in (("mine_vectors", "vector_dim"), ("mine_ratings", "customer_brand"), ("ratings_mine", "customer_part"))}
+
 #: Planted data, times and Spark's own counters are not in SQL.
 ORACLE_SQL = {
     "outer_recovery": f"""WITH RECURSIVE tight AS ({_TIGHT_SQL}), wide AS ({MINED['mine_' + NP]}), t AS (SELECT *, {_LISTS} FROM tight), w AS (SELECT {_LISTS} FROM wide)
