@@ -475,12 +475,13 @@ def _sweep(name, values, what):
     return q, " UNION ALL ".join(parts)
 
 
-ARRAY = (1000, 6)
+#: Tolerance and least attributes of the vectors' own workload: all 64 dimensions, not a part of them, need its larger least size.
+ARRAY = PARAMS["vector_dim"][:2]
 
 
 def array_runs(spark, sf):
     """Attribute runs of all dimensions."""
-    return runs.attr_runs(W.vector_dim(spark, sf), MineParams(ARRAY[0], ARRAY[1], 3)).select("x", "y", "run", "lo", "hi", _text("attrs").alias("attrs"))
+    return runs.attr_runs(W.vector_dim(spark, sf), MineParams(*ARRAY, 3)).select("x", "y", "run", "lo", "hi", _text("attrs").alias("attrs"))
 
 
 def run_statistics(spark, sf):
