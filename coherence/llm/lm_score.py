@@ -63,20 +63,46 @@ def _pack(x: np.ndarray) -> bytes:
     return bytes([x.itemsize]) + x.view(np.uint8).reshape(-1, x.itemsize).T.tobytes()
 
 
-def _unpack(data: bytes) -> np.ndarray:
+def _unpack(data: bytes, kind: type = np.int64) -> np.ndarray:
     width = data[0]
     planes = np.frombuffer(data, np.uint8, offset=1).reshape(width, -1)
-    return np.ascontiguousarray(planes.T).view(f"<u{width}").ravel().astype(np.int64)
+    return np.ascontiguousarray(planes.T).view(f"<u{width}").ravel().astype(kind)
 
 
-def _chunks(size: int):
-    """Texts (d, target, text) as chunks of ``size`` words; a text is never cut."""
+def _distinct(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct values in order and the place of each element among them, in 4 bytes a place."""
+    order = np.argsort(x)
+    x = x[order]
+    new = np.ones(len(x), bool)
+    np.not_equal(x[1:], x[:-1], out=new[1:])
+    places = np.empty(len(x), np.int32)
+    places[order] = np.cumsum(new, dtype=np.int32) - 1
+    return x[new], places
+
+
+def _rows(batches):
+    """Rows one at a time: a batch holds many chunks or parts of chunks, and only one is copied out of it."""
+    for batch in batches:
+        for i in range(batch.num_rows):
+            yield batch.slice(i, 1).to_pylist()[0]
+
+
+def _chunks(size: int, wanted=None):
+    """Texts (d, text), or (d, target, text), as chunks of ``size`` words; a text is never cut.
+
+    ``wanted``, a broadcast sorted array, has the target ids; without it the column ``target`` tells.
+    """
+
+    def targets(c):
+        if wanted is None:
+            return c["target"].to_numpy(zero_copy_only=False)
+        return np.isin(c["d"].fill_null(0).to_numpy(), wanted.value) & c["d"].is_valid().to_numpy(zero_copy_only=False)
 
     def one(k, held):
         from pyspark import TaskContext
 
         ids, valid, target, sizes, hashes = (np.concatenate(x) for x in zip(*held))
-        vocabulary, places = np.unique(hashes, return_inverse=True)
+        vocabulary, places = _distinct(hashes)
         row = (TaskContext.get().partitionId() << 32) + k, len(hashes), ids.tobytes(), valid.tobytes(), target.tobytes(), _pack(sizes), _pack(places), vocabulary.tobytes()
         return pa.RecordBatch.from_arrays([pa.array([x], f.type) for x, f in zip(row, _CHUNK)], schema=_CHUNK)
 
@@ -87,7 +113,7 @@ def _chunks(size: int):
                 c = b.slice(lo, STEP)
                 w = vectext.words(c["text"])
                 d = c["d"]
-                held.append((d.fill_null(0).to_numpy(), d.is_valid().to_numpy(zero_copy_only=False), c["target"].to_numpy(zero_copy_only=False), np.diff(w.bounds), w.hashes))
+                held.append((d.fill_null(0).to_numpy(), d.is_valid().to_numpy(zero_copy_only=False), targets(c), np.diff(w.bounds), w.hashes))
                 n, texts = n + len(w.hashes), texts + c.num_rows
                 if n >= size or texts >= CHUNK_TEXTS:
                     yield one(k, held)
@@ -104,30 +130,32 @@ class _Chunk:
     def __init__(self, row: dict):
         self.ids, self.valid = np.frombuffer(row["ids"], np.int64), np.frombuffer(row["valid"], bool)
         self.target, self.sizes = np.frombuffer(row["target"], bool), _unpack(row["sizes"])
-        self.places, self.vocabulary = _unpack(row["places"]), np.frombuffer(row["vocabulary"], np.uint64)
-        self.rows = np.repeat(np.arange(len(self.sizes)), self.sizes)
+        self.places, self.vocabulary = _unpack(row["places"], np.int32), np.frombuffer(row["vocabulary"], np.uint64)
+        self.rows = np.repeat(np.arange(len(self.sizes), dtype=np.int32), self.sizes)
         #: Words that are not the first of their text.
-        self.later = np.flatnonzero(self.rows[1:] == self.rows[:-1]) + 1
-        h = self.vocabulary[self.places]
-        self.pairs, self.pair_places = np.unique(vectext.mix(h[self.later - 1] * np.uint64(0xD6E8FEB86659FD93) + h[self.later]), return_inverse=True)
+        self.later = np.flatnonzero(self.rows[1:] == self.rows[:-1]).astype(np.int32) + np.int32(1)
+        h = self.vocabulary[self.places[self.later - 1]]
+        h *= np.uint64(0xD6E8FEB86659FD93)
+        h += self.vocabulary[self.places[self.later]]
+        self.pairs, self.pair_places = _distinct(vectext.mix(h))
 
 
 def _send(pair_bits: int, word_bits: int):
     """A chunk's keys and counts, by part: those of bigrams first, then those of words."""
 
     def run(batches):
-        for batch in batches:
-            for row in batch.to_pylist():
-                c, out = _Chunk(row), []
-                mine = c.target[c.rows]
-                for first, bits, keys, at, own in ((0, pair_bits, c.pairs, c.pair_places, mine[c.later]), (1 << pair_bits, word_bits, c.vocabulary, c.places, mine)):
-                    b, t = np.bincount(at, minlength=len(keys)), np.bincount(at[own], minlength=len(keys))
-                    cut = np.searchsorted(keys >> np.uint64(64 - bits), np.arange((1 << bits) + 1, dtype=np.uint64))
-                    for k in np.flatnonzero(np.diff(cut)).tolist():
-                        s = slice(cut[k], cut[k + 1])
-                        out.append((first + k, row["chunk"], row["asks"], keys[s].tobytes(), *((_pack(b[s]), _pack(t[s])) if row["counts"] else (None, None))))
-                if out:
-                    yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*out), _SENT)], schema=_SENT)
+        for row in _rows(batches):
+            c, out = _Chunk(row), []
+            mine = c.target[c.rows]
+            for first, bits, keys, at, own in ((0, pair_bits, c.pairs, c.pair_places, mine[c.later]), (1 << pair_bits, word_bits, c.vocabulary, c.places, mine)):
+                b, t = np.bincount(at, minlength=len(keys)), np.bincount(at[own], minlength=len(keys))
+                cut = np.searchsorted(keys >> np.uint64(64 - bits), np.arange((1 << bits) + 1, dtype=np.uint64))
+                for k in np.flatnonzero(np.diff(cut)).tolist():
+                    s = slice(cut[k], cut[k + 1])
+                    out.append((first + k, row["chunk"], row["asks"], keys[s].tobytes(), *((_pack(b[s]), _pack(t[s])) if row["counts"] else (None, None))))
+            del c, row, mine, keys, at, own, b, t
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*out), _SENT)], schema=_SENT)
 
     return run
 
@@ -136,32 +164,33 @@ def _sum(words_from: int, min_count: int):
     """The sums of one part's keys: a row a chunk that asked, and a row of the part's totals (of words only)."""
 
     def run(batches):
-        rows, part = [], None
-        for batch in batches:
-            for r in batch.to_pylist():
-                part = r["part"]
-                keys = np.frombuffer(r["keys"], np.uint64)
-                none = np.zeros(len(keys), np.int64)
-                rows.append((r["chunk"], r["asks"], keys, *((none, none) if r["b"] is None else (_unpack(r["b"]), _unpack(r["t"])))))
+        rows, sent, part = [], [], None
+        for r in _rows(batches):
+            part = r["part"]
+            rows.append((r["chunk"], r["asks"], len(r["keys"]) // 8, r["b"], r["t"]))
+            sent.append(r["keys"])
         if not rows:
             return
-        keys, at = np.unique(np.concatenate([r[2] for r in rows]), return_inverse=True)
+        keys = np.frombuffer(b"".join(sent), np.uint64)
+        sent.clear()
+        keys, at = _distinct(keys)
         b, t = np.zeros((2, len(keys)), np.int64)
         lo = 0
-        for _, _, own, rb, rt in rows:
+        for _, _, n, rb, rt in rows:
             # A chunk sends a key once.
-            b[at[lo : lo + len(own)]] += rb
-            t[at[lo : lo + len(own)]] += rt
-            lo += len(own)
+            if rb is not None:
+                b[at[lo : lo + n]] += _unpack(rb)
+                t[at[lo : lo + n]] += _unpack(rt)
+            lo += n
         if part >= words_from:
             rare = b < min_count
             out = [(part, None, None, None, int(b.sum()), int(t.sum()), int(b[rare].sum()), int(t[rare].sum()), int((~rare).sum()))]
         else:
             out = []
         lo = 0
-        for chunk, asks, own, _, _ in rows:
-            here = at[lo : lo + len(own)]
-            lo += len(own)
+        for chunk, asks, n, _, _ in rows:
+            here = at[lo : lo + n]
+            lo += n
             if asks:
                 out.append((part, chunk, _pack(b[here]), _pack(t[here]), None, None, None, None, None))
         if out:
@@ -200,15 +229,13 @@ def _score(words_from: int, stats: dict, min_count: int, k: float, a: float):
 
     def run(batches):
         body, counts = None, []
-        for batch in batches:
-            for i in range(batch.num_rows):
-                r = batch.slice(i, 1).to_pylist()[0]
-                if r["part"] >= 0:
-                    counts.append(r)
-                    continue
-                if body is not None:
-                    yield one(body, counts)
-                body, counts = r, []
+        for r in _rows(batches):
+            if r["part"] >= 0:
+                counts.append(r)
+                continue
+            if body is not None:
+                yield one(body, counts)
+            body, counts = r, []
         if body is not None:
             yield one(body, counts)
 
@@ -227,8 +254,8 @@ class Models:
     a: float = A
 
 
-def _table(flagged: DataFrame, size: int) -> DataFrame:
-    return common.table(flagged.select("d", "target", "text").mapInArrow(common.lean(_chunks(size)), _sql(_CHUNK)), "lm-chunks")
+def _table(texts: DataFrame, size: int, wanted=None) -> DataFrame:
+    return common.table(texts.mapInArrow(common.lean(_chunks(size, wanted)), _sql(_CHUNK)), "lm-chunks")
 
 
 def train(docs: DataFrame, target_ids: DataFrame, doc_id: str = "doc_id", text: str = "text", bits: int | None = None, unigram_bits: int | None = None, chunk: int = CHUNK) -> Models:
@@ -241,16 +268,8 @@ def train(docs: DataFrame, target_ids: DataFrame, doc_id: str = "doc_id", text:
     base = docs.select(F.col(doc_id).cast("long").alias("d"), F.col(text).alias("text"))
     if ids.count() <= TARGET_IDS:
         wanted = spark.sparkContext.broadcast(np.sort(ids.toArrow()["d"].to_numpy()))
-
-        def mark(batches):
-            for b in batches:
-                d = b["d"]
-                have = np.isin(d.fill_null(0).to_numpy(), wanted.value) & d.is_valid().to_numpy(zero_copy_only=False)
-                yield pa.record_batch([d, pa.array(have), b["text"]], names=["d", "target", "text"])
-
-        flagged = base.mapInArrow(mark, "d long, target boolean, text string")
-    else:
-        flagged = base.join(ids.withColumn("target", F.lit(True)), "d", "left").select("d", F.coalesce("target", F.lit(False)).alias("target"), "text")
+        return Models(docs, (doc_id, text), _table(base, chunk, wanted))
+    flagged = base.join(ids.withColumn("target", F.lit(True)), "d", "left").select("d", F.coalesce("target", F.lit(False)).alias("target"), "text")
     return Models(docs, (doc_id, text), _table(flagged, chunk))
 
 
