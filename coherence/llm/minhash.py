@@ -7,10 +7,12 @@
    members one stays.  A bucket is only ever rows (key, doc), never an array.
    Round A tests each member against one pivot, the smallest doc_id of its
    buckets; round B tests every pair of bucket members that round A left in
-   different components, a large bucket cut into slices of its members that
-   each meet all others.  So all banded candidates are decided - by test, or
-   because both are in one group already - and a bucket of thousands of copies
-   costs one test a member.
+   different components: the members outside the bucket's largest component
+   meet all members, so that no more than twice the pairs to be tested are
+   looked at.  Small buckets are joined to pairs; in a large one the signatures
+   meet, cut into slices of the members outside.  So all banded candidates are
+   decided - by test, or because both are in one group already - and a bucket
+   of thousands of copies costs one test a member.
 3. A test compares signatures in batches of ``BATCH``; with m of n equal, the
    posterior of the Jaccard similarity under a uniform prior is
    Beta(m+1, n-m+1), and a pair falls once P(similarity >= threshold) < miss.
@@ -95,10 +97,23 @@ def band_keys(sig: np.ndarray) -> np.ndarray:
     return key.view(np.int64)
 
 
+#: Bytes of text that are hashed at a time, but for a longer single text.
+STEP_BYTES = 8 << 20
+
+
+def _steps(b: pa.RecordBatch, rows: int):
+    """Slices of at most ``rows`` rows and STEP_BYTES of text."""
+    _, ends = vectext.buffers(b["text"])
+    lo = 0
+    while lo < b.num_rows:
+        hi = max(lo + 1, min(lo + rows, int(np.searchsorted(ends, ends[lo] + STEP_BYTES, "right")) - 1))
+        yield b.slice(lo, hi - lo)
+        lo = hi
+
+
 def _sign(batches):
     for b in batches:
-        for lo in range(0, b.num_rows, 2000):
-            c = b.slice(lo, 2000)
+        for c in _steps(b, 2000):
             owners, sig = signatures(*shingles(c["text"]))
             if not len(owners):
                 continue
@@ -150,14 +165,67 @@ def _prune(threshold, miss):
     return run
 
 
+#: Pairs of signatures that meet at a time.
+BLOCK = 1 << 18
+
+
+def _meet(threshold, miss):
+    """Pairs (a < b) of different roots that no batch of hashes rules out: rows sorted by key, slice and side, those of side 0 meet those of side 1.
+
+    A pair is taken once: from side 0 with a member of the bucket's main root, or from its smaller document.
+    """
+    bounds = [(lo, least_matches(min(lo + BATCH, HASHES), threshold, miss)) for lo in range(0, HASHES, BATCH)]
+
+    def pairs(x, y, main):
+        (dx, rx, sx), (dy, ry, sy) = x, y
+        live = (rx[:, None] != ry) & ((ry == main) | (dx[:, None] < dy))
+        equal = np.zeros(live.shape, np.uint8)
+        for lo, least in bounds:
+            if np.count_nonzero(live) < live.size // 16:
+                break
+            for h in range(lo, min(lo + BATCH, HASHES)):
+                equal += sx[:, h, None] == sy[:, h]
+            live &= equal >= least
+        i, j = np.nonzero(live)
+        for lo in range(0, len(i), BLOCK // 16):
+            a, b = i[lo : lo + BLOCK // 16], j[lo : lo + BLOCK // 16]
+            ok = sequential(sx[a], sy[b], threshold, miss)
+            a, b = dx[a[ok]], dy[b[ok]]
+            if len(a):
+                yield pa.record_batch([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], names=["a", "b"])
+
+    def run(batches):
+        group, held, x = None, [], None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            key, piece, side, d, root, main = (batch[c].to_numpy() for c in ("key", "slice", "side", "d", "root", "main"))
+            sig = _matrix(batch["sig"])
+            edges = [0, *(np.flatnonzero((key[1:] != key[:-1]) | (piece[1:] != piece[:-1])) + 1).tolist(), len(key)]
+            for lo, hi in zip(edges, edges[1:]):
+                if (key[lo], piece[lo]) != group:
+                    group, held = (key[lo], piece[lo]), []
+                mid = lo + int(np.searchsorted(side[lo:hi], 1))
+                if mid > lo:
+                    held.append((d[lo:mid].copy(), root[lo:mid].copy(), sig[lo:mid].copy()))
+                    x = None
+                if mid < hi and held:
+                    x = x or tuple(np.concatenate(c) for c in zip(*held))
+                    step = max(1, BLOCK // len(x[0]))
+                    for at in range(mid, hi, step):
+                        own = slice(at, min(at + step, hi))
+                        yield from pairs(x, (d[own], root[own], sig[own]), main[lo])
+
+    return run
+
+
 def _exact(threshold):
     """Jaccard of each member against its pivot: rows sorted by pivot and piece, the pivot's own texts first."""
 
     def run(batches):
         pivot, sets = None, []
         for b in batches:
-            for lo in range(0, b.num_rows, 500):
-                c = b.slice(lo, 500)
+            for c in _steps(b, 500):
                 g, rows = shingles(c["text"])
                 cut = np.searchsorted(rows, np.arange(c.num_rows + 1))
                 found = []
@@ -184,12 +252,11 @@ def _exact(threshold):
 PIECE = 2000
 
 
-def _verified(pairs: DataFrame, sigs: DataFrame, docs: DataFrame, threshold: float, miss: float, name: str) -> DataFrame:
-    """(a, b, similarity) of the pairs that pass the Bayesian and the exact test."""
+def _verified(pairs: DataFrame, sigs: DataFrame, docs: DataFrame, threshold: float, miss: float, name: str, met: DataFrame | None = None) -> DataFrame:
+    """(a, b, similarity) of the pairs that pass the Bayesian and the exact test; the pairs ``met`` have passed the Bayesian test."""
     sa, sb = sigs.select(F.col("d").alias("a"), F.col("sig").alias("sa")), sigs.select(F.col("d").alias("b"), F.col("sig").alias("sb"))
-    live = common.table(
-        pairs.join(sa, "a").join(sb, "b").select("a", "b", "sa", "sb").mapInArrow(common.lean(_prune(threshold, miss)), "a long, b long").distinct(), f"{name}-live"
-    )
+    passed = pairs.join(sa, "a").join(sb, "b").select("a", "b", "sa", "sb").mapInArrow(common.lean(_prune(threshold, miss)), "a long, b long")
+    live = common.table((passed if met is None else passed.unionByName(met)).distinct(), f"{name}-live")
     sizes = live.groupBy("a").agg(F.ceil(F.count("*") / PIECE).cast("int").alias("pieces"))
     spread = live.join(sizes, "a").withColumn("piece", F.pmod(F.xxhash64("b"), F.col("pieces")).cast("int"))
     want = spread.select(F.col("b").alias("d"), "a", "piece", F.col("b").alias("m")).unionByName(
@@ -222,8 +289,10 @@ def components(edges: DataFrame, name: str = "groups") -> DataFrame:
     return e.select(F.col("u").alias("d"), F.col("v").alias("root")).unionByName(e.select(F.col("v").alias("d"), F.col("v").alias("root")).distinct())
 
 
-#: Members of a bucket that one slice of round B holds; each slice meets all members.
-SLICE = 1000
+#: Members outside a bucket's largest root that one slice of round B holds; each slice meets all members.
+SLICE = 4000
+#: Pairs that a bucket of round B may look at in a join; in larger ones signatures meet in blocks.
+JOINED = 10_000
 
 
 def _buckets(keys: DataFrame) -> DataFrame:
@@ -231,20 +300,37 @@ def _buckets(keys: DataFrame) -> DataFrame:
 
     Members are compared by count, smallest, largest, and sum and exclusive or of their hashes.
     """
+    # One exchange for the statistics and the members: both read the same filtered rows.
+    keys = keys.where("key is not null").repartition("key")
     h = F.xxhash64("d")
     stats = keys.groupBy("key").agg(F.min("d").alias("lo"), F.max("d").alias("hi"), F.count("*").alias("n"), F.sum(h.cast("decimal(20,0)")).alias("s"), F.bit_xor(h).alias("x"))
     one = stats.where("lo < hi").groupBy("lo", "hi", "n", "s", "x").agg(F.min("key").alias("key")).select("key", "lo")
     return keys.join(one, "key").select("key", "d", "lo")
 
 
-def _open_pairs(members: DataFrame, roots: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """``(a, b)`` with a < b of one bucket and different roots; and the table it reads."""
+def _shares(rows: DataFrame) -> DataFrame:
+    """``(key, main, slices, large)`` of buckets (key, d, root): the root of most members, and how the others are to meet all members."""
+    of = rows.groupBy("key", "root").agg(F.count("*").alias("n")).groupBy("key").agg(F.max(F.struct("n", "root")).alias("top"), F.sum("n").alias("n"))
+    rest = F.col("n") - F.col("top.n")
+    return of.select("key", F.col("top.root").alias("main"), F.ceil(rest / SLICE).cast("int").alias("slices"), (rest * F.col("n") > JOINED).alias("large")).where("slices > 0")
+
+
+def _open_pairs(members: DataFrame, roots: DataFrame, sigs: DataFrame, threshold: float, miss: float) -> tuple[DataFrame, DataFrame, list[DataFrame]]:
+    """``(a, b)`` with a < b of one bucket and different roots: those of small buckets, and those of large ones that pass the Bayesian test; and the tables they read."""
     placed = members.select("key", "d").join(roots, "d", "left").select("key", "d", F.coalesce("root", "d").alias("root"))
-    split = placed.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.ceil(F.count("*") / SLICE).cast("int").alias("slices")).where("lo < hi").select("key", "slices")
-    rows = common.table(placed.join(split, "key"), "minhash-open")
-    x = rows.select("key", F.col("d").alias("a"), F.col("root").alias("ra"), F.pmod(F.xxhash64("d"), F.col("slices")).cast("int").alias("slice"))
-    y = rows.select("key", F.col("d").alias("b"), F.col("root").alias("rb"), F.explode(F.sequence(F.lit(0), F.col("slices") - 1)).alias("slice"))
-    return x.join(y, ["key", "slice"]).where("a < b and ra <> rb").select("a", "b").distinct(), rows
+    split = placed.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("key")
+    plain = common.table(placed.join(split, "key"), "minhash-open")
+    rows = common.table(plain.join(_shares(plain), "key"), "minhash-open")
+    x = rows.where("root <> main").withColumn("slice", F.pmod(F.xxhash64("d"), F.col("slices")).cast("int"))
+    every = F.explode(F.sequence(F.lit(0), F.col("slices") - 1)).alias("slice")
+    few = x.where("not large").select("key", "slice", "main", F.col("d").alias("a"), F.col("root").alias("ra"))
+    all_of = rows.where("not large").select("key", every, F.col("d").alias("b"), F.col("root").alias("rb"))
+    pairs = few.join(all_of, ["key", "slice"]).where("ra <> rb and (rb = main or a < b)").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    columns = ["key", "slice", "side", "d", "root", "main", "sig"]
+    outside = x.where("large").join(sigs, "d").withColumn("side", F.lit(0)).select(*columns)
+    inside = rows.where("large").join(sigs, "d").select("*", every).withColumn("side", F.lit(1)).select(*columns)
+    meeting = outside.unionByName(inside).repartition("key", "slice").sortWithinPartitions("key", "slice", "side")
+    return pairs, meeting.mapInArrow(common.lean(_meet(threshold, miss)), "a long, b long").distinct(), [plain, rows]
 
 
 def near_groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, miss: float = MISS) -> DataFrame:
@@ -256,10 +342,11 @@ def near_groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", thr
     first = members.groupBy(F.col("d").alias("b")).agg(F.min("lo").alias("a")).where("a <> b").select("a", "b")
     edges = _verified(first, sigs, base, threshold, miss, "minhash-a")
     roots = common.table(components(edges), "minhash-roots")
-    pairs, rows = _open_pairs(members, roots)
-    more = _verified(pairs.join(first, ["a", "b"], "left_anti"), sigs, base, threshold, miss, "minhash-b")
+    pairs, met, rows = _open_pairs(members, roots, sigs, threshold, miss)
+    pairs, met = (x.join(first, ["a", "b"], "left_anti") for x in (pairs, met))
+    more = _verified(pairs, sigs, base, threshold, miss, "minhash-b", met)
     out = components(edges.unionByName(more)).select(F.col("d").alias("doc_id"), F.col("root").alias("group_id"))
-    for spent in (signed, members, edges, roots, rows, more):
+    for spent in (signed, members, edges, roots, *rows, more):
         common.release(spent)
     return out
 

@@ -39,7 +39,10 @@ def drop_near_duplicates(spark, docs, sf_dir):
     own = docs.select("doc_id", "text").join(changed, "doc_id", "left_semi").where(F.trim("text") != "")
     parts = F.array_except(F.split("text", "\n", -1), F.split("whole", "\n", -1))
     before = own.join(whole.join(changed, "doc_id", "left_semi"), "doc_id").where(F.size(parts) == 0).select("doc_id", F.col("whole").alias("text"))
-    return minhash.one_of_each(docs, also=before)
+    before = common.table(before, "pipeline-before")  # read in every round of the search
+    out = minhash.one_of_each(docs, also=before)
+    common.release(before)
+    return out
 
 
 def drop_benchmark(spark, docs, sf_dir):
