@@ -48,3 +48,15 @@ def test_correlation_of_blocks_with_gaps(spark, values, monkeypatch):
 
 def test_correlation_of_any_number_of_pairs(spark):
     assert wholespace.pearson(_lone(spark).cells).columns == ["x", "y", "n", "r", "strength"]
+
+
+def test_distance_of_blocks_with_gaps(spark, values, monkeypatch):
+    monkeypatch.setattr(runs, "BLOCK", 4)
+    got = {(r.x, r.y): (r.n, r.euclidean, r.manhattan, r.cosine) for r in wholespace.distance(CellMatrix.from_rows(spark, values).cells).collect()}
+    want = {}
+    for x, y, (p, q) in _pairs(values):
+        norm = math.sqrt((p * p).sum() * (q * q).sum())
+        want[x, y] = len(p), math.dist(p, q), np.abs(p - q).sum(), None if norm == 0 else 1 - (p * q).sum() / norm
+    assert got.keys() == want.keys()
+    assert all(g == pytest.approx(w) for k, v in want.items() for g, w in zip(got[k], v) if w is not None) and all(got[k][3] is None for k, v in want.items() if v[3] is None)
+    assert wholespace.distance(_lone(spark).cells).columns == ["x", "y", "n", "euclidean", "manhattan", "cosine"]
