@@ -60,3 +60,20 @@ def test_distance_of_blocks_with_gaps(spark, values, monkeypatch):
     assert got.keys() == want.keys()
     assert all(g == pytest.approx(w) for k, v in want.items() for g, w in zip(got[k], v) if w is not None) and all(got[k][3] is None for k, v in want.items() if v[3] is None)
     assert wholespace.distance(_lone(spark).cells).columns == ["x", "y", "n", "euclidean", "manhattan", "cosine"]
+
+
+def test_runs_of_any_number_of_pairs(spark):
+    assert [tuple(r) for r in runs.attr_runs(_lone(spark), MineParams(5, 2, 2)).collect()] == [(5, 60_000, 1, 0, 0, [0, 1])]
+
+
+def test_runs_of_blocks_with_gaps(spark, values, monkeypatch):
+    monkeypatch.setattr(runs, "BLOCK", 4)
+    m, p = CellMatrix.from_rows(spark, values), MineParams(2, 3, 2)
+    key = lambda df: sorted((r.x, r.y, r.run, r.lo, r.hi, tuple(r.attrs)) for r in df.collect())
+    assert key(runs.attr_runs(m, p)) == key(runs.attr_runs(m, p, method="window"))
+
+
+def test_sorting_network():
+    for n in (1, 2, 5, 7, 28, kernels.NETWORK + 1):
+        d = np.random.default_rng(n).integers(0, 50, (n, 9, 11))
+        assert (np.array(kernels.in_order(list(d.copy()))) == np.sort(d, axis=0)).all()
