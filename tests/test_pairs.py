@@ -62,6 +62,18 @@ def test_distance_of_blocks_with_gaps(spark, values, monkeypatch):
     assert wholespace.distance(_lone(spark).cells).columns == ["x", "y", "n", "euclidean", "manhattan", "cosine"]
 
 
+def test_runs_counted_at_every_tolerance(spark, values, monkeypatch):
+    monkeypatch.setattr(runs, "BLOCK", 4)
+    m = CellMatrix.from_rows(spark, values)
+    got = {r.setting: r.runs for r in runs.count_attr_runs(m, (0, 1, 3, 20), 3).collect()}
+    assert got == {t: runs.attr_runs(m, MineParams(t, 3, 2), method="window").count() for t in (0, 1, 3, 20)}
+    assert [tuple(r) for r in runs.count_attr_runs(CellMatrix.from_rows(spark, []), (1, 2), 3).collect()] == [(1, 0), (2, 0)]
+
+
+def test_runs_of_any_number_of_pairs_counted(spark):
+    assert [tuple(r) for r in runs.count_attr_runs(_lone(spark), (5,), 2).collect()] == [(5, 1)]
+
+
 def test_runs_of_any_number_of_pairs(spark):
     assert [tuple(r) for r in runs.attr_runs(_lone(spark), MineParams(5, 2, 2)).collect()] == [(5, 60_000, 1, 0, 0, [0, 1])]
 
