@@ -89,3 +89,10 @@ def test_sorting_network():
     for n in (1, 2, 5, 7, 28, kernels.NETWORK + 1):
         d = np.random.default_rng(n).integers(0, 50, (n, 9, 11))
         assert (np.array(kernels.in_order(list(d.copy()))) == np.sort(d, axis=0)).all()
+
+
+def test_runs_of_many_attributes_beyond_a_block(spark, monkeypatch):
+    monkeypatch.setattr(runs, "BLOCK", 4)
+    r = np.random.default_rng(4)
+    m, p = CellMatrix.from_rows(spark, r.integers(0, 30, (11, kernels.NETWORK + 5)).tolist()), MineParams(6, 15, 2)
+    assert runs.attr_runs(m, p).exceptAll(runs.attr_runs(m, p, method="window")).isEmpty() and runs.attr_runs(m, p).count() == runs.attr_runs(m, p, method="window").count()
