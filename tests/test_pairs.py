@@ -96,3 +96,18 @@ def test_runs_of_many_attributes_beyond_a_block(spark, monkeypatch):
     r = np.random.default_rng(4)
     m, p = CellMatrix.from_rows(spark, r.integers(0, 30, (11, kernels.NETWORK + 5)).tolist()), MineParams(6, 15, 2)
     assert runs.attr_runs(m, p).exceptAll(runs.attr_runs(m, p, method="window")).isEmpty() and runs.attr_runs(m, p).count() == runs.attr_runs(m, p, method="window").count()
+
+
+def test_spreads_of_blocks_with_gaps(spark, values, monkeypatch):
+    monkeypatch.setattr(runs, "BLOCK", 4)
+    got = {(r.x, r.y): r.spread for r in wholespace.spreads(CellMatrix.from_rows(spark, values).cells).collect()}
+    want = {(x, y): np.ptp(p - q) for x, y, (p, q) in _pairs(values)}
+    assert got == want | {(y, x): v for (x, y), v in want.items()}
+
+
+def test_cross_probe_makes_no_row_a_cell(spark, sf):
+    """One row a pair, not one a pair and attribute, is all that is ever made."""
+    from coherence import surface
+
+    plan = surface.cross_probe(spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "MapInArrow" in plan and "HashAggregate" not in plan
