@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from coherence.matrix import CellMatrix
-from coherence.operators import kernels, runs, wholespace
+from coherence.operators import kernels, predict, runs, wholespace
 from coherence.params import MineParams
 
 #: More than 2,000,000,000 pairs.
@@ -111,3 +111,12 @@ def test_cross_probe_makes_no_row_a_cell(spark, sf):
 
     plan = surface.cross_probe(spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "MapInArrow" in plan and "HashAggregate" not in plan
+
+
+def test_neighbours_of_every_object(spark, values, monkeypatch):
+    monkeypatch.setattr(runs, "BLOCK", 4)
+    m = CellMatrix.from_rows(spark, values)
+    got = predict.every_neighbours(m, 3, 2, 2)
+    want = predict.all_neighbours(m, m.cells.selectExpr("obj as probe").distinct(), 3, 2, 2)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.select(*got.columns).collect()))
+    assert "Generate" not in got._jdf.queryExecution().executedPlan().toString() and not predict.every_neighbours(m, 3, 2, 9).count()
