@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from coherence.matrix import CellMatrix
-from coherence.operators import kernels, predict, runs, wholespace
+from coherence.operators import kernels, predict, prune, runs, wholespace
 from coherence.params import MineParams
 
 #: More than 2,000,000,000 pairs.
@@ -120,3 +120,17 @@ def test_neighbours_of_every_object(spark, values, monkeypatch):
     want = predict.all_neighbours(m, m.cells.selectExpr("obj as probe").distinct(), 3, 2, 2)
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.select(*got.columns).collect()))
     assert "Generate" not in got._jdf.queryExecution().executedPlan().toString() and not predict.every_neighbours(m, 3, 2, 9).count()
+
+
+@pytest.mark.parametrize("least", (2, 4, 7))
+def test_step_of_pruning_attribute_runs_by_spans(spark, values, monkeypatch, least):
+    monkeypatch.setattr(runs, "BLOCK", 4)
+    m, p = CellMatrix.from_rows(spark, values), MineParams(2, 3, least)
+    key = lambda df: sorted((r.x, r.y, r.run, tuple(r.attrs)) for r in df.collect())
+    want = key(prune.prune_attr_runs(runs.attr_runs(m, p), runs.run_members(m, p), p))
+    assert key(runs.supported_attr_runs(m, p)) == want and (want or least == 7)
+
+
+def test_step_of_pruning_any_number_of_pairs(spark):
+    assert runs.supported_attr_runs(_lone(spark), MineParams(5, 2, 3)).count() == 0
+    assert [tuple(r) for r in runs.supported_attr_runs(_lone(spark), MineParams(5, 2, 2)).collect()] == [(5, 60_000, 1, [0, 1])]
