@@ -134,3 +134,12 @@ def test_step_of_pruning_attribute_runs_by_spans(spark, values, monkeypatch, lea
 def test_step_of_pruning_any_number_of_pairs(spark):
     assert runs.supported_attr_runs(_lone(spark), MineParams(5, 2, 3)).count() == 0
     assert [tuple(r) for r in runs.supported_attr_runs(_lone(spark), MineParams(5, 2, 2)).collect()] == [(5, 60_000, 1, [0, 1])]
+
+
+def test_runs_of_touched_objects(spark, values, monkeypatch):
+    monkeypatch.setattr(runs, "BLOCK", 4)
+    m, p = CellMatrix.from_rows(spark, values), MineParams(2, 3, 2)
+    key = lambda df: sorted((r.x, r.y, r.run, r.lo, r.hi, tuple(r.attrs)) for r in df.collect())
+    for some in ([], [3], [0, 9, 22]):
+        got = key(runs.attr_runs_touching(m, p, spark.createDataFrame([(o,) for o in some], "obj long")))
+        assert got == [r for r in key(runs.attr_runs(m, p)) if r[0] in some or r[1] in some]
