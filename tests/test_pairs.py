@@ -143,3 +143,12 @@ def test_runs_of_touched_objects(spark, values, monkeypatch):
     for some in ([], [3], [0, 9, 22]):
         got = key(runs.attr_runs_touching(m, p, spark.createDataFrame([(o,) for o in some], "obj long")))
         assert got == [r for r in key(runs.attr_runs(m, p)) if r[0] in some or r[1] in some]
+
+
+@pytest.mark.parametrize("least", (2, 4, 7))
+def test_step_of_pruning_object_runs_by_spans(spark, values, monkeypatch, least):
+    monkeypatch.setattr(runs, "BLOCK", 4)
+    m, p = CellMatrix.from_rows(spark, values), MineParams(2, 3, least)
+    rows = prune.prune_obj_runs(runs.attr_runs(m, p), runs.run_members(m, p), p).groupBy("a", "b", "run").agg(F.array_join(F.array_sort(F.collect_list("obj")), ",").alias("objs"))
+    want = sorted(map(tuple, rows.collect()))
+    assert sorted(map(tuple, runs.supported_obj_runs(m, p).collect())) == want and (want or least == 7)
