@@ -58,3 +58,15 @@ def test_what_tasks_cannot_hold_is_mined_by_runs(spark, monkeypatch):
     assert want and _blocks(mine.only_blocks(m, MineParams(12, 3, 2, guards=Guards(broadcast_rows=5)))) == want
     monkeypatch.setattr(direct, "CELLS", 10)
     assert direct.blocks(m, p) is None and _blocks(mine.only_blocks(m, p)) == want
+
+
+def test_days_without_events_and_repeated_users(spark):
+    """Rows equal but for a constant are searched once, with all their objects in the blocks; a gap is no value."""
+    r = random.Random(8)
+    base = [[r.randrange(4) if r.random() < 0.8 else None for _ in range(6)] for _ in range(5)]
+    rows = [[None if v is None else v + 7 * k for v in row] for k in range(3) for row in base]
+    m, p = CellMatrix.from_rows(spark, rows), MineParams(1, 4, 5)
+    assert {tuple(x.objs) for x in direct.rows_once(m, 4).collect()} == {(k, k + 5, k + 10) for k, row in enumerate(base) if sum(v is not None for v in row) >= 4}
+    v = np.array([[kernels.MISSING if x is None else x for x in row] for row in rows])
+    want = kernels.mine_exhaustive(v, p.tol, p.min_attrs, p.min_objs)
+    assert want and _blocks(mine.only_blocks(m, p)) == want
