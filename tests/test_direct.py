@@ -70,3 +70,14 @@ def test_days_without_events_and_repeated_users(spark):
     v = np.array([[kernels.MISSING if x is None else x for x in row] for row in rows])
     want = kernels.mine_exhaustive(v, p.tol, p.min_attrs, p.min_objs)
     assert want and _blocks(mine.only_blocks(m, p)) == want
+
+
+def test_rows_that_count_as_many_objects():
+    r = np.random.default_rng(3)
+    for _ in range(100):
+        n, m = int(r.integers(2, 7)), int(r.integers(3, 6))
+        p, w = MineParams(int(r.integers(0, 9)), 3, int(r.integers(2, 6))), r.integers(1, 4, n)
+        v, at = r.integers(0, 20, (n, m)), np.repeat(np.arange(n), w)
+        v[r.random((n, m)) < 0.1] = kernels.MISSING
+        got = {(frozenset(np.flatnonzero(np.isin(at, list(o))).tolist()), a) for o, a in _sets(_search(v, w, p), m)}
+        assert got == kernels.mine_exhaustive(v[at], p.tol, p.min_attrs, p.min_objs)
