@@ -152,3 +152,17 @@ def test_step_of_pruning_object_runs_by_spans(spark, values, monkeypatch, least)
     rows = prune.prune_obj_runs(runs.attr_runs(m, p), runs.run_members(m, p), p).groupBy("a", "b", "run").agg(F.array_join(F.array_sort(F.collect_list("obj")), ",").alias("objs"))
     want = sorted(map(tuple, rows.collect()))
     assert sorted(map(tuple, runs.supported_obj_runs(m, p).collect())) == want and (want or least == 7)
+
+
+def test_runs_of_objects_equal_but_for_a_constant(spark, values, monkeypatch):
+    """Copies with ids in any order, each moved by a constant: the rows of all pairs, and only one comparison for all copies."""
+    monkeypatch.setattr(runs, "BLOCK", 4)
+    r = np.random.default_rng(2)
+    rows = [[None if v is None else v + c for v in values[k]] for k, c in zip(r.permutation(np.repeat(np.arange(8), 4)), r.integers(-20, 20, 32).tolist())]
+    m, p = CellMatrix.from_rows(spark, rows), MineParams(2, 2, 2)
+    key = lambda df: sorted((r.x, r.y, r.run, r.lo, r.hi, tuple(r.attrs)) for r in df.collect())
+    compared = []
+    plain = runs.attr_runs
+    monkeypatch.setattr(runs, "attr_runs", lambda m, *a, **k: compared.append(m.shape[0]) or plain(m, *a, **k))
+    got = key(runs.attr_runs_once(m, p))
+    assert got == key(plain(m, p, method="window")) and compared == [8] and len({t[2] for t in got}) > 1
