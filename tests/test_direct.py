@@ -81,3 +81,15 @@ def test_rows_that_count_as_many_objects():
         v[r.random((n, m)) < 0.1] = kernels.MISSING
         got = {(frozenset(np.flatnonzero(np.isin(at, list(o))).tolist()), a) for o, a in _sets(_search(v, w, p), m)}
         assert got == kernels.mine_exhaustive(v[at], p.tol, p.min_attrs, p.min_objs)
+
+
+def test_near_copies_are_taken_together(monkeypatch):
+    """Many rows that agree on nearly everything: an entry that leaves all attributes spares the subsets of its block."""
+    r = np.random.default_rng(5)
+    base = r.integers(0, 1000, 6)
+    v = np.concatenate([base + r.integers(0, 40, (60, 6)), r.integers(0, 1000, (10, 6))])
+    v[:5, 0] += 45
+    nodes, plain = [], direct.Search.node
+    monkeypatch.setattr(direct.Search, "node", lambda self, *a: nodes.append(1) or plain(self, *a))
+    p = MineParams(80, 4, 5)
+    assert _sets(_search(v, np.ones(70, np.int64), p), 6) == kernels.mine_exhaustive(v, p.tol, p.min_attrs, p.min_objs) and len(nodes) < 20_000
