@@ -93,3 +93,25 @@ def test_near_copies_are_taken_together(monkeypatch):
     monkeypatch.setattr(direct.Search, "node", lambda self, *a: nodes.append(1) or plain(self, *a))
     p = MineParams(80, 4, 5)
     assert _sets(_search(v, np.ones(70, np.int64), p), 6) == kernels.mine_exhaustive(v, p.tol, p.min_attrs, p.min_objs) and len(nodes) < 20_000
+
+
+def test_few_attribute_sets_are_searched_one_by_one(monkeypatch):
+    """On one set rows agree or not, so no node passes over values: equal to the exhaustive miner, and to the search of nodes on more rows."""
+    r = np.random.default_rng(7)
+    assert type(direct.searcher(np.zeros((1, 5), np.int64), np.ones(1, np.int64), 1, 4, 3)) is direct.BySets
+    assert type(direct.searcher(np.zeros((1, 30), np.int64), np.ones(1, np.int64), 1, 15, 5)) is direct.Search
+    for _ in range(100):
+        n, m, high = (int(r.integers(*x)) for x in ((2, 9), (2, 7), (2, 30)))
+        p, w = MineParams(int(r.integers(0, 8)), int(r.integers(2, 4)), int(r.integers(2, 5))), r.integers(1, 3, n)
+        v, at = r.integers(0, high, (n, m)), np.repeat(np.arange(n), w)
+        v[r.random((n, m)) < r.choice([0, 0.1, 0.3])] = kernels.MISSING
+        search = direct.BySets(v, w, p.tol, p.min_attrs, p.min_objs)
+        found = [b for x, rows, masks in direct.first_runs(v, np.arange(n), p.tol, p.min_attrs) for b in search.first(x, rows, masks)]
+        got = {(frozenset(np.flatnonzero(np.isin(at, list(o))).tolist()), a) for o, a in _sets(found, m)}
+        assert got == kernels.mine_exhaustive(v[at], p.tol, p.min_attrs, p.min_objs) and len(got) == len(found)
+    v, w, p = r.integers(0, 400, (300, 5)), np.ones(300, np.int64), MineParams(60, 4, 3)
+    want = _sets(_search(v, w, p), 5)
+    monkeypatch.setattr(direct.Search, "node", lambda *_: pytest.fail("a node of entries"))
+    search = direct.searcher(v, w, p.tol, p.min_attrs, p.min_objs)
+    found = [b for x, rows, masks in direct.first_runs(v, np.arange(300), p.tol, p.min_attrs) for b in search.first(x, rows, masks)]
+    assert want and _sets(found, 5) == want and len(found) == len(want)
