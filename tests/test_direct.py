@@ -115,3 +115,21 @@ def test_few_attribute_sets_are_searched_one_by_one(monkeypatch):
     search = direct.searcher(v, w, p.tol, p.min_attrs, p.min_objs)
     found = [b for x, rows, masks in direct.first_runs(v, np.arange(300), p.tol, p.min_attrs) for b in search.first(x, rows, masks)]
     assert want and _sets(found, 5) == want and len(found) == len(want)
+
+
+@pytest.mark.parametrize("kind, high", [(np.int8, 15), (np.int16, 4095), (np.int32, (1 << 28) - 1)])
+def test_narrow_values_hold_their_differences(kind, high):
+    """Counts of events a day are compared as 8-bit integers: at the edges of every type, with gaps and tolerances beyond it, no block changes."""
+    r = np.random.default_rng(9)
+    assert kernels.narrow(np.array([[high, -high]])).dtype == kind != kernels.narrow(np.array([[high + 1, 0]])).dtype
+    for _ in range(40):
+        n, m = int(r.integers(3, 10)), int(r.integers(3, 9))
+        p = MineParams(int(r.choice([0, high // 4, high, 4 * high + 3, 1 << 40])), 3, int(r.integers(2, 4)))
+        v = r.choice([-high, -high + 1, 0, high // 2, high - 1, high], (n, m))
+        v[r.random((n, m)) < r.choice([0, 0.2])] = kernels.MISSING
+        v[0, 0] = high
+        narrow, want = kernels.narrow(v), kernels.mine_exhaustive(v, p.tol, p.min_attrs, p.min_objs)
+        assert narrow.dtype == kind
+        for search in (direct.Search, direct.BySets):
+            s = search(narrow, np.ones(n, np.int64), p.tol, p.min_attrs, p.min_objs)
+            assert _sets([b for x, rows, masks in direct.first_runs(narrow, np.arange(n), p.tol, p.min_attrs) for b in s.first(x, rows, masks)], m) == want
