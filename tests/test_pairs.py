@@ -7,6 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from coherence import catalog
 from coherence.matrix import CellMatrix
 from coherence.operators import kernels, predict, prune, runs, wholespace
 from coherence.params import MineParams
@@ -166,3 +167,42 @@ def test_runs_of_objects_equal_but_for_a_constant(spark, values, monkeypatch):
     monkeypatch.setattr(runs, "attr_runs", lambda m, *a, **k: compared.append(m.shape[0]) or plain(m, *a, **k))
     got = key(runs.attr_runs_once(m, p))
     assert got == key(plain(m, p, method="window")) and compared == [8] and len({t[2] for t in got}) > 1
+
+
+@pytest.mark.parametrize("kind", [np.int8, np.int16, np.int32, np.int64])
+def test_differences_and_their_places_are_sorted_once(kind, monkeypatch):
+    """A place is the low bits of what is sorted, so no row is sorted by its places; values too large for that still are."""
+    r, info = np.random.default_rng(4), np.iinfo(kind)
+    high = (1 << (info.bits - 2)) - 1
+    cases = []
+    for top in (2, 30, min(high, 1 << 55)):
+        for _ in range(60):
+            n, m = int(r.integers(0, 6)), int(r.integers(1, 10))
+            d = r.integers(-top, top, (n, m), endpoint=True).astype(kind)
+            d[r.random((n, m)) < r.choice([0, 0.3])] = info.min
+            tol, least = int(r.choice([0, 3, top // 3, 1 << 40])), int(r.integers(2, 5))
+            want = []
+            for k, row in enumerate(d.astype(object)):
+                at = np.flatnonzero(d[k] != info.min)
+                for w in kernels.windows(row[at].astype(np.int64), tol, least) if len(at) else []:
+                    want.append((k, min(row[at[w]]), max(row[at[w]]), sorted(at[w].tolist())))
+            cases.append((d, tol, least, want))
+    huge = kernels.pair_runs(np.array([[(1 << 61) + 1, 3, 1 << 61]]), 1, 2)
+    assert [x.tolist() for x in huge] == [[0], [1 << 61], [(1 << 61) + 1], [0, 2], [0, 2]]
+    monkeypatch.setattr(np, "argsort", lambda *_, **__: pytest.fail("sorted by places"))
+    for d, tol, least, want in cases:
+        row, lo, hi, element, offs = kernels.pair_runs(d, tol, least)
+        assert [(int(k), int(a), int(b), element[p:q].tolist()) for k, a, b, p, q in zip(row, lo, hi, offs, offs[1:])] == want
+
+
+def test_vector_runs_are_text_from_the_kernel(spark, sf):
+    """The text of a run is made where the run is found: no list of it is sorted and joined row by row."""
+    got = catalog.QUERIES["array_runs"](spark, sf)
+    assert "array_sort" not in (plan := got._jdf.queryExecution().toString()) and "array_join" not in plan
+    lists = runs.attr_runs(catalog.W.vector_dim(spark, sf), MineParams(*catalog.ARRAY, 3))
+    key = lambda b: (b.x, b.y, b.run, b.lo, b.hi)
+    want = {key(b): ",".join(map(str, b.attrs)) for b in lists.where("y < 60").collect()}
+    assert want and {key(b): b.attrs for b in got.where("y < 60").collect()} == want
+    some = [[0], [9, 10, 11], [99, 100], [3, 1000]]
+    assert runs.joined(np.concatenate(some), np.cumsum([0, 1, 3, 2, 2])).to_pylist() == ["0", "9,10,11", "99,100", "3,1000"]
+    assert runs.joined(np.empty(0, np.int64), np.zeros(1, np.int64)).to_pylist() == []
