@@ -133,3 +133,20 @@ def test_narrow_values_hold_their_differences(kind, high):
         for search in (direct.Search, direct.BySets):
             s = search(narrow, np.ones(n, np.int64), p.tol, p.min_attrs, p.min_objs)
             assert _sets([b for x, rows, masks in direct.first_runs(narrow, np.arange(n), p.tol, p.min_attrs) for b in s.first(x, rows, masks)], m) == want
+
+
+def test_children_of_a_node_are_compared_at_once(monkeypatch):
+    """Letters of documents make nodes of a few entries by the thousands: one comparison serves all children of a node, in slices where they are many."""
+    r = np.random.default_rng(12)
+    v = r.integers(0, 300, (1, 12)) + r.integers(0, 30, (18, 12)) + np.where(r.random((18, 12)) < 0.2, r.integers(0, 200, (18, 12)), 0)
+    v[r.random(v.shape) < 0.05] = kernels.MISSING
+    p, w = MineParams(35, 5, 3), np.ones(18, np.int64)
+    want = kernels.mine_exhaustive(v, p.tol, p.min_attrs, p.min_objs)
+    calls = {"parts": 0, "node": 0}
+    for name, plain in [(n, getattr(direct.Search, n)) for n in calls]:
+        monkeypatch.setattr(direct.Search, name, lambda self, *a, n=name, f=plain: calls.update({n: calls[n] + 1}) or f(self, *a))
+    assert len(want) > 50 and _sets(_search(v, w, p), 12) == want and calls["parts"] < calls["node"] / 2
+    for few in (1, 20):
+        monkeypatch.setattr(direct, "CHILDREN", few)
+        monkeypatch.setattr(direct, "PIVOTS", few)
+        assert _sets(_search(v, w, p), 12) == want
